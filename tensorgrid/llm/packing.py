@@ -127,7 +127,7 @@ def pack(docs: DataFrame, capacity: int = 2048, vocabulary: str | None = None, i
     offsets = tasks.select("task", "length", F.coalesce(before, F.lit(0)).alias("before"))
     counts = {r.length: r.n for r in tasks.groupBy("length").agg(F.sum("n").alias("n")).collect()}  # at most ``capacity`` rows
     runs = np.array(sorted(sweep(counts, capacity)) or np.zeros((0, 6)), dtype=np.int64).reshape(-1, 6)
-    ranked = pieces.join(offsets, ["task", "length"]).select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("before") + F.col("number")).alias("rank"))
+    ranked = pieces.join(offsets.hint("merge"), ["task", "length"]).select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("before") + F.col("number")).alias("rank"))
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         first = {int(k): (int(lo), int(hi)) for k, lo, hi in zip(*_spans(runs[:, 0]), strict=True)}
