@@ -17,23 +17,26 @@ no row; only two columns are read.
 
 from __future__ import annotations
 
+import os
+import re
 import zlib
 from collections import defaultdict
 from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import materialise
+from .textvec import Words, row_slices
 
 #: Words whose ids one Python worker remembers; the table starts anew when full.
-WORD_MEMORY = 400_000
+WORD_MEMORY = 2_000_000
 _PIECES = "doc_id long, piece int, start long, length int, ids_crc32 long, task int, number long"
-_words: dict[str, dict[bytes, bytes]] = {}
-_tokenizers: dict[str, object] = {}
+_encoders: dict[str, WordIds] = {}
 
 
 def default_vocabulary() -> str:
@@ -42,26 +45,113 @@ def default_vocabulary() -> str:
     return _tokenizer_assets.path("word_bpe_49k.json")
 
 
-def token_bytes(text: str, vocabulary: str) -> bytes:
-    """The ids of a text as little-endian 32-bit integers.
+#: Words of Latin letters only: one pre-token each, so nothing but the merges is needed.
+_LETTERS = re.compile(rb"(?:[a-z]|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf])+")
+
+
+class WordIds:
+    """Ids of whole text columns, word by word.
 
     This vocabulary drops white space and never joins across it, so the ids of a
-    text are those of its white-space words in order; repeated words are looked up.
+    text are those of its white-space words in order.  Each distinct word is
+    encoded once, found again by its 64-bit hash, and its ids are copied from a
+    pool; words of letters only skip the splitting rules.
     """
-    from tokenizers import Tokenizer
-
-    if vocabulary not in _tokenizers:
-        _tokenizers[vocabulary] = Tokenizer.from_file(vocabulary)
-    known = _words.setdefault(vocabulary, {})
-    words = text.encode("utf-8").split()
-    fresh = [w for w in set(words) if w not in known]
-    if fresh:
-        if len(known) > WORD_MEMORY:
-            known.clear()
-            fresh = list(set(words))
-        found = _tokenizers[vocabulary].encode_batch_fast([w.decode("utf-8") for w in fresh], add_special_tokens=False)
-        known.update((w, np.asarray(e.ids, dtype="<u4").tobytes()) for w, e in zip(fresh, found, strict=True))
-    return b"".join(map(known.__getitem__, words))
+
+    def __init__(self, vocabulary: str):
+        from tokenizers import Tokenizer, normalizers, pre_tokenizers
+
+        self.whole = Tokenizer.from_file(vocabulary)
+        self.letters = Tokenizer.from_file(vocabulary)
+        self.letters.normalizer = normalizers.Sequence([normalizers.NFC(), normalizers.Lowercase()])
+        self.letters.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
+        self.last = np.zeros(self.whole.get_vocab_size(), dtype=bool)  # tokens that end a word
+        for token, k in self.whole.get_vocab().items():
+            self.last[k] = token.endswith("</w>")
+        self.forget()
+
+    def forget(self) -> None:
+        self.slots = np.zeros(1 << (2 * WORD_MEMORY).bit_length(), dtype=np.uint64)
+        self.entry = np.full(len(self.slots), -1, dtype=np.int32)
+        self.begin, self.length, self.pool, self.used = np.zeros(1 << 12, np.int64), np.zeros(1 << 12, np.int64), np.zeros(1 << 14, np.uint32), 0
+        self.count = 0
+
+    def find(self, h: np.ndarray) -> np.ndarray:
+        """The entry of each hash, -1 where unknown; open addressing, all hashes at once."""
+        found = np.full(len(h), -1, dtype=np.int64)
+        left, low, step = np.arange(len(h)), np.uint64(len(self.slots) - 1), 0
+        while len(left):
+            at = ((h[left] + np.uint64(step)) & low).astype(np.int64)
+            entry = self.entry[at]
+            hit = (entry >= 0) & (self.slots[at] == h[left])
+            found[left[hit]] = entry[hit]
+            left, step = left[(entry >= 0) & ~hit], step + 1
+        return found
+
+    def add(self, h: np.ndarray, words: list[bytes]) -> None:
+        """Encode new words (distinct hashes) and enter them."""
+        ids: list[np.ndarray | None] = [None] * len(words)
+        plain = [k for k, w in enumerate(words) if _LETTERS.fullmatch(w)]
+        if plain:
+            found = np.asarray(self.letters.encode(b" ".join(words[k] for k in plain).decode(), add_special_tokens=False).ids, dtype=np.uint32)
+            ends = (np.flatnonzero(self.last[found]) + 1).tolist()
+            for k, lo, hi in zip(plain, [0, *ends[:-1]], ends, strict=True):
+                ids[k] = found[lo:hi]
+        other = [k for k, i in enumerate(ids) if i is None]
+        if other:
+            for k, e in zip(other, self.whole.encode_batch_fast([words[k].decode() for k in other], add_special_tokens=False), strict=True):
+                ids[k] = np.asarray(e.ids, dtype=np.uint32)
+        size, n = np.fromiter(map(len, ids), np.int64, len(ids)), self.count + len(ids)
+        while n > len(self.begin):
+            self.begin, self.length = np.append(self.begin, np.zeros_like(self.begin)), np.append(self.length, np.zeros_like(self.length))
+        while self.used + size.sum() > len(self.pool):
+            self.pool = np.append(self.pool, np.zeros_like(self.pool))
+        self.begin[self.count : n] = self.used + np.cumsum(size) - size
+        self.length[self.count : n] = size
+        self.pool[self.used : self.used + int(size.sum())] = np.concatenate(ids)
+        left, low, step = np.arange(len(h)), np.uint64(len(self.slots) - 1), 0
+        while len(left):
+            at = ((h[left] + np.uint64(step)) & low).astype(np.int64)
+            free = self.entry[at] < 0
+            self.entry[at[free]] = self.count + left[free]  # of several that want a slot the last one gets it
+            won = free & (self.entry[at] == self.count + left)
+            self.slots[at[won]] = h[left[won]]
+            left, step = left[~won], step + 1
+        self.count, self.used = n, self.used + int(size.sum())
+
+    def __call__(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """All ids, each text closed by id 0, and the places where texts begin (and the end)."""
+        if self.count > WORD_MEMORY:
+            self.forget()
+        words = Words(texts, fold=True, marks=True)
+        entry = self.find(words.hashes)
+        fresh, at = np.unique(words.hashes[entry < 0], return_index=True)
+        if len(fresh):
+            at = np.flatnonzero(entry < 0)[at]
+            body = words.body.tobytes()
+            self.add(fresh, [body[a:b] for a, b in zip(words.starts[at].tolist(), words.ends[at].tolist(), strict=True)])
+            entry[entry < 0] = self.find(words.hashes[entry < 0])
+        size = self.length[entry]
+        done = np.concatenate(([0], np.cumsum(size)))
+        first = done[words.first] + np.arange(len(words.first))
+        out = np.zeros(int(first[-1]), dtype=np.uint32)
+        inner = np.arange(int(done[-1])) - np.repeat(done[:-1], size)
+        out[np.repeat(done[:-1] + words.rows(), size) + inner] = self.pool[np.repeat(self.begin[entry], size) + inner]
+        spelt = pc.fill_null(pc.match_substring(texts, "<|"), False).to_numpy(zero_copy_only=False)
+        if not spelt.any():
+            return out, first
+        # special tokens are spelt in one case only: those texts go to the tokenizer as they are
+        parts = [out[a:b] for a, b in zip(first[:-1], first[1:], strict=True)]
+        for k in np.flatnonzero(spelt):
+            parts[k] = np.asarray([*self.whole.encode(texts[int(k)].as_py(), add_special_tokens=False).ids, 0], dtype=np.uint32)
+        return np.concatenate(parts), np.concatenate(([0], np.cumsum([len(x) for x in parts])))
+
+
+def word_ids(vocabulary: str) -> WordIds:
+    """The encoder of this process, kept from task to task."""
+    if vocabulary not in _encoders:
+        _encoders[vocabulary] = WordIds(vocabulary)
+    return _encoders[vocabulary]
 
 
 def cut(docs: DataFrame, capacity: int = 2048, vocabulary: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -69,18 +159,16 @@ def cut(docs: DataFrame, capacity: int = 2048, vocabulary: str | None = None, id
     vocabulary = vocabulary or default_vocabulary()
 
     def pieces(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import os
-
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
+        encode = word_ids(vocabulary)
         task, seen = TaskContext.get().partitionId(), np.zeros(capacity + 1, dtype=np.int64)
-        for batch in batches:
+        for batch, lo, texts in ((b, lo, t) for b in batches for lo, t in row_slices(b.column(1))):
             rows: list[tuple] = []
-            for doc_id, text in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
-                ids = token_bytes(text.as_py() or "", vocabulary) + b"\0\0\0\0"
-                for k, start in enumerate(range(0, len(ids) // 4, capacity)):
-                    body = ids[4 * start : 4 * (start + capacity)]
-                    length = len(body) // 4
-                    rows.append((doc_id, k, start, length, zlib.crc32(body), task, int(seen[length])))
+            ids, first = encode(texts)
+            for doc_id, begin, end in zip(batch.column(0).slice(lo, len(texts)).to_pylist(), first[:-1].tolist(), first[1:].tolist(), strict=True):
+                for k, start in enumerate(range(begin, end, capacity)):
+                    length = min(capacity, end - start)
+                    rows.append((doc_id, k, start - begin, length, zlib.crc32(ids[start : start + length]), task, int(seen[length])))
                     seen[length] += 1
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int64()), strict=True)], names=["doc_id", "piece", "start", "length", "ids_crc32", "task", "number"]) if rows else pa.RecordBatch.from_pylist([], schema=pa.schema([("doc_id", pa.int64()), ("piece", pa.int32()), ("start", pa.int64()), ("length", pa.int32()), ("ids_crc32", pa.int64()), ("task", pa.int32()), ("number", pa.int64())]))
 

@@ -14,6 +14,10 @@ import pyarrow.compute as pc
 
 _SPACE = np.zeros(256, dtype=bool)
 _SPACE[[9, 10, 11, 12, 13, 32]] = True
+_MARK = np.zeros(256, dtype=bool)
+_MARK[[*range(33, 48), *range(58, 65), *range(91, 97), *range(123, 127)]] = True
+_SMALL = np.zeros(256, dtype=bool)
+_SMALL[97:123] = True
 _BASE = 0x9E3779B97F4A7C15 | 5  # odd multiplier of the byte polynomial
 _PIECE = 1 << 20
 _powers: tuple[np.ndarray, np.ndarray] | None = None
@@ -68,7 +72,8 @@ def raw(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
 class Words:
     """All words of some rows: byte spans, 64-bit hashes, and each row's word range."""
 
-    def __init__(self, column: pa.Array, fold: bool = False):
+    def __init__(self, column: pa.Array, fold: bool = False, marks: bool = False):
+        """``fold`` lower-cases A-Z; ``marks`` parts ASCII marks that close a word after a-z from it."""
         body, offsets = raw(column)
         if fold:
             body = LOWER[body]
@@ -84,6 +89,14 @@ class Words:
             self.ends = np.flatnonzero(word & (~after | edge[1:])) + 1
         else:
             self.starts = self.ends = np.zeros(0, dtype=np.int64)
+        if marks and len(self.starts):
+            at = np.where(_MARK[body], -1, np.arange(n))
+            stem = np.maximum.accumulate(at)[self.ends - 1]
+            parted = (stem >= self.starts) & (stem < self.ends - 1)
+            parted[parted] = _SMALL[body[stem[parted]]]
+            cuts = stem[parted] + 1
+            self.starts = np.sort(np.concatenate((self.starts, cuts)))
+            self.ends = np.sort(np.concatenate((self.ends, cuts)))
         self.first = np.searchsorted(self.starts, offsets)  # word index at which each row begins
         self.hashes = self._hash()
 
