@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import exact_dedup, jaccard_join, language, packing, pii, substring_dedup
+from . import chroma, exact_dedup, jaccard_join, language, licenses, mixing, packing, pii, secrets, substring_dedup
 from .common import table
 
 
@@ -16,6 +16,12 @@ def op1_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_words", "n_removed", "kept_sha256")
 
 
+def op2_chroma_fingerprints(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The tables hold no sound: each vector is played as a tone row, and every 50th recording is searched in all."""
+    prints = chroma.fingerprint(table(spark, sf_dir, "embeddings"), "vec_id", "embedding", chroma.play_notes)
+    return chroma.search(prints, F.col("id") % 50 == 0).withColumnRenamed("id", "vec_id")
+
+
 def op3_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_join.similar_groups(table(spark, sf_dir, "documents"), width=4, num=85, den=100)
 
@@ -24,10 +30,27 @@ def op4_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return packing.pack(table(spark, sf_dir, "documents"))
 
 
+def op5_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return licenses.scan(table(spark, sf_dir, "documents"))
+
+
 def op6_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return exact_dedup.dedup(table(spark, sf_dir, "documents"))
 
 
+def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return secrets.scan(table(spark, sf_dir, "documents"))
+
+
+#: Target totals as multiples of the natural ones: toxic text goes, good text is seen more often.
+MIX = {"good": 1.25, "low": 1.0, "toxic": 0.0}
+
+
+def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return mixing.mix(docs, mixing.domain_of(table(spark, sf_dir, "labels")), MIX)
+
+
 def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
     profiles = language.learn(docs.filter(F.col("doc_id").isNotNull() & ~language.held_out("doc_id")))
@@ -41,9 +64,13 @@ def op10_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
     "op1_substring_dedup": op1_substring_dedup,
+    "op2_chroma_fingerprints": op2_chroma_fingerprints,
     "op3_ngram_jaccard_join": op3_ngram_jaccard_join,
     "op4_best_fit_packing": op4_best_fit_packing,
+    "op5_license_scan": op5_license_scan,
     "op6_exact_dedup": op6_exact_dedup,
+    "op7_secret_scan": op7_secret_scan,
+    "op8_mixing": op8_mixing,
     "op9_language_id": op9_language_id,
     "op10_pii": op10_pii,
 }
