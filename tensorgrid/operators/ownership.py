@@ -27,7 +27,7 @@ def greedy_owners(rows: dict[int, list[int]], cells: list[int]) -> dict[int, int
         order = sorted(cells, key=lambda c: (volume[c], c))
         cell = order[0]
         level = len(order) == 1 or volume[order[-1]] == volume[cell]
-        goal = None if level else next(volume[c] for c in order if volume[c] > volume[cell])
+        goal = None if level else volume[order[1]]
         share = -(-len(left) // len(cells)) if level else len(left)
         for _ in range(share):
             own = local[cell]
