@@ -35,18 +35,20 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import materialise, rows_a_batch
 from .graph import components
 from .textvec import Words, mix, rolling, row_slices
 
 _BASE = 0xD1342543DE82EF95
 _SALT = np.uint64(0xA24BAED4963EE407)
 #: Ratio of one size band's end to its begin.
-BAND = 1.25
-#: Prior chance that an unrelated set of the band also holds a given shingle.
-PRIOR = 0.2
+BAND = 1.4
+#: Prior chance that two sets of a band share some passage, and that of a shingle to lie in it.
+SHARING, PRIOR = 0.01, 0.1
 #: Cost of a screened pair in units of an indexed key.
 PAIR_COST = 0.5
+#: Rows of an Arrow batch: texts, sketches and whole sets are wide.
+BATCH_ROWS = 1000
 _NO_ID = (1 << 63) - 1
 
 
@@ -77,6 +79,15 @@ class Scheme:
         return self.near + self.exact
 
 
+def _segment_sizes(largest: int, segments: int) -> list[float]:
+    """Chance of each size of a segment: binomial, up to where it vanishes."""
+    if segments == 1:
+        return [0.0] * largest + [1.0]
+    mean, p = largest / segments, 1 / segments
+    log = lambda k: math.lgamma(largest + 1) - math.lgamma(k + 1) - math.lgamma(largest - k + 1) + k * math.log(p) + (largest - k) * math.log1p(-p)
+    return [math.exp(log(k)) for k in range(min(largest, int(mean + 8 * math.sqrt(mean)) + 10) + 1)]
+
+
 def allocate(bound: int, largest: int, sets: int) -> Scheme:
     """The cheapest allocation for sets of up to ``largest`` shingles that differ in at most ``bound``."""
     best: tuple[float, Scheme] | None = None
@@ -86,12 +97,13 @@ def allocate(bound: int, largest: int, sets: int) -> Scheme:
         for slack in sorted({0, need // 8, need // 4, need // 2, need}):
             exact = need + slack if need else 0
             mean = largest / (near + exact)
-            weights = [math.exp(-mean + k * math.log(mean) - math.lgamma(k + 1)) for k in range(int(mean + 8 * math.sqrt(mean)) + 10)]
+            weights = _segment_sizes(largest, near + exact)
+            clash = [1.0, *(SHARING * PRIOR**k for k in range(1, len(weights)))]  # empty segments always agree
             meet, keep = 0.0, need / exact if exact else 0.0  # the larger segments stay
             for k in reversed(range(len(weights))):
                 part = min(weights[k], keep)
-                meet, keep = meet + part * PRIOR**k, keep - part
-            meet = meet * exact + near * sum(w * PRIOR ** max(0, k - 1) * (k + 1) for k, w in enumerate(weights))
+                meet, keep = meet + part * clash[k], keep - part
+            meet = meet * exact + near * sum(w * clash[max(0, k - 1)] * (k + 1) for k, w in enumerate(weights))
             cost = need + near * (mean + 1) + PAIR_COST * sets * meet
             if best is None or cost < best[0]:
                 best = cost, Scheme(near, exact, slack if need else 0)
@@ -134,8 +146,8 @@ def _sums(values: np.ndarray, first: np.ndarray) -> np.ndarray:
 
 
 def sketch_bits(size: int, num: int, den: int) -> int:
-    """Room of the odd sketch of a set: a power of two of at least four times its bound."""
-    return 1 << max(6, (4 * difference_bound(2 * size, num, den)).bit_length())
+    """Room of the odd sketch of a set: a power of two of at least eight times its bound."""
+    return 1 << max(6, (8 * difference_bound(2 * size, num, den)).bit_length())
 
 
 def _sketch(h: np.ndarray, bits: int) -> bytes:
@@ -164,7 +176,7 @@ def _keys_of(sets: Sets, schemes: dict[int, Scheme], num: int, den: int) -> tupl
         band = own + up
         for b in np.unique(band[(band <= top) & (sets.sizes > 0)]):
             scheme = schemes.get(int(b))
-            if scheme is None:  # no set of that band exists
+            if scheme is None:  # no set of that band exists, or none that links
                 continue
             pick = np.flatnonzero((band == b) & (band <= top) & (sets.sizes > 0))
             chosen = np.zeros(len(sets.sizes), dtype=bool)
@@ -293,24 +305,104 @@ def _verify(num: int, den: int):
     return verify
 
 
-def _cross_pairs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    """Input sorted by key: pairs of a key's nodes that lie in different classes; a key's nodes are held, 16 bytes each."""
-    last, nodes, comps = None, np.zeros(0, np.int64), np.zeros(0, np.int64)
-    for batch in batches:
-        key, node, comp = (c.to_numpy() for c in batch.columns)
-        start = np.flatnonzero(np.concatenate(([True], key[1:] != key[:-1]))) if len(key) else []
-        for lo, hi in zip(start, [*start[1:], len(key)], strict=True):
-            if key[lo] != last:
-                last, nodes, comps = key[lo], np.zeros(0, np.int64), np.zeros(0, np.int64)
-            for i in range(lo, hi):
-                other = nodes[comps != comp[i]]
-                if len(other):
-                    yield pa.RecordBatch.from_arrays([pa.array(np.minimum(other, node[i])), pa.array(np.maximum(other, node[i]))], names=["a", "b"])
-                nodes, comps = np.append(nodes, node[i]), np.append(comps, comp[i])
+class _Held:
+    """The nodes of one key with equally long sketches, and the class each is taken to be in."""
+
+    def __init__(self, length: int):
+        self.n, self.sketches, self.nodes, self.sizes, self.roots = 0, np.zeros((4, length), np.uint8), np.zeros(4, np.int64), np.zeros(4, np.int64), np.zeros(4, np.int64)
+
+    def add(self, sketch: np.ndarray, node: int, size: int, root: int) -> None:
+        if self.n == len(self.nodes):
+            self.sketches, self.nodes, self.sizes, self.roots = (np.concatenate((x, np.zeros_like(x))) for x in (self.sketches, self.nodes, self.sizes, self.roots))
+        self.sketches[self.n], self.nodes[self.n], self.sizes[self.n], self.roots[self.n] = sketch, node, size, root
+        self.n += 1
+
+    def near(self, sketch: np.ndarray, size: int, root: int, num: int, den: int) -> tuple[np.ndarray, np.ndarray]:
+        """Places of nodes of other classes that the sketches cannot tell apart from linked, and their distances."""
+        sizes = self.sizes[: self.n]
+        at = np.flatnonzero((self.roots[: self.n] != root) & (den * np.minimum(sizes, size) >= num * np.maximum(sizes, size)))
+        room = min(self.sketches.shape[1], len(sketch))
+        rows = self.sketches[at]
+        while rows.shape[1] > room:
+            half = rows.shape[1] // 2
+            rows = rows[:, :half] ^ rows[:, half:]
+        apart = np.bitwise_count(rows ^ _fold(sketch, room)).sum(axis=1)
+        total = sizes[at] + size
+        close = apart <= total - 2 * -(-num * total // (num + den))
+        return at[close], apart[close]
+
+
+def _cross_pairs(num: int, den: int, forest: bool):
+    """Input sorted by key, class and node: screened pairs of a key's nodes that lie in different classes.
+
+    With ``forest`` a pair is put out only where it joins two classes that no
+    earlier pair of the key has joined, the nearest first: one row a node at
+    most.  Without, all pairs are.  A key's nodes are held with their sketches
+    (a few hundred bytes each).
+    """
+
+    def cross(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        last_key, held, root_of, roots = None, {}, {}, 0
+        for batch in batches:
+            key, node, comp, size = (batch.column(k).to_numpy() for k in range(4))
+            left, right = [], []
+            for i in range(len(key)):
+                if key[i] != last_key:
+                    last_key, held, root_of, roots = key[i], {}, {}, 0
+                if comp[i] not in root_of:
+                    root_of = root_of if forest else {}  # classes come in runs; a forest may meet an old one joined
+                    root_of[comp[i]] = len(root_of) if forest else roots
+                    roots += 1
+                root = root_of[comp[i]]
+                own = np.frombuffer(batch.column(4)[i].as_buffer(), np.uint8)
+                for block in held.values() if roots > 1 else ():
+                    at, apart = block.near(own, int(size[i]), root, num, den)
+                    if not forest:
+                        left.append(np.minimum(block.nodes[at], node[i]))
+                        right.append(np.maximum(block.nodes[at], node[i]))
+                        continue
+                    while len(at):
+                        best = at[apart.argmin()]
+                        left.append(np.array([min(block.nodes[best], node[i])]))
+                        right.append(np.array([max(block.nodes[best], node[i])]))
+                        joined = block.roots[best]
+                        for other in held.values():
+                            other.roots[: other.n][other.roots[: other.n] == joined] = root
+                        stays = block.roots[at] != root
+                        at, apart = at[stays], apart[stays]
+                held.setdefault(len(own), _Held(len(own))).add(own, node[i], size[i], root)
+            if left:
+                yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(left)), pa.array(np.concatenate(right))], names=["a", "b"])
+
+    return cross
+
+
+def _across(stars: DataFrame, pairs: DataFrame, classes: DataFrame, nodes: DataFrame, num: int, den: int, forest: bool) -> DataFrame:
+    """Screened pairs across the classes of all keys that hold more than one."""
+    comp_a = classes.select(F.col("node").alias("a"), F.col("comp").alias("ca"))
+    comp_b = classes.select(F.col("node").alias("b"), F.col("comp").alias("cb"))
+    split = pairs.join(comp_a, "a", "left").join(comp_b, "b", "left").filter(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b")
+    mixed = stars.select("key", F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).join(split, ["a", "b"], "left_semi").select("key").distinct()
+    inside = stars.join(mixed, "key", "left_semi")
+    members = materialise(inside.select("key", F.col("a").alias("node")).unionByName(inside.select("key", F.col("b").alias("node"))).distinct(), "members")
+    crowded = members.groupBy("key").agg(F.count(F.lit(1)).alias("n")).filter("n > 2").select("key")  # a key of two was settled by its star
+    labelled = members.join(crowded, "key", "left_semi").join(classes, "node", "left").join(nodes, "node")
+    labelled = labelled.select("key", "node", F.coalesce("comp", "node").alias("comp"), "size", "sketch")
+    return labelled.repartition("key").sortWithinPartitions("key", "comp", "node").mapInArrow(_cross_pairs(num, den, forest), "a long, b long").distinct()
+
+
+def _merged(classes: DataFrame, links: DataFrame) -> DataFrame:
+    """Classes after further links."""
+    return materialise(components(links.unionByName(classes.filter("node <> comp").select(F.col("node").alias("a"), F.col("comp").alias("b")))), "classes")
 
 
 def similar_groups(docs: DataFrame, width: int = 4, num: int = 85, den: int = 100, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, n_shingles and component_id of every document, for links at a Jaccard similarity of ``num/den`` or more."""
+    with rows_a_batch(docs.sparkSession, BATCH_ROWS):
+        return _similar_groups(docs, width, num, den, id_col, text_col)
+
+
+def _similar_groups(docs: DataFrame, width: int, num: int, den: int, id_col: str, text_col: str) -> DataFrame:
     texts = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(_NO_ID)).alias("doc"), F.col(text_col).alias("text"))
     heads = materialise(texts.mapInArrow(_head_rows(width, num, den), "doc long, size long, node long, sketch binary"), "heads")
     size = F.col("size")
@@ -319,7 +411,9 @@ def similar_groups(docs: DataFrame, width: int = 4, num: int = 85, den: int = 10
     for band, sets in counts.items():
         largest = band_end(band)
         lower = counts.get(band - 1, 0)
-        schemes[band] = allocate(difference_bound(2 * largest, num, den), largest, sets + lower)
+        bound = difference_bound(2 * largest, num, den)
+        if bound:  # sets so small that only equal ones link are nodes of their own already
+            schemes[band] = allocate(bound, largest, sets + lower)
     keyed = texts.select("text").mapInArrow(_key_rows(width, schemes, num, den), "route long, key long, a long, b long")
     stars = materialise(keyed.repartition("route").sortWithinPartitions("route", "a").mapInArrow(_stars, "key long, a long, b long"), "stars")
     nodes = materialise(heads.filter("size > 0").groupBy("node").agg(F.min("doc").alias("doc"), F.first("size").alias("size"), F.first("sketch").alias("sketch")), "nodes")
@@ -338,20 +432,22 @@ def similar_groups(docs: DataFrame, width: int = 4, num: int = 85, den: int = 10
         return materialise(with_a.select("a", "b", "ha", "hb").mapInArrow(_verify(num, den), "a long, b long"), "links")
 
     pairs = materialise(stars.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), "pairs")
-    links = verified(pairs)
-    classes = components(links)
-    # keys whose nodes are not all in one class: compare across the classes
-    comp_a = classes.select(F.col("node").alias("a"), F.col("comp").alias("ca"))
-    comp_b = classes.select(F.col("node").alias("b"), F.col("comp").alias("cb"))
-    split = pairs.join(comp_a, "a", "left").join(comp_b, "b", "left").filter(F.coalesce("ca", "a") != F.coalesce("cb", "b")).select("a", "b")
-    mixed = stars.select("key", F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).join(split, ["a", "b"], "left_semi").select("key").distinct()
-    inside = stars.join(mixed, "key", "left_semi")
-    members = materialise(inside.select("key", F.col("a").alias("node")).unionByName(inside.select("key", F.col("b").alias("node"))).distinct(), "members")
-    crowded = members.groupBy("key").agg(F.count(F.lit(1)).alias("n")).filter("n > 2").select("key")  # a key of two was settled by its star
-    labelled = members.join(crowded, "key", "left_semi").join(classes, "node", "left").select("key", "node", F.coalesce("comp", "node").alias("comp"))
-    cross = labelled.repartition("key").sortWithinPartitions("key", "node").mapInArrow(_cross_pairs, "a long, b long").distinct()
-    more = verified(materialise(cross.join(pairs, ["a", "b"], "left_anti"), "cross"))
-    classes = materialise(components(links.unionByName(more)), "classes")
+    classes = components(verified(pairs))
+    # keys whose nodes are not all in one class: compare across the classes, first as forests while that
+    # links anything, then every pair that is left
+    tested, forest = pairs, True
+    while True:
+        cross = _across(stars, pairs, classes, nodes, num, den, forest)
+        fresh = materialise(cross.join(tested, ["a", "b"], "left_anti"), "cross")
+        found = verified(fresh) if not fresh.isEmpty() else fresh
+        if not found.isEmpty():
+            classes = _merged(classes, found)
+            tested = tested.unionByName(fresh)
+        elif forest:
+            forest = False
+            continue
+        if not forest:
+            break
     least = classes.join(nodes.select("node", "doc"), "node").groupBy("comp").agg(F.min("doc").alias("least"))
     named = materialise(classes.join(materialise(least, "least"), "comp").select("node", "least"), "named")
     named = nodes.select("node", "doc").join(named, "node", "left").select("node", F.coalesce("least", "doc").alias("component"))

@@ -26,7 +26,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import materialise, once
 
 #: Domains of the labelled table, in order.
 DOMAINS = ("good", "low", "toxic")
@@ -44,15 +44,16 @@ def domain_of(labels: DataFrame) -> DataFrame:
 
 
 def _words(text: Column) -> Column:
-    return F.split(F.lower(text), r"[^\p{L}]+")
+    """Runs of a-z and non-ASCII characters."""
+    return F.split(F.lower(text), r"[\x00-\x60\x7B-\x7F]+")
 
 
 def _styles(text: Column) -> list[Column]:
     """Style classes: share of junk marks, share of digits, size."""
     n = F.greatest(F.length(text), F.lit(1))
-    share = lambda chars: (F.length(text) - F.length(F.translate(text, chars, ""))) / n
+    share = lambda chars: F.regexp_count(text, F.lit(chars)) / n
     level = lambda x: F.when(x == 0, 0).when(x < 0.01, 1).when(x < 0.04, 2).otherwise(3)
-    return [level(share("#$%&*|")).alias("marks"), level(share("0123456789")).alias("digits"), F.least(F.floor(F.log10(n.cast("double"))), F.lit(5)).cast("int").alias("length")]
+    return [level(share(r"[#$%&*|]")).alias("marks"), level(share("[0-9]")).alias("digits"), F.least(F.floor(F.log10(n.cast("double"))), F.lit(5)).cast("int").alias("length")]
 
 
 class Classifier:
@@ -116,12 +117,14 @@ def features(docs: DataFrame, model: Classifier, id_col: str = "doc_id", text_co
     text = F.coalesce(F.col(text_col), F.lit(""))
     hits, score = model.posterior(F.col("text"))
     tokens = F.regexp_count("text", F.lit(r"[^\x20\x09-\x0D]+")).cast("long")
-    rows = docs.select(F.col(id_col).alias("doc_id"), text.alias("text"), *more).select("doc_id", *more, tokens.alias("tokens"), *_styles(F.col("text")), hits.alias("hits"))
-    rows = rows.withColumn("score", score)
-    top = F.array_max("score")
-    rows = rows.withColumn("weight", F.transform("score", lambda x: F.exp(x - top)))
-    whole = F.aggregate("weight", F.lit(0.0), lambda a, x: a + x)
-    return rows.select("doc_id", *more, "tokens", F.transform("weight", lambda x: x / whole).alias("posterior"))
+    rows = docs.select(F.col(id_col).alias("doc_id"), text.alias("text"), *more)
+    kept = ["doc_id", *more]
+    rows = once(rows, kept, tokens=tokens, hits=hits, **dict(zip(_STYLES, _styles(F.col("text")), strict=True)))
+    rows = once(rows, [*kept, "tokens"], score=score)
+    rows = once(rows, [*kept, "tokens", "score"], top=F.array_max("score"))
+    rows = once(rows, [*kept, "tokens"], weight=F.transform("score", lambda x: F.exp(x - F.col("top"))))
+    rows = once(rows, [*kept, "tokens", "weight"], whole=F.aggregate("weight", F.lit(0.0), lambda a, x: a + x))
+    return once(rows, [*kept, "tokens"], posterior=F.transform("weight", lambda x: x / F.col("whole")))
 
 
 def rate(history: list[list[float]], posterior: Column) -> Column:
@@ -191,5 +194,5 @@ def resample(docs: DataFrame, labelled: DataFrame, shares: dict[str, float], mos
     history = solve(light, [shares.get(d, 1.0) * n for d, n in zip(DOMAINS, natural, strict=True)])
     chance = (F.pmod(F.xxhash64(F.col(f"row.{id_col}"), F.col(f"row.{text_col}")), F.lit(1 << 40)) / float(1 << 40)).alias("chance")
     copies = F.floor(rate(history, F.col("posterior")) + chance).cast("int")
-    dealt = scored.select("row", copies.alias("copies")).filter("copies > 0").select("row", F.explode(F.array_repeat(F.lit(0), F.col("copies"))).alias("again"))
+    dealt = once(scored, ["row"], copies=copies).filter("copies > 0").select("row", F.explode(F.array_repeat(F.lit(0), F.col("copies"))).alias("again"))
     return dealt.select("row.*")

@@ -19,7 +19,7 @@ _MARK[[*range(33, 48), *range(58, 65), *range(91, 97), *range(123, 127)]] = True
 _SMALL = np.zeros(256, dtype=bool)
 _SMALL[97:123] = True
 _BASE = 0x9E3779B97F4A7C15 | 5  # odd multiplier of the byte polynomial
-_PIECE = 1 << 20
+_PIECE = 1 << 18
 _powers: tuple[np.ndarray, np.ndarray] | None = None
 
 LOWER = np.arange(256, dtype=np.uint8)
@@ -48,7 +48,7 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
     return _powers
 
 
-def row_slices(column: pa.Array, most: int = 4 << 20) -> Iterator[tuple[int, pa.Array]]:
+def row_slices(column: pa.Array, most: int = 1 << 20) -> Iterator[tuple[int, pa.Array]]:
     """Runs of rows of at most ``most`` bytes together (one longer row stands alone)."""
     sizes = pc.fill_null(pc.binary_length(column), 0).to_numpy(zero_copy_only=False).astype(np.int64)
     ends = np.cumsum(sizes)
