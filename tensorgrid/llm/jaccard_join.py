@@ -57,6 +57,11 @@ def difference_bound(total: int, num: int, den: int) -> int:
     return total - 2 * -(-num * total // (num + den))
 
 
+def scheme_bound(largest: int, num: int, den: int) -> int:
+    """Most shingles in which linked sets of up to ``largest`` shingles each may differ, over all totals."""
+    return 2 * largest * (den - num) // (den + num)
+
+
 def band_of(sizes: np.ndarray) -> np.ndarray:
     return np.ceil(np.log(np.maximum(sizes, 1)) / math.log(BAND) - 1e-9).astype(np.int64)
 
@@ -411,7 +416,7 @@ def _similar_groups(docs: DataFrame, width: int, num: int, den: int, id_col: str
     for band, sets in counts.items():
         largest = band_end(band)
         lower = counts.get(band - 1, 0)
-        bound = difference_bound(2 * largest, num, den)
+        bound = scheme_bound(largest, num, den)
         if bound:  # sets so small that only equal ones link are nodes of their own already
             schemes[band] = allocate(bound, largest, sets + lower)
     keyed = texts.select("text").mapInArrow(_key_rows(width, schemes, num, den), "route long, key long, a long, b long")
