@@ -33,10 +33,9 @@ from pyspark.sql import functions as F
 from .common import materialise
 from .textvec import Words, row_slices
 
-#: Words whose ids one Python worker remembers; the table starts anew when full.
-WORD_MEMORY = 2_000_000
+#: Words whose ids a task remembers; the table starts anew when full.
+WORD_MEMORY = 500_000
 _PIECES = "doc_id long, piece int, start long, length int, ids_crc32 long, task int, number long"
-_encoders: dict[str, WordIds] = {}
 
 
 def default_vocabulary() -> str:
@@ -147,20 +146,13 @@ class WordIds:
         return np.concatenate(parts), np.concatenate(([0], np.cumsum([len(x) for x in parts])))
 
 
-def word_ids(vocabulary: str) -> WordIds:
-    """The encoder of this process, kept from task to task."""
-    if vocabulary not in _encoders:
-        _encoders[vocabulary] = WordIds(vocabulary)
-    return _encoders[vocabulary]
-
-
 def cut(docs: DataFrame, capacity: int = 2048, vocabulary: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per piece: place in its document, length, checksum, and its number among the task's pieces of that length."""
     vocabulary = vocabulary or default_vocabulary()
 
     def pieces(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
-        encode = word_ids(vocabulary)
+        encode = WordIds(vocabulary)  # lives as long as the task: a worker that goes on to other stages keeps nothing
         task, seen = TaskContext.get().partitionId(), np.zeros(capacity + 1, dtype=np.int64)
         for batch, lo, texts in ((b, lo, t) for b in batches for lo, t in row_slices(b.column(1))):
             rows: list[tuple] = []
