@@ -51,6 +51,11 @@ def fit_als(
     separate passes for norms and Gram; ``onepass`` derives both and the inner
     product from one Gram of the unsolved rows, unless the system is badly
     conditioned.  Stops when the fit changes by less than ``tol``.
+
+    A mode's product is kept in the executors' memory and disk while it is used;
+    its factor, a narrow projection of it, is written, which cuts the lineage (and
+    keeps the next product from repeating the projection).  ``onepass`` thus runs
+    two jobs a mode.  Rows without nonzeros join nothing and get their zeros last.
     """
     if layout is not None and layout.kind == "slab" and layout.storage == "all":
         kernel = "broadcast" if all(kernels.small_enough(d, rank) for d in tensor.dims) else "join"
@@ -63,8 +68,7 @@ def fit_als(
     for it in range(1, iterations + 1):
         began = time.time()
         for n in range(tensor.modes):
-            hat = _mttkrp(tensor, factors, n, layout, kernel, needs)
-            hat = materialise(_padded(hat, tensor.dims[n], rank), "hat")
+            hat = _mttkrp(tensor, factors, n, layout, kernel, needs).persist()
             m = algebra.normal_matrix(grams, n)
             inv = algebra.inverse(m, on_singular)
             if update == "onepass" and np.linalg.cond(m) < 1e8:
@@ -75,11 +79,12 @@ def fit_als(
                 factors[n], grams[n] = materialise(algebra.apply_map(hat, w), "factor"), w.T @ g @ w
                 inner = float(weights @ np.diag(g @ w))
             else:
-                solved = materialise(algebra.apply_map(hat, inv), "solved")
-                scaled, weights = algebra.normalize(solved)
-                factors[n] = materialise(scaled, "factor")
+                solved = algebra.apply_map(hat, inv)
+                weights = algebra.column_norms(solved)
+                factors[n] = materialise(algebra.apply_map(hat, inv * np.divide(1, weights, out=np.zeros(rank), where=weights > 0)[None, :]), "factor")
                 grams[n] = algebra.gram(factors[n])
                 inner = algebra.inner_reuse(hat, factors[n], weights) if n == tensor.modes - 1 else 0.0
+            hat.unpersist()
         norm_z = algebra.model_norm_sq(weights, grams)
         res = algebra.residual(norm_x, norm_z, inner)
         fit = 1 - res / np.sqrt(norm_x) if norm_x else 1.0
@@ -89,6 +94,7 @@ def fit_als(
         if before is not None and abs(fit - before) < tol:
             break
         before = fit
+    factors = [materialise(_padded(a, d, rank), "factor") for a, d in zip(factors, tensor.dims, strict=True)]
     return KruskalModel(weights, factors, trace)
 
 
