@@ -42,7 +42,7 @@ def test_model_round_trip(spark, tmp_path):
     files.write_model(model, str(tmp_path / "m"))
     back = files.read_model(spark, str(tmp_path / "m"))
     assert np.allclose(back.weights, model.weights) and len(back.factors) == 3
-    assert sorted(map(tuple, back.factors[0].collect())) == pytest.approx(sorted(map(tuple, model.factors[0].select("idx", "f0", "f1").collect())))
+    assert np.allclose(sorted(map(tuple, back.factors[0].collect())), sorted(map(tuple, model.factors[0].select("idx", "f0", "f1").collect())))
 
 
 def test_warm_start_and_components(spark):
@@ -72,7 +72,7 @@ def test_late_rows_are_dropped(spark, tmp_path):
         spark.createDataFrame([(k, stamp, 1, "x", 1.0, "{}")], "event_id long, ts string, user_id long, event_type string, value double, props string").selectExpr("event_id", "timestamp(ts) ts", "user_id", "event_type", "value", "props").coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
     rows = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).option("latestFirst", "false").parquet(str(tmp_path / "in")).withWatermark("ts", "1 hour")
     out = events.run_to_table(events.deduplicated(rows))
-    assert {r.event_id for r in out.collect()} <= {0, 1, 2}
+    assert {r.event_id for r in out.collect()} == {0, 1}
 
 
 def test_entry_works_without_the_optional_folders(tmp_path):
