@@ -31,6 +31,8 @@ from .textvec import Words, mix, rolling, row_slices
 
 _BASES = (0x2545F4914F6CDD1D, 0x9FB21C651E98DF25)
 _NO_ID = (1 << 63) - 1
+#: Bytes of text that settle together what they can prove; larger slices send fewer rows on.
+SLICE = 4 << 20
 
 
 @cache
@@ -77,7 +79,7 @@ def _anchor_rows(window: int, period: int):
 
     def anchors(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for lo, texts in row_slices(batch.column(1)):
+            for lo, texts in row_slices(batch.column(1), SLICE):
                 words = Words(texts)
                 h = mix(rolling(words.hashes, width, _BASES[0]))
                 row = words.rows()[: len(h)]
@@ -141,7 +143,7 @@ def _window_rows(window: int, period: int):
     def windows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             batch = batch.filter(batch.column(2).is_valid())
-            for lo, texts in row_slices(batch.column(1)):
+            for lo, texts in row_slices(batch.column(1), SLICE):
                 words = Words(texts)
                 if len(words.hashes) < window:
                     continue
