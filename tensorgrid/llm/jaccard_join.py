@@ -341,26 +341,33 @@ def _cross_pairs(num: int, den: int, forest: bool):
     """Input sorted by key, class and node: screened pairs of a key's nodes that lie in different classes.
 
     With ``forest`` a pair is put out only where it joins two classes that no
-    earlier pair of the key has joined, the nearest first: one row a node at
+    earlier pair of the task has joined, the nearest first: one row a class at
     most.  Without, all pairs are.  A key's nodes are held with their sketches
     (a few hundred bytes each).
     """
 
     def cross(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        last_key, held, root_of, roots = None, {}, {}, 0
+        last_key, held, present = None, {}, set()
+        parent: dict[int, int] = {}  # classes that pairs of this task have joined
+
+        def root_of(comp: int) -> int:
+            top = comp
+            while top in parent:
+                top = parent[top]
+            while comp != top:
+                parent[comp], comp = top, parent[comp]
+            return top
+
         for batch in batches:
             key, node, comp, size = (batch.column(k).to_numpy() for k in range(4))
             left, right = [], []
             for i in range(len(key)):
                 if key[i] != last_key:
-                    last_key, held, root_of, roots = key[i], {}, {}, 0
-                if comp[i] not in root_of:
-                    root_of = root_of if forest else {}  # classes come in runs; a forest may meet an old one joined
-                    root_of[comp[i]] = len(root_of) if forest else roots
-                    roots += 1
-                root = root_of[comp[i]]
+                    last_key, held, present = key[i], {}, set()
+                root = root_of(int(comp[i]))
+                present.add(root)
                 own = np.frombuffer(batch.column(4)[i].as_buffer(), np.uint8)
-                for block in held.values() if roots > 1 else ():
+                for block in held.values() if len(present) > 1 else ():
                     at, apart = block.near(own, int(size[i]), root, num, den)
                     if not forest:
                         left.append(np.minimum(block.nodes[at], node[i]))
@@ -370,7 +377,9 @@ def _cross_pairs(num: int, den: int, forest: bool):
                         best = at[apart.argmin()]
                         left.append(np.array([min(block.nodes[best], node[i])]))
                         right.append(np.array([max(block.nodes[best], node[i])]))
-                        joined = block.roots[best]
+                        joined = int(block.roots[best])
+                        parent[joined] = root
+                        present.discard(joined)
                         for other in held.values():
                             other.roots[: other.n][other.roots[: other.n] == joined] = root
                         stays = block.roots[at] != root
