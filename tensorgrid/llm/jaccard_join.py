@@ -151,8 +151,8 @@ def _sums(values: np.ndarray, first: np.ndarray) -> np.ndarray:
 
 
 def sketch_bits(size: int, num: int, den: int) -> int:
-    """Room of the odd sketch of a set: a power of two of at least eight times its bound."""
-    return 1 << max(6, (8 * difference_bound(2 * size, num, den)).bit_length())
+    """Room of the odd sketch of a set: a power of two of at least eight times its bound, and 512."""
+    return 1 << max(9, (8 * difference_bound(2 * size, num, den)).bit_length())
 
 
 def _sketch(h: np.ndarray, bits: int) -> bytes:
