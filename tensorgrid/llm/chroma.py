@@ -1,10 +1,10 @@
-"""Chroma audio fingerprints: pitch-class frames, integral-image filters, offset histograms.
+"""Chroma audio fingerprints: pitch-class frames, integral-image filters, bit errors at all offsets.
 
 A recording becomes a sequence of pitch-class vectors; sixteen rectangular
 filters slide over that image, each answer is put in one of four classes, and
-the sixteen two-bit codes of a place form a 32-bit integer.  Recordings that
-share integers are aligned at the most frequent offset and compared by the share
-of differing bits over their overlap.
+the sixteen two-bit codes of a place form a 32-bit integer.  Each query is laid
+against every class of recordings at every offset and compared by the share of
+differing bits over their overlap, so no match within the error is missed.
 
 Equal fingerprints form one class and are searched once, so a common recording
 costs one posting; matches name classes, and every recording names its class.
@@ -27,12 +27,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import materialise, rows_a_batch
 
 #: Samples a second that recordings are brought to; samples of a frame and between frames.
 RATE, FRAME, HOP = 5512, 2048, 512
 #: Frames that a filter's window covers at most.
 WIDTH = 16
+#: Fingerprints of a block at most: of all, and of asked ones; and about so many integers.
+BLOCK, ASKED_BLOCK, BLOCK_INTS = 1024, 256, 1 << 20
 #: Filter shape, first pitch class, pitch classes, frames; and the three class borders.
 FILTERS = (
     (0, 4, 3, 15, -0.9, -0.5, -0.1), (4, 4, 6, 15, -0.6, -0.4, -0.1), (1, 0, 4, 16, -0.3, 0.0, 0.3), (3, 8, 2, 12, -0.2, 0.0, 0.2),
@@ -140,33 +142,109 @@ def fingerprint(recordings: DataFrame, id_col: str, audio_col: str, read: Callab
     return recordings.select(F.col(id_col).cast("long").alias("id"), F.col(audio_col).alias("audio")).mapInArrow(rows, "id long, prints array<long>")
 
 
-def bit_error(a: F.Column, b: F.Column, shift: F.Column) -> F.Column:
-    """Share of differing bits where ``b`` lies ``shift`` places later than ``a``."""
-    x = F.slice(a, F.greatest(-shift, F.lit(0)) + 1, F.size(a))
-    y = F.slice(b, F.greatest(shift, F.lit(0)) + 1, F.size(b))
-    n = F.least(F.size(x), F.size(y))
-    apart = F.zip_with(F.slice(x, F.lit(1), n), F.slice(y, F.lit(1), n), lambda p, q: F.bit_count(p.bitwiseXOR(q)))
-    return F.aggregate(apart, F.lit(0), lambda s, v: s + v) / (n * 32.0)
+def _blocks(heads: DataFrame, ints: int, size: int) -> DataFrame:
+    """One row for up to ``size`` fingerprints: ids (one array), lens, and words (all integers, 4 bytes each)."""
+
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        ids: list[int] = []
+        words: list[np.ndarray] = []
+        held = 0
+
+        def block() -> pa.RecordBatch:
+            columns = [pa.array([ids], pa.list_(pa.int64())), pa.array([[len(w) for w in words]], pa.list_(pa.int32())), pa.array([np.concatenate(words).tobytes()], pa.binary())]
+            return pa.RecordBatch.from_arrays(columns, names=["ids", "lens", "words"])
+
+        for batch in batches:
+            for k, value in zip(batch.column(0).to_pylist(), batch.column(1), strict=True):
+                ids.append(k)
+                words.append(value.values.to_numpy(zero_copy_only=False).astype("<u4"))
+                held += len(words[-1])
+                if len(ids) >= size or held >= ints:
+                    yield block()
+                    ids, words, held = [], [], 0
+        if ids:
+            yield block()
+
+    return heads.mapInArrow(rows, "ids array<long>, lens array<int>, words binary")
+
+
+def align(words: np.ndarray, table: np.ndarray, most_error: float, least_overlap: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Column, shift and bit error of every column of ``table`` (places x fingerprints) that ``words`` meets at some shift.
+
+    All shifts are compared.  Of those within ``most_error`` the one with most bits
+    agreeing beyond chance is named, then the nearest, then the smaller.
+    """
+    m, n = len(words), len(table)
+    shifts = np.arange(1 - m, n)
+    overlap = np.minimum(m, n - shifts) - np.maximum(0, -shifts)
+    apart = np.zeros((m + n - 1, table.shape[1]), dtype=np.uint16 if 32 * min(m, n) < 1 << 16 else np.uint32)
+    mixed, count = np.empty_like(table), np.empty(table.shape, dtype=np.uint8)
+    for i, word in enumerate(words):
+        np.bitwise_xor(table, word, out=mixed)
+        np.bitwise_count(mixed, out=count)
+        apart[m - 1 - i : m - 1 - i + n] += count
+    # the largest count that is within the error, so that rounding is as in a division
+    most = np.floor(32.0 * overlap * most_error).astype(np.int64) + 1
+    most -= most / (32.0 * overlap) > most_error
+    most[overlap < least_overlap] = -1
+    row, col = np.nonzero(apart <= most[:, None])
+    error, shift = apart[row, col].astype(np.int64), shifts[row]
+    order = np.lexsort((shift, np.abs(shift), error - 16 * overlap[row], col))
+    first = order[np.unique(col[order], return_index=True)[1]]
+    return col[first], shift[first], error[first] / (32.0 * overlap[row[first]])
+
+
+def _compare(most_error: float, least_overlap: int) -> Callable:
+    def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for r in range(batch.num_rows):
+                q_ids, q_lens, q_words, ids, lens, words = (batch.column(k)[r].as_py() for k in range(6))
+                lens, ids = np.array(lens), np.array(ids)
+                parts = np.split(np.frombuffer(words, dtype="<u4"), np.cumsum(lens)[:-1])
+                tables = [(ids[lens == n], np.ascontiguousarray(np.stack([parts[k] for k in np.flatnonzero(lens == n)], axis=1))) for n in np.unique(lens)]
+                found: list[list[np.ndarray]] = [[np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0)]]
+                for q, own in zip(q_ids, np.split(np.frombuffer(q_words, dtype="<u4"), np.cumsum(q_lens)[:-1]), strict=True):
+                    for heads, table in tables:
+                        col, shift, error = align(own, table, most_error, least_overlap)
+                        other = heads[col] != q
+                        for k, v in enumerate((np.full(other.sum(), q), heads[col][other], shift[other], error[other])):
+                            found[k].append(v)
+                q, head, shift, error = map(np.concatenate, found)
+                yield pa.RecordBatch.from_arrays([pa.array(q, pa.int64()), pa.array(head, pa.int64()), pa.array(shift, pa.int32()), pa.array(error, pa.float64())], names=["q", "head", "shift", "bit_error"])
+
+    return rows
+
+
+def matches(heads: DataFrame, most_error: float, least_overlap: int) -> DataFrame:
+    """q, head, shift, bit_error of all pairs of an asked class and another one within ``most_error``.
+
+    Every asked class meets every class at every shift, in pairs of blocks: bit errors
+    near the threshold leave no bits on which a key could rely.
+    """
+    n, n_asked = heads.agg(F.count(F.lit(1)), F.count_if("asked")).first()
+    n_blocks, n_asked_blocks = -(-n // BLOCK) + 1, -(-n_asked // ASKED_BLOCK) + 3
+    mine = heads.filter("asked").select("head", "prints").coalesce(n_asked_blocks)
+    with rows_a_batch(heads.sparkSession, BLOCK):
+        blocks = materialise(_blocks(heads.select("head", "prints").coalesce(n_blocks), BLOCK_INTS, BLOCK), "blocks")
+        asked = materialise(_blocks(mine, BLOCK_INTS, ASKED_BLOCK).toDF("q_ids", "q_lens", "q_words"), "asked")
+    pairs = asked.crossJoin(blocks).repartition(max(1, n_blocks * n_asked_blocks // 4))
+    with rows_a_batch(heads.sparkSession, 1):
+        return materialise(pairs.mapInArrow(_compare(most_error, least_overlap), "q long, head long, shift int, bit_error double"), "met")
 
 
-def search(prints: DataFrame, is_query: F.Column, most_error: float = 0.2, key_bits: int = 24, least_hits: int = 2) -> DataFrame:
-    """One row per recording: its class and, for queries, what they align with.
+def search(prints: DataFrame, is_query: F.Column, most_error: float = 0.2, least_overlap: int = 2) -> DataFrame:
+    """One row per recording: its class and, for queries, all that they align with.
 
     id, n_prints, prints_sha256, class_id (smallest id of equal fingerprints; its
     own without any), class_size, is_query, and three equally long lists ordered
     by bit error: match_ids (other classes), shifts, bit_errors (null if no query).
+    A match is a class with at most ``most_error`` differing bits at some shift
+    that leaves ``least_overlap`` places or more.
     """
     rows = prints.withColumn("n_prints", F.size("prints")).withColumn("name", F.when(F.col("id").isNotNull() & (F.size("prints") > 0), F.xxhash64("prints")))
     rows = materialise(rows.withColumn("is_query", F.coalesce(is_query, F.lit(False)) & F.col("name").isNotNull()), "prints")
     heads = materialise(rows.filter("name is not null").groupBy("name").agg(F.min("id").alias("head"), F.count(F.lit(1)).alias("class_size"), F.max("is_query").alias("asked"), F.first("prints").alias("prints")), "heads")
-    key = F.shiftright(F.col("word"), 32 - key_bits).alias("key")
-    postings = heads.select("head", F.posexplode("prints").alias("pos", "word")).select("head", "pos", key)
-    asked = heads.filter("asked").select(F.col("head").alias("q"), F.col("prints").alias("q_prints"))
-    wanted = asked.select("q", F.posexplode("q_prints").alias("q_pos", "word")).select("q", "q_pos", key)
-    votes = wanted.join(postings, "key").filter("q <> head").groupBy("q", "head", (F.col("pos") - F.col("q_pos")).alias("shift")).agg(F.count(F.lit(1)).alias("hits"))
-    best = votes.groupBy("q", "head").agg(F.max(F.struct("hits", (-F.abs("shift")).alias("near"), "shift")).alias("best")).filter(F.col("best.hits") >= least_hits)
-    met = best.join(asked, "q").join(heads.select("head", F.col("prints").alias("h_prints")), "head")
-    met = met.select("q", "head", F.col("best.shift").alias("shift"), bit_error(F.col("q_prints"), F.col("h_prints"), F.col("best.shift")).alias("bit_error")).filter(F.col("bit_error") <= most_error)
+    met = matches(heads, most_error, least_overlap)
     lists = met.groupBy("q").agg(F.array_sort(F.collect_list(F.struct("bit_error", F.col("head").alias("match_id"), "shift"))).alias("met"))
     named = materialise(heads.select("name", "head", "class_size").join(lists, F.col("head") == F.col("q"), "left").drop("q"), "named")
     out = rows.join(named, "name", "left")

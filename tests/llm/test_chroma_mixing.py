@@ -61,6 +61,39 @@ def test_fingerprints_align_noisy_and_shifted_copies(spark):
     assert chroma.search(prints.limit(0), F.col("id") % 2 == 0).count() == 0
 
 
+def test_search_of_embeddings_equals_brute_force(spark):
+    """The registered query at its own error of 0.2: every class at every shift of two places or more."""
+    got = {r.vec_id: r for r in queries.op2_chroma_fingerprints(spark, SF).filter("is_query").collect()}
+    prints = chroma.fingerprint(spark.read.parquet(f"{SF}/embeddings.parquet"), "vec_id", "embedding", chroma.play_notes)
+    by = {r.id: np.array(r.prints) for r in prints.collect()}
+    assert got and len(by) == len({p.tobytes() for p in by.values()})
+    truth = {}
+    for q in got:
+        for m, p in by.items():
+            for s in range(2 - len(by[q]), len(p) - 1) if m != q else ():
+                x, y = by[q][max(0, -s) :], p[max(0, s) :]
+                n = min(len(x), len(y))
+                error = np.bitwise_count(x[:n] ^ y[:n]).sum() / (n * 32.0)
+                if error <= 0.2:
+                    truth.setdefault((q, m), {})[s] = error
+    found = {(q, m): (s, e) for q, r in got.items() for m, s, e in zip(r.match_ids, r.shifts, r.bit_errors, strict=True)}
+    assert len(truth) > 5 and found.keys() == truth.keys()
+    assert all(truth[k][s] == pytest.approx(e, abs=1e-12) for k, (s, e) in found.items())
+    assert all(list(r.bit_errors) == sorted(r.bit_errors) for r in got.values())
+
+
+def test_alignment_at_the_border_and_of_unequal_lengths():
+    rng = np.random.default_rng(5)
+    a = rng.integers(0, 1 << 32, 20, dtype=np.uint32)
+    b = np.concatenate([rng.integers(0, 1 << 32, 7, dtype=np.uint32), a, rng.integers(0, 1 << 32, 4, dtype=np.uint32)])
+    for k in range(128):  # 128 of 640 bits differ, six or seven in every place
+        b[7 + k % 20] ^= np.uint32(1 << (k // 20 * 4 + k % 4))
+    col, shift, error = chroma.align(a, b[:, None], 0.2, 2)
+    assert col.tolist() == [0] and shift.tolist() == [7] and error.tolist() == [0.2]
+    b[7] ^= np.uint32(1 << 31)
+    assert all(s != 7 for s in chroma.align(a, b[:, None], 0.2, 2)[1])
+
+
 def test_resampling_and_refusal():
     x = np.sin(np.arange(11025 * 3) * 2 * np.pi * 440 / 11025)
     y = chroma.read_wav(wav(x, 11025))
