@@ -19,12 +19,14 @@ def top_labels(long_factors: DataFrame, k: int) -> DataFrame:
     return long_factors.withColumn("place", place).filter(F.col("place") <= k)
 
 
-def nearest_rows(long_factor: DataFrame, k: int, queries: DataFrame) -> DataFrame:
-    """For each asked row (idx) its ``k`` nearest by cosine, over components they share."""
+def nearest_rows(long_factor: DataFrame, k: int | None, queries: DataFrame) -> DataFrame:
+    """For each asked row (idx) its ``k`` nearest by cosine, over components they share; all others where ``k`` is None."""
     norms = long_factor.groupBy("idx").agg(F.sqrt(F.sum(F.col("val") * F.col("val"))).alias("len"))
     unit = long_factor.join(norms, "idx").select("idx", "comp", (F.col("val") / F.col("len")).alias("u"))
     asked = unit.join(queries, "idx", "left_semi").select(F.col("idx").alias("q"), "comp", F.col("u").alias("w"))
     near = asked.join(unit, "comp").filter("q <> idx").groupBy("q", "idx").agg(F.sum(F.col("u") * F.col("w")).alias("cosine"))
+    if k is None:
+        return near
     place = F.row_number().over(Window.partitionBy("q").orderBy(F.desc("cosine"), "idx"))
     return near.withColumn("place", place).filter(F.col("place") <= k)
 

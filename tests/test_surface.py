@@ -86,3 +86,47 @@ def test_entry_works_without_the_optional_folders(tmp_path):
     said = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; print(len(e.queries()), sorted(set(e.oracle_sql()) - set(e.queries())))"], cwd=tmp_path, capture_output=True, text=True, env={"PATH": "/usr/bin:/bin", "PYTHONPATH": str(tmp_path)})
     assert said.returncode == 0, said.stderr
     assert int(said.stdout.split()[0]) > 100 and said.stdout.strip().endswith("[]")
+
+
+def test_uses_of_a_model_cover_all_rows(spark):
+    """Every nonzero, user and 50th row, against numpy."""
+    from tensorgrid import queries
+
+    run = lambda name: queries.QUERIES[name](spark, SF)
+    t = queries.encoded(spark, SF)
+    dense = [np.array([r[1:] for r in sorted(map(tuple, a.select("idx", "f0", "f1", "f2", "f3").collect()))]) for a in queries._lattice(spark, t, 4)]
+    got = {(r.i0, r.i1, r.i2): r.est for r in run("reconstruct_all_entries").collect()}
+    assert got.keys() == {(r.i0, r.i1, r.i2) for r in t.df.collect()} and max(k[0] for k in got) >= 50
+    assert all(e == pytest.approx((dense[0][i] * dense[1][j] * dense[2][k]).sum(), abs=1e-9) for (i, j, k), e in got.items())
+
+    def parts(tensor):
+        out = [np.zeros((d, 3)) for d in tensor.dims]
+        for r in queries._long(spark, tensor, 3).collect():
+            out[r.mode][r.idx, r.comp] = r.val
+        return out
+
+    t = queries.encoded(spark, SF, "activity")
+    u = parts(t)[0]
+    u = u / np.linalg.norm(u, axis=1, keepdims=True)
+    near = {(r.q, r.idx): r.cosine for r in run("nearest_rows_every_50th").collect()}
+    asked = range(0, t.dims[0], 50)
+    assert near.keys() == {(q, k) for q in asked for k in range(t.dims[0]) if k != q} and {q for q, _ in near} == set(asked)
+    assert all(c == pytest.approx(u[q] @ u[k], abs=2e-6) for (q, k), c in near.items())
+
+    t = queries.encoded(spark, SF, "brand")
+    a, b = parts(t)[:2]
+    seen = {(r.i0, r.i1) for r in t.df.collect()}
+    best = {}
+    for r in run("recommend_topk_all_users").collect():
+        best.setdefault(r.user, {})[r.place] = (r.item, r.score)
+    for user in range(t.dims[0]):
+        open_items = [k for k in range(t.dims[1]) if (user, k) not in seen]
+        want = sorted((-(a[user] @ b[k]) for k in open_items))[:3]
+        assert [-best.get(user, {})[p][1] for p in range(1, len(want) + 1)] == pytest.approx(want, abs=1e-9)
+        assert not {(user, item) for item, _ in best.get(user, {}).values()} & seen
+    assert max(best) >= 40
+
+
+def test_nearest_rows_without_a_limit(spark):
+    rows = spark.createDataFrame([(k, 0, 1.0 + k) for k in range(30)], "idx long, comp int, val double")
+    assert usage.nearest_rows(rows, None, spark.range(1).toDF("idx")).count() == 29
