@@ -693,7 +693,7 @@ def stream_session(spark, sf_dir):
 
 @query
 def stream_dedup(spark, sf_dir):
-    return events.run_to_table(events.deduplicated(events.event_stream(spark, sf_dir))).select("event_id", "user_id")
+    return events.run_to_table(events.distinct_rows(events.event_stream(spark, sf_dir, delay=None), "event_id", "user_id"))
 
 
 QUERIES |= experiments.queries(encoded)

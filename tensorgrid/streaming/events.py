@@ -13,10 +13,12 @@ from ..operators.algebra import reconstruct
 from ..session import shared_dir, table
 
 
-def event_stream(spark: SparkSession, sf_dir: str, delay: str = "1 hour", files_a_batch: int = 1) -> DataFrame:
+def event_stream(spark: SparkSession, sf_dir: str, delay: str | None = "1 hour", files_a_batch: int = 1) -> DataFrame:
+    """The events, file by file; without a delay no watermark is set, so no row is late."""
     schema = table(spark, sf_dir, "events").schema
     rows = spark.readStream.schema(schema).option("maxFilesPerTrigger", files_a_batch).parquet(f"{sf_dir}/events.parque*")  # a pattern, so that one file will do as well as a folder
-    return rows.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", delay)
+    rows = rows.withColumn("ts", F.col("ts").cast("timestamp"))
+    return rows.withWatermark("ts", delay) if delay else rows
 
 
 def tumbling(events: DataFrame, width: str = "1 day") -> DataFrame:
@@ -33,9 +35,15 @@ def sessions(events: DataFrame, gap: str = "30 minutes") -> DataFrame:
 
 
 def deduplicated(events: DataFrame) -> DataFrame:
+    """Bounded state: late rows go, and copies further apart than the delay stay."""
     return events.dropDuplicatesWithinWatermark(["event_id"])
 
 
+def distinct_rows(events: DataFrame, *names: str) -> DataFrame:
+    """All distinct rows of the named columns in whatever order files come; the state holds one key for each, and ``events`` has no watermark."""
+    return events.select(*names).dropDuplicates()
+
+
 def score(events: DataFrame, model: KruskalModel, dictionaries: list[DataFrame]) -> DataFrame:
     """Stream-static join: the model's value at each event's coordinates (user, type, day)."""
     keys = [F.col("user_id"), F.col("event_type"), F.to_date("ts")]

@@ -130,3 +130,18 @@ def test_uses_of_a_model_cover_all_rows(spark):
 def test_nearest_rows_without_a_limit(spark):
     rows = spark.createDataFrame([(k, 0, 1.0 + k) for k in range(30)], "idx long, comp int, val double")
     assert usage.nearest_rows(rows, None, spark.range(1).toDF("idx")).count() == 29
+
+
+def test_stream_dedup_of_files_out_of_time_order(spark, tmp_path):
+    from datetime import datetime
+
+    from tensorgrid import queries
+
+    schema = spark.read.parquet(f"{SF}/events.parquet").schema
+    at = lambda day, hour=0: datetime(2024, 1, day, hour)
+    make = lambda k, ts: {"event_id": k, "user_id": k % 3, "ts": ts}
+    files_of = [[make(1, at(20)), make(2, at(21))], [make(3, at(2)), make(1, at(20))], [make(2, at(21)), make(4, at(9))], [make(5, at(1)), make(3, at(2))], [make(1, at(20)), make(6, at(28))]]
+    for rows in files_of:
+        spark.createDataFrame([tuple(r.get(f.name) for f in schema.fields) for r in rows], schema).coalesce(1).write.mode("append").parquet(str(tmp_path / "events.parquet"))
+    got = sorted(map(tuple, queries.QUERIES["stream_dedup"](spark, str(tmp_path)).collect()))
+    assert got == [(k, k % 3) for k in range(1, 7)]
