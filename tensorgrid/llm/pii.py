@@ -39,7 +39,8 @@ _LOCAL_CHARS = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz01
 _TEL = re.compile(r"(?<![0-9A-Za-z.+-])(?:\([0-9]{3}\)\x20?|[0-9]{3}[\x20.-])[0-9]{3}[.-][0-9]{4}(?![0-9A-Za-z])")
 _SSN = re.compile(r"(?<![0-9A-Za-z-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9A-Za-z-])")
 _IBAN = re.compile(r"(?<![0-9A-Za-z])[A-Z]{2}[0-9]{2}[A-Z0-9]{11,30}(?![0-9A-Za-z])")
-_NAME = re.compile(r"(?<![^\W_])[A-Z][a-z]{1,20}\x20[A-Z][a-z]{1,20}(?![^\W_])")
+#: Looks ahead, so that every pair of neighbouring words is a candidate, also those that share a word.
+_NAME = re.compile(r"(?<![^\W_])(?=([A-Z][a-z]{1,20}\x20[A-Z][a-z]{1,20})(?![^\W_]))")
 
 #: Common given names, country codes of account numbers, words of context.
 GIVEN_NAMES = frozenset("Alice Anna Andrew Barbara Carlos Carmen Charles Claire Daniel David Elena Emma Francois Hans Helen Ines Jack James Jane Javier Jean John Jose Juan Julia Karl Klaus Laura Linda Lucia Marco Maria Marie Mark Martin Mary Michael Miguel Nicole Oliver Paul Peter Pierre Robert Sarah Sofia Stefan Susan Thomas Ursula William".split())
@@ -107,12 +108,13 @@ def base_spans(text: str) -> list[tuple[int, int, str]]:
 
 
 def candidates(text: str, base: list[tuple[int, int, str]]) -> list[tuple[int, int, str, tuple[int, ...]]]:
-    """(start, end, kind, votes) of all further candidates outside the base spans."""
+    """(start, end, kind, votes) of all further candidates outside the base spans; those of names may overlap."""
     found = []
     for kind, rule in (("tel", _TEL), ("ssn", _SSN), ("iban", _IBAN), ("name", _NAME)):
         for m in rule.finditer(text):
-            if not any(a < m.end() and m.start() < b for a, b, _ in base):
-                found.append((m.start(), m.end(), kind, votes(text, m.start(), m.end(), kind)))
+            begin, end = m.span(rule.groups)
+            if not any(a < end and begin < b for a, b, _ in base):
+                found.append((begin, end, kind, votes(text, begin, end, kind)))
     return found
 
 
@@ -208,6 +210,18 @@ def fit(docs: DataFrame, text_col: str = "text") -> np.ndarray:
     return train(rows)
 
 
+def apart(text: str, names: list[tuple[float, int, int]]) -> list[tuple[int, int, str]]:
+    """Of (score, start, end) of accepted names those that share no word with a better one; ties go to the earlier."""
+    taken: set[int] = set()
+    found = []
+    for _, begin, end in sorted(names, key=lambda s: (-s[0], s[1])):
+        words = {begin, text.index("\x20", begin) + 1}
+        if not words & taken:
+            taken |= words
+            found.append((begin, end, "name"))
+    return found
+
+
 def _span_text(spans: list[tuple[int, int, str]]) -> str:
     return ",".join(f"{k}:{a}:{b}" for a, b, k in spans)
 
@@ -215,18 +229,19 @@ def _span_text(spans: list[tuple[int, int, str]]) -> str:
 def _scan_rows(weights: np.ndarray, least: float):
     def scan(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         cut = np.log(least / (1 - least))
-        known: dict[tuple[str, tuple[int, ...]], bool] = {}
+        known: dict[tuple[str, tuple[int, ...]], float] = {}
         for batch in batches:
             columns: list[list] = [[] for _ in range(6)]
             for text in batch.column(1):
                 body = text.as_py() or ""
                 base = base_spans(body)
-                more = []
+                more, names = [], []
                 for a, b, kind, vote in candidates(body, base):
                     if (kind, vote) not in known:
-                        known[kind, vote] = bool(features(kind, vote) @ weights >= cut)
-                    if known[kind, vote]:
-                        more.append((a, b, kind))
+                        known[kind, vote] = float(features(kind, vote) @ weights)
+                    if known[kind, vote] >= cut:
+                        names.append((known[kind, vote], a, b)) if kind == "name" else more.append((a, b, kind))
+                more += apart(body, names)
                 for k, name in enumerate(BASE_KINDS):
                     columns[k].append(sum(s[2] == name for s in base))
                 columns[4].append(hashlib.sha256(_span_text(base).encode()).hexdigest())

@@ -348,6 +348,21 @@ def test_pii_classifier(spark):
     assert pii.find(frame(spark, [])).count() == 0
 
 
+def test_pii_names_after_a_capitalised_word(spark):
+    for text, name in (("Contact Alice Brown now", "Alice Brown"), ("Mr John Smith", "John Smith"), ("Dear Maria Lopez,", "Maria Lopez")):
+        assert name in [text[a:b] for a, b, kind, _ in pii.candidates(text, []) if kind == "name"]
+    good = ["please Contact Alice Brown now", "see Mr John Smith about", "Dear Maria Lopez we", "Contact Thomas Muller or Peter Jones"]
+    bad = ["Blue Sky over town", "the Red River Valley is long", "New York City and", "Old Town Road by"]
+    texts = [f"{t} {k}" for k in range(30) for t in good + bad]
+    by = {r.doc_id: r.spans for r in pii.find(frame(spark, texts)).collect()}
+    names = [[texts[d][int(a) : int(b)] for k, a, b in (s.split(":") for s in by[d].split(",") if s) if k == "name"] for d in range(len(texts))]
+    want = [["Alice Brown"], ["John Smith"], ["Maria Lopez"], ["Thomas Muller", "Peter Jones"]]
+    assert sum(names[d] == want[d % 8] for d in range(240) if d % 8 < 4) >= 0.9 * 120
+    assert sum(bool(names[d]) for d in range(240) if d % 8 >= 4) <= 0.1 * 120
+    assert pii.apart("Mary Jane Watson", [(1.0, 0, 9), (1.0, 5, 16)]) == [(0, 9, "name")]
+    assert pii.apart("Mary Jane Watson", [(1.0, 0, 9), (2.0, 5, 16)]) == [(5, 16, "name")]
+
+
 def test_estimation_finds_the_reliable_labeler():
     rng = random.Random(3)
     patterns = {}
