@@ -11,6 +11,10 @@ from .model import SparseTensor
 from .operators import algebra, als, kernels, layouts, shape
 from .plans import measures
 
+#: The six workloads, numbers of cells for balance, for volume and for scaling, and iterations of a whole fit.
+WORKLOADS = ("longmode", "trigram", "tag", "review", "ucube", "ulong")
+BALANCE_P, VOLUME_P, SCALING_P, WHOLE_FIT = (8, 16, 64), (8, 16, 64, 128), (1, 2, 4, 8, 16), 50
+
 Encoded = Callable[[SparkSession, str, str], SparseTensor]
 
 
@@ -41,22 +45,22 @@ def scaling(t: SparseTensor, ps: tuple[int, ...], rank: int = 16, iterations: in
 
 
 def queries(encoded: Encoded) -> dict[str, Callable[[SparkSession, str], DataFrame]]:
-    """Small runs of the experiments on the given tables."""
+    """The experiments on the given tables, with the settings of SURVEY 2.6."""
 
     def x1_load_imbalance(spark, sf_dir):
-        rows = [(name, p, k, v) for name in ("longmode", "trigram", "review") for p in (8, 16) for k, v in imbalance(encoded(spark, sf_dir, name), p)]
+        rows = [(name, p, k, v) for name in WORKLOADS for p in BALANCE_P for k, v in imbalance(encoded(spark, sf_dir, name), p)]
         return spark.createDataFrame(rows, "tensor string, p int, layout string, imbalance double")
 
     def x2_comm_volume(spark, sf_dir):
-        rows = [(name, 8, *v) for name in ("longmode", "purchase", "ucube") for v in volume(encoded(spark, sf_dir, name), 8)]
+        rows = [(name, p, *v) for name in ("purchase", *WORKLOADS) for p in VOLUME_P for v in volume(encoded(spark, sf_dir, name), p)]
         return spark.createDataFrame(rows, "tensor string, p int, layout string, max_rows double, mean_rows double")
 
     def x3_scaling(spark, sf_dir):
-        rows = scaling(encoded(spark, sf_dir, "longmode"), (1, 4), rank=4, iterations=1)
+        rows = scaling(encoded(spark, sf_dir, "longmode"), SCALING_P)
         return spark.createDataFrame(rows, "layout string, p int, prepare_s double, iteration_s double")
 
     def x4_speedup(spark, sf_dir):
-        rows = scaling(encoded(spark, sf_dir, "longmode"), (1, 2, 4), rank=4, iterations=1, kinds=("grid",))
+        rows = scaling(encoded(spark, sf_dir, "longmode"), SCALING_P, kinds=("grid",))
         return spark.createDataFrame([(p, s, float(p)) for p, s in measures.speedup({p: t for _, p, _, t in rows}).items()], "p int, speedup double, ideal double")
 
     def x5_memory_outcomes(spark, sf_dir):
@@ -71,11 +75,11 @@ def queries(encoded: Encoded) -> dict[str, Callable[[SparkSession, str], DataFra
         return spark.createDataFrame(rows, "tensor string, layout string, max_rows double, mean_rows double")
 
     def x7_edges(spark, sf_dir):
-        rows = [(name, m, imbalance(encoded(spark, sf_dir, name), 16, ("grid",), edges=m)[0][1]) for name in ("trigram", "review") for m in ("greedy", "optimal", "uniform")]
+        rows = [(name, m, imbalance(encoded(spark, sf_dir, name), 16, ("grid",), edges=m)[0][1]) for name in WORKLOADS for m in ("greedy", "optimal", "uniform")]
         return spark.createDataFrame(rows, "tensor string, edges string, imbalance double")
 
     def x8_permutation(spark, sf_dir):
-        rows = [(name, s is not None, imbalance(encoded(spark, sf_dir, name), 16, ("grid",), seed=s)[0][1]) for name in ("trigram", "review") for s in (7, None)]
+        rows = [(name, s is not None, imbalance(encoded(spark, sf_dir, name), 16, ("grid",), seed=s)[0][1]) for name in WORKLOADS for s in (7, None)]
         return spark.createDataFrame(rows, "tensor string, permuted boolean, imbalance double")
 
     def x9_ownership(spark, sf_dir):
@@ -112,6 +116,6 @@ def queries(encoded: Encoded) -> dict[str, Callable[[SparkSession, str], DataFra
 
     def x14_whole_fit(spark, sf_dir):
         t = encoded(spark, sf_dir, "review")
-        return als.trace_rows(spark, als.fit_als(t, 8, 3, layout=layouts.grid_layout(t, 8, owners="min"), kernel="fiber", update="onepass"))
+        return als.trace_rows(spark, als.fit_als(t, 16, WHOLE_FIT, layout=layouts.grid_layout(t, 8, owners="min"), kernel="fiber", update="onepass"))
 
     return {f.__name__: f for f in (x1_load_imbalance, x2_comm_volume, x3_scaling, x4_speedup, x5_memory_outcomes, x6_shape_pair, x7_edges, x8_permutation, x9_ownership, x10_shapes, x11_residual, x12_kernels, x13_preparation, x14_whole_fit)}

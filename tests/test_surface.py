@@ -145,3 +145,29 @@ def test_stream_dedup_of_files_out_of_time_order(spark, tmp_path):
         spark.createDataFrame([tuple(r.get(f.name) for f in schema.fields) for r in rows], schema).coalesce(1).write.mode("append").parquet(str(tmp_path / "events.parquet"))
     got = sorted(map(tuple, queries.QUERIES["stream_dedup"](spark, str(tmp_path)).collect()))
     assert got == [(k, k % 3) for k in range(1, 7)]
+
+
+def test_experiments_run_the_settings_of_the_survey(spark, monkeypatch):
+    from tensorgrid import experiments, queries
+
+    six, seen = {"longmode", "trigram", "tag", "review", "ucube", "ulong"}, []
+    monkeypatch.setattr(experiments, "imbalance", lambda t, p, kinds=("slab", "grid", "scatter"), seed=7, edges="greedy": seen.append(("imbalance", t, p, edges, seed)) or [("grid", 1.0)])
+    monkeypatch.setattr(experiments, "volume", lambda t, p: seen.append(("volume", t, p)) or [("grid", 1.0, 1.0)])
+    monkeypatch.setattr(experiments, "scaling", lambda t, ps, rank=16, iterations=2, kinds=("grid",): seen.append(("scaling", t, ps, rank, iterations)) or [("grid", p, 1.0, 1.0) for p in ps])
+    monkeypatch.setattr(experiments.als, "fit_als", lambda t, rank, n, **_: seen.append(("fit", t, rank, n)))
+    monkeypatch.setattr(experiments.als, "trace_rows", lambda *_: None)
+    monkeypatch.setattr(experiments.layouts, "grid_layout", lambda *_, **__: None)
+    run = experiments.queries(lambda spark, sf_dir, name: name)
+
+    def of(name):
+        seen.clear()
+        run[name](spark, SF)
+        return set(seen)
+
+    assert {x[1:3] for x in of("x1_load_imbalance")} == {(t, p) for t in six for p in (8, 16, 64)}
+    assert {x[1:] for x in of("x2_comm_volume")} >= {(t, p) for t in six for p in (8, 16, 64, 128)}
+    assert of("x3_scaling") == of("x4_speedup") == {("scaling", "longmode", (1, 2, 4, 8, 16), 16, 2)}
+    assert {(x[1], x[3]) for x in of("x7_edges")} == {(t, e) for t in six for e in ("greedy", "optimal", "uniform")}
+    assert {(x[1], x[4]) for x in of("x8_permutation")} == {(t, s) for t in six for s in (7, None)}
+    assert of("x14_whole_fit") == {("fit", "review", 16, 50)}
+    assert set(queries.QUERIES) >= set(run)
