@@ -9,7 +9,9 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .model import SparseTensor
 from .operators import algebra, als, kernels, layouts, shape
+from .operators.placement import place
 from .plans import measures
+from .session import materialise
 
 #: The six workloads, numbers of cells for balance, for volume and for scaling, and iterations of a whole fit.
 WORKLOADS = ("longmode", "trigram", "tag", "review", "ucube", "ulong")
@@ -103,10 +105,16 @@ def queries(encoded: Encoded) -> dict[str, Callable[[SparkSession, str], DataFra
         return spark.createDataFrame([(model.trace[-1]["inner_xz"], direct, abs(model.trace[-1]["inner_xz"] / direct - 1) < 1e-9)], "reused double, direct double, equal boolean")
 
     def x12_kernels(spark, sf_dir):
-        t, grid, rows = encoded(spark, sf_dir, "purchase"), layouts.grid_layout(encoded(spark, sf_dir, "purchase"), 8, owners="min"), []
-        factors = als.init_factors(t, 8)
-        for name, run in {"join": lambda: kernels.mttkrp_join(t, factors, 0, hint="merge"), "broadcast": lambda: kernels.mttkrp_join(t, factors, 0, broadcast=True), "cell": lambda: kernels.mttkrp_cell(grid.cells, grid.row_needs(), factors, 0, 8), "fiber": lambda: kernels.mttkrp_fiber(grid.cells, grid.row_needs(), factors, 0)}.items():
-            rows.append((name, measures.timed(lambda run=run: run().write.format("noop").mode("overwrite").save())))
+        """Warm: each kernel once unmeasured, then the mean of three runs; rows are sent as in a fit, placement is not counted."""
+        t, rows = encoded(spark, sf_dir, "purchase"), []
+        factors = [materialise(a, "factor") for a in als.init_factors(t, 16)]
+        grid = place(layouts.grid_layout(t, 8))
+        sides = [materialise(grid.expand(a, n), "rows") for n, a in enumerate(factors)]
+        for name, run in {"join": lambda: kernels.mttkrp_join(t, factors, 0, hint="merge"), "broadcast": lambda: kernels.mttkrp_join(t, factors, 0, broadcast=True), "cell": lambda: kernels.mttkrp_cell(grid, sides, 0), "fiber": lambda: kernels.mttkrp_fiber(grid, sides, 0)}.items():
+            go = lambda run=run: run().write.format("noop").mode("overwrite").save()
+            go()
+            rows.append((name, measures.timed(go, 3)))
+        grid.release()
         return spark.createDataFrame(rows, "kernel string, seconds double")
 
     def x13_preparation(spark, sf_dir):

@@ -8,15 +8,23 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from ..model import SparseTensor, factor_names, factor_schema
 
 #: Up to this rank a Gram is one row of plain sums; beyond, blocks are multiplied in Arrow batches.
 PLAIN_GRAM = 12
+#: Up to this rank rows are mapped by plain expressions.
+PLAIN_MAP = 4
 
 
 def rank_of(factor: DataFrame) -> int:
-    return len(factor.columns) - 1
+    return sum(c not in ("idx", "owner", "cell") for c in factor.columns)
+
+
+def _marks(rows: DataFrame) -> list[str]:
+    """What identifies a row: its index, and its owner or cell where it has one."""
+    return [c for c in ("owner", "cell", "idx") if c in rows.columns]
 
 
 def hadamard(a: DataFrame, b: DataFrame) -> DataFrame:
@@ -75,40 +83,71 @@ def normal_matrix(grams: list[np.ndarray], mode: int) -> np.ndarray:
     return out
 
 
-def inverse(m: np.ndarray, on_singular: str = "ridge") -> np.ndarray:
-    """The map from right sides to solutions, by Cholesky; singular matrices get a ridge, a pseudo-inverse, or an error."""
+def cholesky(m: np.ndarray, on_singular: str = "ridge") -> np.ndarray | None:
+    """The lower factor; a singular matrix gets a ridge, no factor at all (``pinv``), or an error."""
     try:
         if np.linalg.cond(m) > 1e14:
             raise np.linalg.LinAlgError("singular")
-        low = np.linalg.cholesky(m)
+        return np.linalg.cholesky(m)
     except np.linalg.LinAlgError:
         if on_singular == "error":
             raise
         if on_singular == "pinv":
-            return np.linalg.pinv(m, hermitian=True)
-        low = np.linalg.cholesky(m + max(1e-10 * np.trace(m) / len(m), 1e-300) * np.eye(len(m)))
-    half = np.linalg.solve(low, np.eye(len(m)))
-    return half.T @ half
+            return None
+        return np.linalg.cholesky(m + max(1e-10 * np.trace(m) / len(m), 1e-300) * np.eye(len(m)))
 
 
-def apply_map(rows: DataFrame, w: np.ndarray) -> DataFrame:
-    """Each row times ``w``: a narrow projection, no exchange."""
-    rank = rank_of(rows)
-    if rank > 32:
-        names = factor_names(rank)
+def substitute(low: np.ndarray, right: np.ndarray) -> np.ndarray:
+    """Solutions of ``low low' x = right`` for the rows of ``right``, by forward and back substitution."""
+    x = np.array(right, dtype=float)
+    for j in range(len(low)):
+        x[:, j] = (x[:, j] - x[:, :j] @ low[j, :j]) / low[j, j]
+    for j in reversed(range(len(low))):
+        x[:, j] = (x[:, j] - x[:, j + 1 :] @ low[j + 1 :, j]) / low[j, j]
+    return x
+
+
+def inverse(m: np.ndarray, on_singular: str = "ridge") -> np.ndarray:
+    """The symmetric map from right sides to solutions: substitution applied to the F unit rows."""
+    low = cholesky(m, on_singular)
+    if low is None:
+        return np.linalg.pinv(m, hermitian=True)
+    found = substitute(low, np.eye(len(m)))
+    return (found + found.T) / 2
 
-        def times(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            for batch in batches:
-                y = np.column_stack([batch.column(k + 1).to_numpy() for k in range(rank)]) @ w
-                yield pa.RecordBatch.from_arrays([batch.column(0), *(pa.array(np.ascontiguousarray(y[:, k])) for k in range(w.shape[1]))], names=["idx", *names[: w.shape[1]]])
 
-        return rows.select("idx", *names).mapInArrow(times, factor_schema(w.shape[1]))
+def _in_batches(rows: DataFrame, width: int, change) -> DataFrame:
+    """Matrices of rows through ``change`` in Arrow batches; marks stay."""
+    marks, names = _marks(rows), factor_names(rank_of(rows))
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            y = change(np.column_stack([batch.column(c).to_numpy() for c in names]))
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in marks), *(pa.array(np.ascontiguousarray(y[:, k])) for k in range(width))], names=[*marks, *factor_names(width)])
+
+    kept = [rows.schema[c] for c in marks]
+    return rows.select(*marks, *names).mapInArrow(run, T.StructType([*kept, *factor_schema(width).fields[1:]]))
+
+
+def apply_map(rows: DataFrame, w: np.ndarray) -> DataFrame:
+    """Each row times ``w``: narrow, no exchange.
+
+    Beyond a small rank in Arrow batches: as expressions the matrix would be new
+    generated code, compiled anew, in every update.
+    """
+    rank = rank_of(rows)
+    if rank > PLAIN_MAP:
+        return _in_batches(rows, w.shape[1], lambda x: x @ w)
     terms = lambda k: sum((F.col(f"f{j}") * float(w[j, k]) for j in range(1, rank)), F.col("f0") * float(w[0, k]))
-    return rows.select("idx", *[terms(k).alias(f"f{k}") for k in range(w.shape[1])])
+    return rows.select(*_marks(rows), *[terms(k).alias(f"f{k}") for k in range(w.shape[1])])
 
 
 def solve_rows(rows: DataFrame, m: np.ndarray, on_singular: str = "ridge") -> DataFrame:
-    return apply_map(rows, inverse(m, on_singular))
+    """Each row of right sides replaced by its solution, by substitution with the Cholesky factor."""
+    low = cholesky(m, on_singular)
+    if low is None:
+        return apply_map(rows, np.linalg.pinv(m, hermitian=True))
+    return _in_batches(rows, len(low), lambda x: substitute(low, x))
 
 
 def column_norms(factor: DataFrame, norm: str = "l2") -> np.ndarray:
@@ -120,7 +159,7 @@ def column_norms(factor: DataFrame, norm: str = "l2") -> np.ndarray:
 def normalize(factor: DataFrame, norm: str = "l2") -> tuple[DataFrame, np.ndarray]:
     """Columns of length one and their norms; a zero column stays zero."""
     lengths = column_norms(factor, norm)
-    return factor.select("idx", *[(F.col(c) / float(x) if x else F.lit(0.0)).alias(c) for c, x in zip(factor_names(rank_of(factor)), lengths, strict=True)]), lengths
+    return factor.select(*_marks(factor), *[(F.col(c) / float(x) if x else F.lit(0.0)).alias(c) for c, x in zip(factor_names(rank_of(factor)), lengths, strict=True)]), lengths
 
 
 def model_norm_sq(weights: np.ndarray, grams: list[np.ndarray]) -> float:

@@ -10,20 +10,32 @@ from pyspark.sql import functions as F
 
 from ..functions import lattice
 from ..model import KruskalModel, SparseTensor
-from ..session import materialise
+from ..session import discard, materialise
 from . import algebra, kernels
 from .layouts import Layout
+from .placement import Placed, place
 
 
 def init_factors(tensor: SparseTensor, rank: int, kind: str = "lattice", seed: int = 7, bits: int = 10) -> list[DataFrame]:
+    """Start factors: ``lattice`` (exact dyadic), ``gauss``, or ``slices`` (per-slice sums of the values, split over the components)."""
     spark = tensor.df.sparkSession
     if kind == "lattice":
         return [lattice.factor(spark, n, d, rank, bits) for n, d in enumerate(tensor.dims)]
     if kind == "gauss":
         return [lattice.gauss_factor(spark, d, rank, seed + n) for n, d in enumerate(tensor.dims)]
+    if kind == "slices":
+        return [_slice_factor(tensor, n, rank, seed) for n in range(tensor.modes)]
     raise ValueError(f"unknown start {kind}")
 
 
+def _slice_factor(tensor: SparseTensor, mode: int, rank: int, seed: int) -> DataFrame:
+    """Each nonzero of a slice goes to the component that a hash of its other indices names."""
+    others = [c for n, c in enumerate(tensor.names) if n != mode]
+    comp = F.pmod(F.xxhash64(F.lit(seed), *others), F.lit(rank))
+    sums = [F.sum(F.when(comp == k, F.col("val")).otherwise(0.0)).alias(f"f{k}") for k in range(rank)]
+    return _padded(tensor.df.groupBy(F.col(f"i{mode}").alias("idx")).agg(*sums), tensor.dims[mode], rank)
+
+
 def _padded(rows: DataFrame, length: int, rank: int) -> DataFrame:
     """All rows of the mode; those without a nonzero are zero."""
     names = [f"f{k}" for k in range(rank)]
@@ -35,56 +47,74 @@ def fit_als(
     rank: int,
     iterations: int = 5,
     tol: float = 0.0,
-    layout: Layout | None = None,
+    layout: Layout | Placed | None = None,
     kernel: str = "join",
     start: str | list[DataFrame] = "lattice",
     seed: int = 7,
     update: str = "stable",
     on_singular: str = "ridge",
+    norm: str = "l2",
     on_iteration=None,
 ) -> KruskalModel:
     """Fit a weighted sum of ``rank`` rank-one tensors.
 
     ``kernel``: join, broadcast, cell or fiber; the last two work in the cells of
-    ``layout`` (a slab layout uses its own view of each mode and needs no fold;
-    with storage ``all`` every factor is replicated).  ``update`` ``stable`` takes
-    separate passes for norms and Gram; ``onepass`` derives both and the inner
-    product from one Gram of the unsolved rows, unless the system is badly
-    conditioned.  Stops when the fit changes by less than ``tol``.
-
-    A mode's product is kept in the executors' memory and disk while it is used;
-    its factor, a narrow projection of it, is written, which cuts the lineage (and
-    keeps the next product from repeating the projection).  ``onepass`` thus runs
-    two jobs a mode.  Rows without nonzeros join nothing and get their zeros last.
+    ``layout``, which is put in place first unless it already is.  There an update is
+    one fold (partial rows to their owners) and one expansion (solved rows to the
+    cells that need them); nonzeros do not move.  ``update`` ``stable`` solves by
+    substitution and takes separate passes for norms and Gram; ``onepass`` derives
+    all from one Gram of the unsolved rows, unless the system is badly conditioned.
+    ``norm`` ``max`` scales columns by their largest entry.  Stops when the fit
+    changes by less than ``tol``.
+
+    A mode's product is kept in the executors' memory and disk until it is replaced;
+    what is made of it for the next products (the factor, or the rows sent to the
+    cells) is written, which cuts the lineage, and deleted once replaced.  Rows
+    without nonzeros join nothing and get their zeros last.
     """
-    if layout is not None and layout.kind == "slab" and layout.storage == "all":
-        kernel = "broadcast" if all(kernels.small_enough(d, rank) for d in tensor.dims) else "join"
-    factors = list(start) if isinstance(start, list) else init_factors(tensor, rank, start, seed)
-    factors = [materialise(a, "factor") for a in factors]
+    placed = None
+    if layout is not None and kernel in ("cell", "fiber"):
+        placed = layout if isinstance(layout, Placed) else place(layout)
+    first = list(start) if isinstance(start, list) else init_factors(tensor, rank, start, seed)
+    factors = [materialise(a, "factor") for a in first]
+    sides = [materialise(placed.expand(a, n), "rows") for n, a in enumerate(factors)] if placed else factors
+    hats: list[DataFrame | None] = [None] * tensor.modes
     grams = [algebra.gram(a) for a in factors]
     norm_x = algebra.norm_sq(tensor)
-    needs = materialise(layout.row_needs(), "needs") if layout is not None and kernel in ("cell", "fiber") else None
     weights, trace, before = np.ones(rank), [], None
     for it in range(1, iterations + 1):
         began = time.time()
         for n in range(tensor.modes):
-            hat = _mttkrp(tensor, factors, n, layout, kernel, needs).persist()
+            hat = _mttkrp(tensor, sides, n, placed, kernel).persist()
             m = algebra.normal_matrix(grams, n)
-            inv = algebra.inverse(m, on_singular)
-            if update == "onepass" and np.linalg.cond(m) < 1e8:
+            if update == "onepass" and norm == "l2" and np.linalg.cond(m) < 1e8:
+                inv = algebra.inverse(m, on_singular)
                 g = algebra.gram(hat)
                 raw = inv @ g @ inv
                 weights = np.sqrt(np.maximum(np.diag(raw), 0))
-                w = inv * np.divide(1, weights, out=np.zeros(rank), where=weights > 0)[None, :]
-                factors[n], grams[n] = materialise(algebra.apply_map(hat, w), "factor"), w.T @ g @ w
+                w = inv * _reciprocals(weights)[None, :]
+                fresh, grams[n] = algebra.apply_map(hat, w), w.T @ g @ w
                 inner = float(weights @ np.diag(g @ w))
+                if placed:  # unsolved rows are sent where they lie and solved on the way
+                    sent = materialise(algebra.apply_map(placed.expand(hat, n), w), "rows")
+                else:
+                    fresh = sent = materialise(fresh, "factor")
             else:
-                solved = algebra.apply_map(hat, inv)
-                weights = algebra.column_norms(solved)
-                factors[n] = materialise(algebra.apply_map(hat, inv * np.divide(1, weights, out=np.zeros(rank), where=weights > 0)[None, :]), "factor")
-                grams[n] = algebra.gram(factors[n])
-                inner = algebra.inner_reuse(hat, factors[n], weights) if n == tensor.modes - 1 else 0.0
-            hat.unpersist()
+                solved = materialise(algebra.solve_rows(hat, m, on_singular), "solved")
+                weights = algebra.column_norms(solved, norm)
+                fresh = materialise(algebra.apply_map(solved, np.diag(_reciprocals(weights))), "factor")
+                discard(solved)
+                grams[n] = algebra.gram(fresh)
+                inner = algebra.inner_reuse(hat, fresh, weights) if n == tensor.modes - 1 else 0.0
+                sent = materialise(placed.expand(fresh, n), "rows") if placed else fresh
+            gone = (factors[n], sides[n], hats[n])
+            factors[n], sides[n], hats[n] = fresh, sent, hat
+            for old in gone[:2]:
+                discard(old)
+            if gone[2] is not None:
+                gone[2].unpersist()
+            if not placed:
+                hat.unpersist()
         norm_z = algebra.model_norm_sq(weights, grams)
         res = algebra.residual(norm_x, norm_z, inner)
         fit = 1 - res / np.sqrt(norm_x) if norm_x else 1.0
@@ -94,17 +124,25 @@ def fit_als(
         if before is not None and abs(fit - before) < tol:
             break
         before = fit
-    factors = [materialise(_padded(a, d, rank), "factor") for a, d in zip(factors, tensor.dims, strict=True)]
-    return KruskalModel(weights, factors, trace)
+    done = [materialise(_padded(a, d, rank), "factor") for a, d in zip(factors, tensor.dims, strict=True)]
+    for old in (*factors, *sides):
+        discard(old)
+    for hat in hats:
+        if hat is not None:
+            hat.unpersist()
+    if placed is not None and placed is not layout:
+        placed.release()
+    return KruskalModel(weights, done, trace)
+
+
+def _reciprocals(weights: np.ndarray) -> np.ndarray:
+    return np.divide(1, weights, out=np.zeros(len(weights)), where=weights > 0)
 
 
-def _mttkrp(tensor: SparseTensor, factors: list[DataFrame], mode: int, layout: Layout | None, kernel: str, needs: DataFrame | None) -> DataFrame:
-    if kernel in ("join", "broadcast"):
-        return kernels.mttkrp_join(tensor, factors, mode, broadcast=True if kernel == "broadcast" else None)
-    cells = layout.views[mode] if layout.kind == "slab" else layout.cells
-    if kernel == "cell":
-        return kernels.mttkrp_cell(cells, needs, factors, mode, layout.p)
-    return kernels.mttkrp_fiber(cells, needs, factors, mode)
+def _mttkrp(tensor: SparseTensor, sides: list[DataFrame], mode: int, placed: Placed | None, kernel: str) -> DataFrame:
+    if placed is None:
+        return kernels.mttkrp_join(tensor, sides, mode, broadcast=True if kernel == "broadcast" else None)
+    return (kernels.mttkrp_cell if kernel == "cell" else kernels.mttkrp_fiber)(placed, sides, mode)
 
 
 def trace_rows(spark, model: KruskalModel) -> DataFrame:

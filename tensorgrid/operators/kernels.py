@@ -12,13 +12,14 @@ from pyspark.sql import functions as F
 from ..model import SparseTensor, factor_names
 from .algebra import khatri_rao, rank_of
 from .indexing import unfold
+from .placement import Placed
 
 #: A factor below this size may be broadcast; beyond it the join shuffles.
 BROADCAST_BYTES = 64 << 20
 
 
 def _tagged(factor: DataFrame, mode: int) -> DataFrame:
-    return factor.select(F.col("idx").alias(f"i{mode}"), *[F.col(c).alias(f"_{mode}{c}") for c in factor.columns if c != "idx"])
+    return factor.select(*[c for c in ("cell",) if c in factor.columns], F.col("idx").alias(f"i{mode}"), *[F.col(c).alias(f"_{mode}{c}") for c in factor_names(rank_of(factor))])
 
 
 def _product(modes: list[int], k: int) -> Column:
@@ -51,78 +52,89 @@ def mttkrp_join(tensor: SparseTensor, factors: list[DataFrame], mode: int, broad
     return rows.groupBy(F.col(f"i{mode}").alias("idx")).agg(*[F.sum(_product(others, k)).alias(f"f{k}") for k in range(rank)])
 
 
-def expand_rows(factor: DataFrame, needs: DataFrame, mode: int) -> DataFrame:
-    """Send each row to the cells that need it: (cell, i{mode}, values)."""
-    wanted = needs.filter(F.col("mode") == mode).select(F.col("idx").alias(f"i{mode}"), "cell")
-    return wanted.join(_tagged(factor, mode), f"i{mode}")
+def fold_rows(partials: DataFrame, rank: int, p: int) -> DataFrame:
+    """Send the cells' partial rows (owner, idx, f0 ..) to their owners and add them there."""
+    return partials.repartitionById(p, F.col("owner")).groupBy("owner", "idx").agg(*[F.sum(c).alias(c) for c in factor_names(rank)])
 
 
-def fold_partials(partials: DataFrame, rank: int) -> DataFrame:
-    """Add the cells' partial rows at their owner."""
-    return partials.groupBy("idx").agg(*[F.sum(c).alias(c) for c in factor_names(rank)])
+def _sides(placed: Placed, factors: list[DataFrame], mode: int) -> dict[int, DataFrame]:
+    """The other factors' rows at the cells, from whole factors or rows expanded before."""
+    return {n: a if "cell" in a.columns else placed.expand(a, n) for n, a in enumerate(factors) if n != mode}
 
 
-def mttkrp_cell(cells: DataFrame, needs: DataFrame, factors: list[DataFrame], mode: int, p: int) -> DataFrame:
-    """Expand, multiply inside cells, fold.
+def mttkrp_cell(placed: Placed, factors: list[DataFrame], mode: int) -> DataFrame:
+    """Joins inside cells, then the fold: (owner, idx, f0 ..).
 
-    Nonzeros and needed rows are placed by cell number, so the joins on (cell,
-    index) and the sums by (cell, slice) add no exchange; only the rows move.
+    Nonzeros are read where they lie; the rows sent to a cell are hashed there, so
+    neither an exchange nor a sort touches a nonzero.
     """
-    rank, modes = rank_of(factors[mode]), len(factors)
-    others = [n for n in range(modes) if n != mode]
-    rows = cells.repartitionById(p, F.col("cell"))
-    for n in others:
-        rows = rows.join(expand_rows(factors[n], needs, n).repartitionById(p, F.col("cell")).hint("merge"), ["cell", f"i{n}"])
-    partial = rows.groupBy("cell", F.col(f"i{mode}").alias("idx")).agg(*[F.sum(_product(others, k)).alias(f"f{k}") for k in range(rank)])
-    return fold_partials(partial, rank)
-
-
-def mttkrp_fiber(cells: DataFrame, needs: DataFrame, factors: list[DataFrame], mode: int) -> DataFrame:
-    """Per cell over sorted runs: the last factor is summed within a fibre first, so the other factors are multiplied once a fibre."""
-    rank, modes = rank_of(factors[mode]), len(factors)
-    others = [n for n in range(modes) if n != mode]
-    names = [f"i{n}" for n in range(modes)]
-    values = F.array(*[F.col(c) for c in factor_names(rank)])
-    stream = None
-    for n in others:
-        wanted = needs.filter(F.col("mode") == n).select("idx", "cell").join(factors[n], "idx").select(F.col("cell").alias("to_cell"), F.lit(n).alias("mode"), "idx", values.alias("vec"))
-        stream = wanted if stream is None else stream.unionByName(wanted)
-
-    def one(nonzeros: pa.Table, rows: pa.Table) -> pa.Table:
-        columns = {c: nonzeros.column(c).to_numpy() for c in (*names, "val")}
+    rank, rows = rank_of(factors[mode]), placed.cells(mode)
+    sides = _sides(placed, factors, mode)
+    for n, side in sides.items():
+        sent = _tagged(side, n).repartitionById(placed.p, F.col("cell"))
+        rows = rows.join(sent.hint("shuffle_hash"), ["cell", f"i{n}"])
+    sums = [F.sum(_product(list(sides), k)).alias(f"f{k}") for k in range(rank)]
+    if not placed.folds:
+        return rows.groupBy(F.col("cell").alias("owner"), F.col(f"i{mode}").alias("idx")).agg(*sums)
+    partial = rows.groupBy("cell", F.col(f"i{mode}").alias("idx")).agg(*sums).join(placed.register(mode).hint("shuffle_hash"), ["cell", "idx"])
+    return fold_rows(partial.select("owner", "idx", *factor_names(rank)), rank, placed.p)
+
+
+def mttkrp_fiber(placed: Placed, factors: list[DataFrame], mode: int) -> DataFrame:
+    """Per cell over blocks of nonzeros in index order, then the fold: (owner, idx, f0 ..).
+
+    Along the last mode a fibre is summed first, so that the other factors are
+    multiplied once a fibre; for the last mode itself a fibre's product of the other
+    factors is formed once.  A task holds its cell's blocks, the rows sent to it and
+    one block's products.
+    """
+    rank, modes, folds = rank_of(factors[mode]), placed.modes, placed.folds
+    names = factor_names(rank)
+    parts = [side.select("cell", F.lit(n).alias("mode"), "idx", F.lit(0).alias("owner"), *names) for n, side in _sides(placed, factors, mode).items()]
+    if folds:  # the register stands where the cell is; it travels with the rows for want of a third side
+        parts.append(placed.register(mode).select("cell", F.lit(mode).alias("mode"), "idx", F.col("owner").cast("int").alias("owner"), *[F.lit(0.0).alias(c) for c in names]))
+    stream = reduce(DataFrame.unionByName, parts)
+    last = modes - 1
+
+    def one(blocks: pa.Table, rows: pa.Table) -> pa.Table:
         of, idx = rows.column("mode").to_numpy(), rows.column("idx").to_numpy()
-        vec = np.array(rows.column("vec").combine_chunks().flatten()).reshape(-1, rank) if len(rows) else np.zeros((0, rank))
-        table = {}
-        for n in others:
+        values = np.column_stack([rows.column(c).to_numpy() for c in names]) if len(rows) else np.zeros((0, rank))
+        if not len(blocks):
+            return pa.table({"owner": pa.array([], pa.int32()), "idx": pa.array([], pa.int64()), **{c: pa.array([], pa.float64()) for c in names}})
+        known = {}
+        if not folds:  # the slices of a slab's cell are its own
+            mine = np.unique(np.concatenate([b.values.to_numpy() for b in blocks.column(f"c{mode}")]))
+            known[mode] = mine, np.full(len(mine), blocks.column("cell")[0].as_py())
+        for n in range(modes):
+            if n in known:
+                continue
             own = np.flatnonzero(of == n)
-            order = own[np.argsort(idx[own])]
-            table[n] = idx[order], vec[order]
-        last, outer = others[-1], others[:-1]
-        keys = [columns[names[mode]], *[columns[names[n]] for n in outer]]
-        order = np.lexsort((columns[names[last]], *reversed(keys)))
-        if not len(order):
-            return pa.table({"idx": pa.array([], pa.int64()), **{f"f{k}": pa.array([], pa.float64()) for k in range(rank)}})
-        keys = [k[order] for k in keys]
-
-        def look(n: int, at: np.ndarray) -> np.ndarray:
-            return table[n][1][np.searchsorted(table[n][0], at)]
-
-        leaf = columns["val"][order][:, None] * look(last, columns[names[last]][order])
-        fresh = np.ones(len(order), dtype=bool)
-        fresh[1:] = np.any([k[1:] != k[:-1] for k in keys], axis=0)
-        runs = np.flatnonzero(fresh)
-        fibre = np.add.reduceat(leaf, runs, axis=0)
-        for n, k in zip(outer, keys[1:], strict=True):
-            fibre *= look(n, k[runs])
-        top = keys[0][runs]
-        begin = np.flatnonzero(np.concatenate(([True], top[1:] != top[:-1])))
-        total = np.add.reduceat(fibre, begin, axis=0)
-        return pa.table({"idx": top[begin], **{f"f{k}": np.ascontiguousarray(total[:, k]) for k in range(rank)}})
-
-    schema = ", ".join(["idx long", *(f"{c} double" for c in factor_names(rank))])
-    held = cells.select(F.col("cell").alias("in_cell"), *names, "val")
-    partial = held.groupBy("in_cell").cogroup(stream.groupBy("to_cell")).applyInArrow(one, schema)
-    return fold_partials(partial, rank)
+            order = own[np.argsort(idx[own], kind="stable")]
+            known[n] = idx[order], values[order] if n != mode else rows.column("owner").to_numpy()[order]
+        total = np.zeros((len(known[mode][0]), rank))
+        for k in range(len(blocks)):
+            at = [np.searchsorted(known[n][0], blocks.column(f"c{n}")[k].values.to_numpy()) for n in range(modes)]
+            val = blocks.column("val")[k].values.to_numpy()
+            fresh = np.ones(len(val), dtype=bool)
+            fresh[1:] = np.any([a[1:] != a[:-1] for a in at[:last]], axis=0)
+            runs = np.flatnonzero(fresh)
+            others = [known[n][1][at[n][runs]] for n in range(last) if n != mode]
+            if mode == last:
+                part = reduce(np.multiply, others)[np.cumsum(fresh) - 1] * val[:, None]
+                target = at[last]
+            else:
+                part = reduce(np.multiply, others, np.add.reduceat(val[:, None] * known[last][1][at[last]], runs, axis=0))
+                target = at[mode][runs]
+            order = np.argsort(target, kind="stable")
+            goal = target[order]
+            begin = np.flatnonzero(np.concatenate(([True], goal[1:] != goal[:-1])))
+            total[goal[begin]] += np.add.reduceat(part[order], begin, axis=0)
+        return pa.table({"owner": pa.array(known[mode][1], pa.int32()), "idx": known[mode][0], **{c: np.ascontiguousarray(total[:, j]) for j, c in enumerate(names)}})
+
+    schema = ", ".join(["owner int, idx long", *(f"{c} double" for c in names)])
+    sent = stream.withColumnRenamed("cell", "to_cell").repartitionById(placed.p, F.col("to_cell"))
+    partial = placed.packed(mode).groupBy("cell").cogroup(sent.groupBy("to_cell")).applyInArrow(one, schema)
+    return fold_rows(partial, rank, placed.p) if folds else partial
 
 
 def mttkrp_explicit(tensor: SparseTensor, factors: list[DataFrame], mode: int) -> DataFrame:

@@ -2,6 +2,9 @@
 
 from __future__ import annotations
 
+import heapq
+from collections import deque
+
 import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
@@ -21,24 +24,30 @@ def greedy_owners(rows: dict[int, list[int]], cells: list[int]) -> dict[int, int
     left = {r: set(c) for r, c in sorted(rows.items()) if len(c) > 1}
     for r in [r for r, c in rows.items() if not c]:
         owner[r] = cells[r % len(cells)]
-    local = {c: [r for r, held in left.items() if c in held] for c in cells}
-    volume = {c: 0 for c in cells}
+    local: dict[int, deque[int]] = {c: deque() for c in cells}
+    for r, held in left.items():
+        for c in held:
+            if c in local:
+                local[c].append(r)
+    queue = [(0, c) for c in sorted(cells)]  # each cell once, the least volume first
+    most = 0
     while left:
-        order = sorted(cells, key=lambda c: (volume[c], c))
-        cell = order[0]
-        level = len(order) == 1 or volume[order[-1]] == volume[cell]
-        goal = None if level else volume[order[1]]
+        volume, cell = heapq.heappop(queue)
+        level = not queue or most == volume
+        goal = None if level else queue[0][0]
         share = -(-len(left) // len(cells)) if level else len(left)
         for _ in range(share):
             own = local[cell]
             while own and own[0] not in left:
-                own.pop(0)
+                own.popleft()
             row = own[0] if own else next(iter(left))
-            volume[cell] += len(left[row]) - (cell in left[row])
+            volume += len(left[row]) - (cell in left[row])
             owner[row] = cell
             del left[row]
-            if not left or (goal is not None and volume[cell] >= goal):
+            if not left or (goal is not None and volume >= goal):
                 break
+        heapq.heappush(queue, (volume, cell))
+        most = max(most, volume)
     return owner
 
 

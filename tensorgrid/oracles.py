@@ -176,6 +176,9 @@ ORACLES |= {
     "mttkrp_merge": _mttkrp("purchase", 0, 4),
     "mttkrp_cell": _mttkrp("purchase", 0, 4),
     "mttkrp_fiber": _mttkrp("purchase", 0, 4),
+    "mttkrp_slab": _mttkrp("purchase", 1, 4),
+    "mttkrp_replica": _mttkrp("purchase", 2, 4),
+    "message_pattern": f"{_GRID} SELECT mode, owner, cell, count(*) AS rows FROM moved GROUP BY ALL",
     "mttkrp_4mode": _mttkrp("purchase4", 0, 2, 4, 7),
     "mttkrp_explicit": _mttkrp("activity", 0, 3),
     "mttkrp_componentwise": f"{_ACT} SELECT i0 AS idx, b.comp, sum(x.val * b.val * c.val) AS val FROM x JOIN f b ON b.mode = 1 AND b.idx = i1 JOIN f c ON c.mode = 2 AND c.idx = i2 AND c.comp = b.comp GROUP BY ALL",

@@ -34,6 +34,12 @@ def comm_rows(layout: Layout, rule: str = "union") -> DataFrame:
     return moved.groupBy("x.cell", "mode").agg(F.sum("x.o").alias("n_out"), F.sum("x.i").alias("n_in"))
 
 
+def message_pattern(layout: Layout) -> DataFrame:
+    """(mode, owner, cell, rows): a row's owner and each other cell that needs it exchange it once a fold and once an expansion."""
+    met = layout.row_needs().join(layout.owners.select("mode", "idx", F.col("owner").cast("int").alias("owner")), ["mode", "idx"]).filter("cell <> owner")
+    return met.groupBy("mode", "owner", "cell").agg(F.count(F.lit(1)).alias("rows"))
+
+
 def comm_volume(layout: Layout, rule: str = "union") -> DataFrame:
     """Rows sent and received by each cell in an iteration (cell, rows); all cells appear.
 
@@ -87,7 +93,11 @@ def factor_rows(layout: Layout) -> DataFrame:
 def factor_bytes(layout: Layout, rank: int, budget: int | None = None) -> DataFrame:
     """Bytes of factor rows a cell, and whether they and its nonzeros fit the budget (``mem`` where not)."""
     own = factor_rows(layout).withColumn("bytes", F.col("rows") * rank * 8)
-    loads = layout.cells.groupBy("cell").agg((F.count(F.lit(1)) * 8 * (layout.tensor.modes + 1)).alias("tensor_bytes"))
+    copies = list(layout.views.values()) if layout.kind == "slab" else [layout.cells]  # a slab holds the tensor once a mode
+    held = copies[0].select("cell")
+    for copy in copies[1:]:
+        held = held.unionByName(copy.select("cell"))
+    loads = held.groupBy("cell").agg((F.count(F.lit(1)) * 8 * (layout.tensor.modes + 1)).alias("tensor_bytes"))
     out = own.join(loads, "cell", "left").withColumn("tensor_bytes", F.coalesce("tensor_bytes", F.lit(0)))
     return out.withColumn("outcome", F.when(F.col("bytes") + F.col("tensor_bytes") > (budget or 1 << 62), "mem").otherwise("ok"))
 

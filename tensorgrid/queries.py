@@ -13,6 +13,7 @@ from .functions import lattice
 from .functions.stem import stem_en
 from .model import SparseTensor, factor_names
 from .operators import algebra, als, balance, indexing, kernels, layouts, ownership, shape, udfs, usage
+from .operators.placement import Placed, place
 from .plans import measures
 from .session import materialise, table
 from .sources.tensors import TENSORS, planted
@@ -175,14 +176,25 @@ def mttkrp_merge(spark, sf_dir):
 
 @query
 def mttkrp_cell(spark, sf_dir):
-    g = _grid(spark, sf_dir, "min")
-    return kernels.mttkrp_cell(g.cells, g.row_needs(), _lattice(spark, g.tensor, 4), 0, g.p)
+    """In cells that stay in place, folded by the owners of rows."""
+    return kernels.mttkrp_cell(_placed(spark, sf_dir), _lattice(spark, encoded(spark, sf_dir), 4), 0).drop("owner")
 
 
 @query
 def mttkrp_fiber(spark, sf_dir):
-    g = _grid(spark, sf_dir, "min")
-    return kernels.mttkrp_fiber(g.cells, g.row_needs(), _lattice(spark, g.tensor, 4), 0)
+    return kernels.mttkrp_fiber(_placed(spark, sf_dir), _lattice(spark, encoded(spark, sf_dir), 4), 0).drop("owner")
+
+
+@query
+def mttkrp_slab(spark, sf_dir):
+    """A slab's view of the mode: no fold."""
+    return kernels.mttkrp_cell(_placed(spark, sf_dir, "slab"), _lattice(spark, encoded(spark, sf_dir), 4), 1).drop("owner")
+
+
+@query
+def mttkrp_replica(spark, sf_dir):
+    """Slabs with every factor sent whole to every cell."""
+    return kernels.mttkrp_fiber(_placed(spark, sf_dir, "replica"), _lattice(spark, encoded(spark, sf_dir), 4), 2).drop("owner")
 
 
 @query
@@ -337,7 +349,7 @@ QUERIES |= {"chunk_edges_greedy": _edges("greedy"), "chunk_edges_remaining": _ed
 
 # -- layouts
 
-_layouts: dict[tuple, layouts.Layout] = {}
+_layouts: dict[tuple, layouts.Layout | Placed] = {}
 
 
 def _grid(spark, sf_dir, owners: str) -> layouts.Layout:
@@ -354,6 +366,20 @@ def _slab(spark, sf_dir) -> layouts.Layout:
     return _layouts[key]
 
 
+def _placed(spark, sf_dir, kind: str = "grid") -> Placed:
+    key = (spark.sparkContext.applicationId, sf_dir, "placed", kind)
+    if key not in _layouts:
+        t = encoded(spark, sf_dir)
+        _layouts[key] = place(_grid(spark, sf_dir, "greedy") if kind == "grid" else layouts.slab_layout(t, 4, storage="all" if kind == "replica" else "needed"))
+    return _layouts[key]
+
+
+@query
+def message_pattern(spark, sf_dir):
+    """Rows that each owner exchanges with each other cell in a mode's fold and again in its expansion."""
+    return measures.message_pattern(_grid(spark, sf_dir, "min"))
+
+
 @query
 def grid_cells(spark, sf_dir):
     return _grid(spark, sf_dir, "min").cells

@@ -1,15 +1,13 @@
-"""Session settings and written intermediate tables."""
+"""Written and held intermediate tables."""
 
 from __future__ import annotations
 
 import tempfile
 import uuid
 
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame, SparkSession
 
-#: Runtime settings that cell stages like; none of them is fixed at start.
-CELL_SETTINGS = {"spark.sql.adaptive.coalescePartitions.enabled": "false", "spark.sql.requireAllClusterKeysForCoPartition": "false"}
-
 
 def shared_dir(spark: SparkSession) -> str:
     """The folder in ``spark.checkpoint.dir``; in local mode without one, a temporary folder."""
@@ -27,7 +25,28 @@ def materialise(df: DataFrame, tag: str, path: str | None = None) -> DataFrame:
     spark = df.sparkSession
     path = path or f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out._written = path
+    return out
+
+
+def discard(df: DataFrame | None) -> None:
+    """Delete the files of a table that :func:`materialise` wrote; other tables are left alone."""
+    path = getattr(df, "_written", None)
+    if path:
+        spark = df.sparkSession
+        place = spark._jvm.org.apache.hadoop.fs.Path(path)
+        place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)
+
+
+def hold(df: DataFrame) -> DataFrame:
+    """Keep a table in the executors' memory and disk, and compute it now, so that its partitioning is known to later plans.
+
+    A lost executor's part is computed again from what the table was read from.
+    """
+    df.persist(StorageLevel.MEMORY_AND_DISK)
+    df.count()
+    return df
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

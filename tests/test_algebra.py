@@ -8,6 +8,7 @@ import pytest
 from tensorgrid.functions import lattice
 from tensorgrid.model import SparseTensor
 from tensorgrid.operators import algebra, als, indexing, kernels, layouts
+from tensorgrid.operators.placement import place
 from tensorgrid.sources.tensors import planted
 
 
@@ -48,12 +49,13 @@ def test_all_kernels_agree(spark, small):
     rng = np.random.default_rng(1)
     f = [rng.random((d, 3)) for d in x.shape]
     w = [wide(spark, a) for a in f]
-    grid = layouts.grid_layout(t, 4, owners="min")
+    grid, slab, replica, spread = (place(lay) for lay in (layouts.grid_layout(t, 4), layouts.slab_layout(t, 3), layouts.slab_layout(t, 3, storage="all"), layouts.scatter_layout(t, 5)))
+    runs = [(kernels.mttkrp_fiber, grid), (kernels.mttkrp_cell, grid), (kernels.mttkrp_fiber, slab), (kernels.mttkrp_cell, slab), (kernels.mttkrp_fiber, replica), (kernels.mttkrp_fiber, spread)]
     for mode, rule in enumerate(("ijk,jr,kr->ir", "ijk,ir,kr->jr", "ijk,ir,jr->kr")):
         want = np.einsum(rule, x, *(f[n] for n in range(3) if n != mode))
         found = [
             kernels.mttkrp_join(t, w, mode), kernels.mttkrp_join(t, w, mode, broadcast=True), kernels.mttkrp_join(t, w, mode, hint="shuffle_hash"),
-            kernels.mttkrp_explicit(t, w, mode), kernels.mttkrp_cell(grid.cells, grid.row_needs(), w, mode, 4), kernels.mttkrp_fiber(grid.cells, grid.row_needs(), w, mode),
+            kernels.mttkrp_explicit(t, w, mode), *(k(held, w, mode) for k, held in runs),
         ]
         for df in found:
             assert np.allclose(dense(df, x.shape[mode], 3), want, rtol=1e-10)
@@ -153,3 +155,19 @@ def test_merge_drops_zeros_nulls_and_refuses_nan(spark):
 def test_empty_tensor(spark):
     t = SparseTensor(spark.createDataFrame([], "i0 long, i1 long, i2 long, val double"), (2, 2, 2))
     assert als.fit_als(t, 1, 1).trace[-1]["residual"] == 0
+
+
+def test_substitution_solves():
+    rng = np.random.default_rng(2)
+    a = rng.random((6, 4))
+    m, right = a.T @ a, rng.random((9, 4))
+    assert np.allclose(algebra.substitute(algebra.cholesky(m), right), right @ np.linalg.inv(m))
+    with pytest.raises(np.linalg.LinAlgError):
+        algebra.cholesky(np.ones((3, 3)), "error")
+    assert algebra.cholesky(np.ones((3, 3)), "pinv") is None and np.isfinite(algebra.inverse(np.ones((3, 3)))).all()
+
+
+def test_slice_start_and_largest_entry_norm(spark):
+    t = indexing.encode_modes(planted(spark, (12, 10, 8), 2))
+    assert als.fit_als(t, 2, 5, start="slices", norm="max").trace[-1]["fit"] > 0.9
+    assert als.init_factors(t, 2, "slices")[0].count() == t.dims[0]

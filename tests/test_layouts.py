@@ -8,8 +8,10 @@ import numpy as np
 import pytest
 
 from tensorgrid.model import SparseTensor
-from tensorgrid.operators import balance, layouts, ownership, shape
+from tensorgrid.operators import als, balance, kernels, layouts, ownership, shape
+from tensorgrid.operators.placement import place
 from tensorgrid.plans import measures
+from tensorgrid.session import hold
 
 
 @pytest.fixture(scope="module")
@@ -119,20 +121,53 @@ def test_closed_forms():
     assert measures.speedup({1: 8.0, 4: 2.0}) == {1: 1.0, 4: 4.0}
 
 
-def test_cell_kernel_adds_no_exchange(spark, tensor):
-    """Placed nonzeros and rows meet without further exchanges; only the fold shuffles."""
-    from tensorgrid.operators import als, kernels
-
+def _above_nonzeros(df, marks) -> list[str]:
+    """Exchanges in the physical plan that have a scan of held nonzeros below them before the kernel has used them."""
+    found, stack = [], []
+    for line in df._jdf.queryExecution().executedPlan().toString().splitlines():
+        depth = len(line) - len(line.lstrip(" :+-"))
+        while stack and stack[-1][0] >= depth:
+            stack.pop()
+        stack.append((depth, line.strip(" :+-")))
+        if "InMemoryTableScan" in line and any(m in line for m in marks):
+            names = [t for _, t in stack]
+            used = max(k for k, t in enumerate(names) if "FlatMapCoGroups" in t or "ShuffledHashJoin" in t)
+            found += [t for t in names[used:] if "Exchange" in t]
+    return found
+
+
+@pytest.mark.parametrize("adaptive", ["true", "false"])
+def test_nonzeros_stay_where_they_are(spark, tensor, adaptive):
+    """No product, under any layout, has an exchange between the held nonzeros and the kernel; slabs have no fold."""
     keep = spark.conf.get("spark.sql.adaptive.enabled")
-    spark.conf.set("spark.sql.adaptive.enabled", "false")
-    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    spark.conf.set("spark.sql.adaptive.enabled", adaptive)
     try:
-        g = layouts.grid_layout(tensor, 4, owners="min")
-        needs = layouts.materialise(g.row_needs(), "needs")
-        df = kernels.mttkrp_cell(layouts.materialise(g.cells, "cells"), needs, als.init_factors(tensor, 2), 0, 4)
-        text = df._jdf.queryExecution().executedPlan().toString()
-        by_cell = [line for line in text.splitlines() if "Exchange hashpartitioning(cell" in line and "ENSURE" in line]
-        assert not by_cell
+        factors = als.init_factors(tensor, 2)
+        for lay in (layouts.grid_layout(tensor, 6), layouts.slab_layout(tensor, 3), layouts.scatter_layout(tensor, 5)):
+            held = place(lay)
+            sides = [layouts.materialise(held.expand(a, n), "rows") for n, a in enumerate(factors)]
+            for kernel in (kernels.mttkrp_cell, kernels.mttkrp_fiber):
+                df = kernel(held, sides, 1)
+                assert not _above_nonzeros(df, ("val#",))
+                text = df._jdf.queryExecution().executedPlan().toString().split("Initial Plan")[0]
+                folds = [x for x in text.splitlines() if "Exchange" in x and "(owner#" in x]
+                assert len(folds) == (0 if lay.kind == "slab" else 1)
+            held.release()
     finally:
         spark.conf.set("spark.sql.adaptive.enabled", keep)
-        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+
+
+def test_owners_expand_without_moving_first(spark, tensor):
+    """Rows folded at their owners meet the routes there; the one exchange is the sending."""
+    held = place(layouts.grid_layout(tensor, 4))
+    hat = hold(kernels.mttkrp_fiber(held, als.init_factors(tensor, 2), 0))
+    text = held.expand(hat, 0)._jdf.queryExecution().executedPlan().toString().split("InMemoryTableScan")[0]
+    assert "Exchange" not in text
+    pattern = {(r.mode, r.owner, r.cell): r.rows for r in measures.message_pattern(layouts.grid_layout(tensor, 4)).collect()}
+    moved = measures.comm_volume(layouts.grid_layout(tensor, 4)).collect()
+    assert 4 * sum(pattern.values()) == sum(r.rows for r in moved)
+
+
+def test_slabs_count_each_view(spark, tensor):
+    slab = layouts.slab_layout(tensor, 3)
+    assert sum(r.tensor_bytes for r in measures.factor_bytes(slab, 4).collect()) == 3 * 32 * tensor.df.count()
