@@ -3,11 +3,17 @@
 Base spans come from three fixed patterns.  Beyond them every long run of key
 characters is scored by the log-likelihood ratio of two first-order character
 models, one of random strings and one of ordinary identifiers, both trained from
-labelled samples; runs whose mean ratio is high enough are added.
+samples labelled by their making: digests written in the usual alphabets, and
+every word of every document joined to its successor in five usual ways.  Runs
+whose mean ratio is high enough are added.
 
-Defined cases: null text counts as empty; rows repeat as they come; an empty
-table gives an empty result; an empty sample leaves that model uniform; only the
-two named columns are read, so further columns cannot clash.
+Spans come from running sums by doubling and one sorted sweep, so the work on a
+text is its length times the logarithm of its number of matches.
+
+Defined cases: null text counts as empty; very long texts are scanned whole;
+rows repeat as they come; an empty table gives an empty result; an empty sample
+leaves that model uniform; only the two named columns are read, so further
+columns cannot clash.
 """
 
 from __future__ import annotations
@@ -25,59 +31,77 @@ HEX = r"[0-9a-f]{16,}"
 #: Runs that the models score.
 RUN = r"[A-Za-z0-9+/_=-]{20,}"
 ALPHABET = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-"
-#: Labelled rows of each class that the default sample takes at most.
+#: Random strings of the default sample; the ordinary ones are all words of all documents.
 SAMPLE = 4000
-_SPAN = "array<struct<start:int,rank:int,end:int,kind:string>>"
+_SPAN = "array<struct<start:int,rank:int,end:int,kind:string,body:string>>"
+
+
+def running(values: Column, add) -> Column:
+    """Running totals of an array under an associative ``add``, by doubling steps: n log n."""
+    most = F.ceil(F.log2(F.greatest(F.size(values), F.lit(1)).cast("double"))).cast("int")
+    steps = F.transform(F.sequence(F.lit(0), most), lambda k: F.pow(F.lit(2), k).cast("int"))
+    reach = lambda held, step: F.transform(held, lambda x, i: F.when(i >= step, add(F.get(held, i - step), x)).otherwise(x))
+    return F.aggregate(steps, values, reach)
 
 
 def _found(text: Column, rule: str, rank: int, kind: str, least: int = 0) -> Column:
     """Spans of all matches; ``least`` filters on the length of group 1."""
     gaps, bodies = F.split(text, rule, -1), F.regexp_extract_all(text, F.lit(rule), F.lit(0))
-    parts = F.arrays_zip(gaps.alias("gap"), bodies.alias("body"), *([F.regexp_extract_all(text, F.lit(rule), F.lit(1)).alias("value")] if least else []))
-
-    def step(state: Column, part: Column) -> Column:
-        start = state["at"] + F.length(part["gap"])
-        end = start + F.length(F.coalesce(part["body"], F.lit("")))
-        span = F.array(F.struct(start.alias("start"), F.lit(rank).alias("rank"), end.alias("end"), F.lit(kind).alias("kind")))
-        holds = part["body"].isNotNull() & (F.length(part["value"]) >= least if least else F.lit(True))
-        return F.struct(end.alias("at"), F.when(holds, F.concat(state["spans"], span)).otherwise(state["spans"]).alias("spans"))
-
-    start = F.struct(F.lit(0).alias("at"), F.array().cast(_SPAN).alias("spans"))
-    return F.when(text.rlike(rule), F.aggregate(parts, start, step)["spans"]).otherwise(F.array().cast(_SPAN))
+    sizes = F.zip_with(F.slice(gaps, F.lit(1), F.size(bodies)), bodies, lambda gap, body: F.length(gap) + F.length(body))
+    ends = running(sizes, lambda a, b: a + b)
+    spans = F.zip_with(ends, bodies, lambda end, body: F.struct((end - F.length(body)).alias("start"), F.lit(rank).alias("rank"), end.alias("end"), F.lit(kind).alias("kind"), body.alias("body")))
+    if least:
+        values = F.regexp_extract_all(text, F.lit(rule), F.lit(1))
+        paired = F.zip_with(spans, values, lambda span, value: F.struct(span.alias("span"), F.length(value).alias("n")))
+        spans = F.transform(F.filter(paired, lambda x: x["n"] >= least), lambda x: x["span"])
+    return F.when(text.rlike(rule), spans).otherwise(F.array()).cast(_SPAN)
+
+
+def _apart(runs: Column, base: Column) -> Column:
+    """The runs that overlap no base span: one sweep over both in order of where runs end and base spans start."""
+    marks = F.concat(
+        F.transform(runs, lambda s: F.struct(s["end"].alias("at"), F.lit(0).alias("side"), F.lit(0).alias("reach"), s.alias("span"))),
+        F.transform(base, lambda b: F.struct(b["start"].alias("at"), F.lit(1).alias("side"), b["end"].alias("reach"), b.alias("span"))),
+    )
+    ordered = F.array_sort(marks)
+    far = running(F.transform(ordered, lambda m: m["reach"]), lambda a, b: F.greatest(a, b))
+    seen = F.zip_with(ordered, far, lambda m, reach: F.struct(m.alias("mark"), reach.alias("reach")))
+    return F.transform(F.filter(seen, lambda x: (x["mark"]["side"] == 0) & (x["reach"] <= x["mark"]["span"]["start"])), lambda x: x["mark"]["span"])
 
 
 def _joined(spans: Column) -> Column:
     return F.array_join(F.transform(spans, lambda s: F.concat_ws(":", s["kind"], s["start"], s["end"])), ",")
 
 
-def default_samples(docs: DataFrame, most: int = SAMPLE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """Labelled strings (body, random): digests written in the usual alphabets, and names made of neighbouring words.
+def default_samples(docs: DataFrame, most: int = SAMPLE, text_col: str = "text") -> DataFrame:
+    """Labelled strings (body, random, n): ``most`` digests written in the usual alphabets, and all words of all documents.
 
-    Words come from ``most`` documents at most, those of the least hashed ids.
+    A word stands with the first letter of its successor, joined by ``_``, ``-``,
+    ``/``, nothing, or in capitals; equal ones are counted before they are taken apart.
     """
     spark: SparkSession = docs.sparkSession
     digest = F.unhex(F.sha2(F.col("id").cast("string"), 256))
     written = F.array(F.base64(digest), F.lower(F.hex(digest)), F.translate(F.upper(F.base64(digest)), "+/=", ""), F.translate(F.base64(digest), "+/=", "-_"))
-    chance = spark.range(most).select(F.element_at(written, (F.col("id") % 4 + 1).cast("int")).alias("body"), F.lit(True).alias("random"))
-    ids = docs.select(F.col(id_col).alias("pick")).filter("pick is not null").orderBy(F.xxhash64("pick"), "pick").limit(most)
-    words = docs.join(F.broadcast(ids.distinct()), F.col(id_col) == F.col("pick")).select(F.filter(F.split(F.coalesce(F.col(text_col), F.lit("")), r"[^A-Za-z]+"), lambda w: F.length(w) > 0).alias("w"))
-    n = F.least(F.size("w") - 2, F.lit(200))
-    at = F.explode(F.when(n > 0, F.sequence(F.lit(1), n)).otherwise(F.array().cast("array<int>"))).alias("k")
-    three = words.select("w", at).select("k", F.slice("w", F.col("k"), 3).alias("three"))
-    joins = F.array(F.array_join("three", "_"), F.array_join("three", "-"), F.array_join("three", "/"), F.array_join("three", ""), F.array_join(F.transform("three", lambda w: F.initcap(w)), ""))
-    names = three.select(F.element_at(joins, (F.col("k") % 5 + 1).cast("int")).alias("body"), F.lit(False).alias("random"))
+    chance = spark.range(most).select(F.element_at(written, (F.col("id") % 4 + 1).cast("int")).alias("body"), F.lit(True).alias("random"), F.lit(1).cast("long").alias("n"))
+    words = F.filter(F.split(F.coalesce(F.col(text_col), F.lit("")), r"[^A-Za-z]+"), lambda w: F.length(w) > 0)
+    next_letters = F.transform(F.slice(F.col("w"), F.lit(2), F.size("w")), lambda w: F.substring(w, 1, 1))
+    pairs = docs.select(words.alias("w")).select(F.explode(F.zip_with("w", next_letters, lambda w, c: F.struct(w.alias("w"), F.coalesce(c, F.lit("")).alias("c")))).alias("x"))
+    counted = pairs.groupBy("x.w", "x.c").agg(F.count(F.lit(1)).alias("n"))
+    forms = F.array(*[F.concat("w", F.lit(j), "c") for j in ("_", "-", "/", "")], F.concat(F.initcap("w"), F.upper("c")))
+    names = counted.select(F.explode(forms).alias("body"), F.lit(False).alias("random"), "n")
     return chance.unionByName(names)
 
 
 def train(samples: DataFrame) -> list[float]:
     """Log ratios of the transitions (random against ordinary), at 128 * code + next code.
 
-    ``samples`` has ``body`` and ``random``; what reaches the driver is one count
-    for each pair of characters and label.
+    ``samples`` has ``body`` and ``random``, and ``n`` if a string stands for several;
+    what reaches the driver is one count for each pair of characters and label.
     """
     chars = F.filter(F.split("body", ""), lambda c: F.length(c) > 0)
-    pairs = samples.select("random", F.explode(F.zip_with(chars, F.slice(chars, F.lit(2), F.size(chars)), lambda a, b: F.concat(a, b))).alias("pair"))
-    seen = {(r.random, r.pair): r.n for r in pairs.filter(F.col("pair").rlike(r"^[A-Za-z0-9+/_=-]{2}$")).groupBy("random", "pair").agg(F.count(F.lit(1)).alias("n")).collect()}
+    often = F.col("n") if "n" in samples.columns else F.lit(1)
+    pairs = samples.select("random", often.alias("n"), F.explode(F.zip_with(chars, F.slice(chars, F.lit(2), F.size(chars)), lambda a, b: F.concat(a, b))).alias("pair"))
+    seen = {(r.random, r.pair): r.n for r in pairs.filter(F.col("pair").rlike(r"^[A-Za-z0-9+/_=-]{2}$")).groupBy("random", "pair").agg(F.sum("n").alias("n")).collect()}
     table = [0.0] * (128 * 128)
     for a in ALPHABET:
         total = {label: sum(seen.get((label, a + b), 0) for b in ALPHABET) + len(ALPHABET) for label in (True, False)}
@@ -96,7 +120,7 @@ def mean_ratio(body: Column, table: list[float]) -> Column:
 
 def scan(docs: DataFrame, table: list[float] | None = None, least: float = 0.5, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Counts of base spans, their checksum, and all spans (kind:start:end in code points) of every row."""
-    table = train(default_samples(docs, id_col=id_col, text_col=text_col)) if table is None else table
+    table = train(default_samples(docs, text_col=text_col)) if table is None else table
     text = F.coalesce(F.col(text_col), F.lit(""))
     base = docs.select(F.col(id_col).alias("doc_id"), text.alias("text")).select(
         "doc_id",
@@ -107,8 +131,9 @@ def scan(docs: DataFrame, table: list[float] | None = None, least: float = 0.5,
         _found(F.col("text"), RUN, 3, "random").alias("runs"),
     )
     base = base.withColumn("base", F.array_sort(F.concat("assign", "access", "hex")))
-    fresh = F.filter("runs", lambda s: ~F.exists("base", lambda b: (b["start"] < s["end"]) & (s["start"] < b["end"])) & (mean_ratio(F.substring(F.col("text"), s["start"] + 1, s["end"] - s["start"]), table) >= least))
-    return base.withColumn("added", F.when(F.size("runs") > 0, fresh).otherwise(F.col("runs"))).select(
+    base = base.withColumn("apart", F.when((F.size("runs") > 0) & (F.size("base") > 0), _apart(F.col("runs"), F.col("base"))).otherwise(F.col("runs")))
+    fresh = F.filter("apart", lambda s: mean_ratio(s["body"], table) >= least)
+    return base.withColumn("added", F.when(F.size("apart") > 0, fresh).otherwise(F.col("apart"))).select(
         "doc_id",
         F.size("assign").cast("long").alias("n_assign"),
         F.size("access").cast("long").alias("n_access"),
