@@ -6,6 +6,7 @@ import hashlib
 import itertools
 import random
 import re
+import time
 import zlib
 
 import numpy as np
@@ -359,8 +360,66 @@ def test_pii_names_after_a_capitalised_word(spark):
     want = [["Alice Brown"], ["John Smith"], ["Maria Lopez"], ["Thomas Muller", "Peter Jones"]]
     assert sum(names[d] == want[d % 8] for d in range(240) if d % 8 < 4) >= 0.9 * 120
     assert sum(bool(names[d]) for d in range(240) if d % 8 >= 4) <= 0.1 * 120
-    assert pii.apart("Mary Jane Watson", [(1.0, 0, 9), (1.0, 5, 16)]) == [(0, 9, "name")]
-    assert pii.apart("Mary Jane Watson", [(1.0, 0, 9), (2.0, 5, 16)]) == [(5, 16, "name")]
+    assert pii.apart([(1.0, 0, 5, 9), (1.0, 5, 10, 16)]) == [(0, 9, "name")]
+    assert pii.apart([(1.0, 0, 5, 9), (2.0, 5, 10, 16)]) == [(5, 16, "name")]
+
+
+def test_pii_candidates_avoid_base_spans_brute():
+    rng = random.Random(12)
+    pieces = ["Alice Brown", " ", "a.b@Carl.Jones", "415-555-0199", "4111 1111 1111 1111", "+1 415-555-0199", "123-45-6789", "1.2.3.4", ",", "Mr Paul Weber "]
+    for _ in range(400):
+        text = "".join(rng.choice(pieces) for _ in range(rng.randint(1, 12)))
+        base = pii.base_spans(text)
+        all_found = pii.candidates(text, [])
+        want = [c for c in all_found if not any(a < c[1] and c[0] < b for a, b, _ in base)]
+        assert pii.candidates(text, base) == want
+
+
+def test_pii_spans_equal_the_classifier_by_brute_force(spark):
+    """Final spans are those that the fitted weights accept, names that share a word settled by score."""
+    texts = ["Dear Alice Brown Smith, call (212) 555-0147", "Blue Sky", "ssn 123-45-6789, mail a@b.cd", None] * 6
+    weights = pii.fit(pii.scan(frame(spark, texts)))
+    got = {r.doc_id: r.spans for r in pii.find(frame(spark, texts), weights).collect()}
+    for k, text in enumerate(texts):
+        base = pii.base_spans(text or "")
+        scored = [(float(pii.features(kind, v, pii.shape(text, a, b)) @ weights), a, b, kind) for a, b, kind, v in pii.candidates(text or "", base)]
+        kept = [(a, b, kind) for s, a, b, kind in scored if s >= 0 and kind != "name"]
+        free = sorted((-s, a, b) for s, a, b, kind in scored if s >= 0 and kind == "name")
+        while free:
+            _, a, b = free.pop(0)
+            kept.append((a, b, "name"))
+            free = [f for f in free if f[2] <= a or b <= f[1]]
+        assert got[k] == ",".join(f"{kind}:{a}:{b}" for a, b, kind in sorted(base + kept, key=lambda s: (s[0], pii.KINDS[s[2]])))
+
+
+def test_pii_worse_than_chance_labelers_are_silenced():
+    share, tables, post = pii.estimate({(1, 1, 1, 1, -1, 0): 40.0, (-1, -1, -1, -1, 1, 0): 60.0})
+    assert np.allclose(tables[4, 0], tables[4, 1]) and post[(1, 1, 1, 1, -1, 0)] > 0.9 > 0.1 > post[(-1, -1, -1, -1, 1, 0)]
+
+
+def test_long_texts_take_linear_time(spark):
+    """One text with 50,000 matches: four times the matches take far less than sixteen times the time."""
+    def seconds(run):
+        began = time.perf_counter()
+        out = run()
+        return out, time.perf_counter() - began
+
+    piece = "deadbeefdeadbeef AbCdEfGhIjKlMnOpQrSt0123 "
+    took = []
+    for n in (12_500, 50_000):
+        rows, s = seconds(lambda n=n: secrets.scan(frame(spark, [piece * (n // 2)]), [1.0] * 16384).collect())
+        assert rows[0].n_hex == n // 2 and rows[0].spans.count("random") == n // 2
+        took.append(s)
+    assert took[1] < 10 * took[0] + 5
+    took = []
+    for n in (12_500, 50_000):
+        text = "a@b.cd Alice Brown, " * (n // 2)
+        found, s = seconds(lambda text=text: pii.candidates(text, pii.base_spans(text)))
+        assert len(found) == n // 2
+        took.append(s)
+    assert took[1] < 10 * took[0] + 5
+    _, s = seconds(lambda: pii.base_spans("1" * 300_000 + " " + "1." * 100_000))
+    assert s < 20
 
 
 def test_estimation_finds_the_reliable_labeler():
