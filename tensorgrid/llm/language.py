@@ -1,20 +1,20 @@
 """Language identification by rank-order n-gram profiles.
 
 A profile lists the most frequent character n-grams (one to three letters, word
-edges included) in order.  A document is compared with each language by the
+edges included) in order.  An n-gram is its exact code points, 21 bits each, so
+no two n-grams of any script share a code.  A document is compared with each language by the
 out-of-place measure: for each of its own most frequent n-grams the difference
 of the two ranks, or the profile's length where the language lacks it.
 
 Defined cases: a null text, or one without any letter, is ``und`` with score 0;
 rows with a null language or a null id are not learned from (a null id is not
-held out); ties of frequency are broken by the n-gram's code and ties of
+held out); very long texts are read whole; ties of frequency are broken by the n-gram's code and ties of
 distance by the language's name; without any learned language everything is
 ``und``; an empty table gives an empty result; only the named columns are read.
 """
 
 from __future__ import annotations
 
-import unicodedata
 from collections.abc import Iterator
 from functools import cache
 
@@ -27,32 +27,27 @@ from .textvec import row_slices
 
 #: n-grams that a profile keeps.
 PROFILE = 400
-_LETTERS = 1024
-_OPEN = 592  # Latin letters keep a code of their own; all others share the rest
+#: Marks in the place of the first letter that tell one- and two-letter n-grams from longer ones; no code points.
+_ONE, _TWO = 0x110001, 0x110002
+#: Letters of a slice up to which an n-gram is sorted as three small numbers.
+_SMALL = 1024
 
 
 @cache
-def _codes() -> np.ndarray:
-    """Letter code of each code point of the lower planes; 0 is no letter."""
-    table = np.zeros(0x20000, dtype=np.uint32)
-    for point in range(0x20000):
-        if 0xD800 <= point < 0xE000 or not (ch := chr(point)).isalpha():
-            continue
-        low = ch.lower()
-        point_low = ord(low[0])
-        table[point] = point_low if point_low < _OPEN else _OPEN + point_low % (_LETTERS - _OPEN)
+def _lowered() -> np.ndarray:
+    """Code point of the lower-case letter for each code point; 0 is no letter."""
+    table = np.zeros(0x110000, dtype=np.uint32)
+    for point in range(0x110000):
+        if not 0xD800 <= point < 0xE000 and (ch := chr(point)).isalpha():
+            table[point] = ord(ch.lower()[0])
     return table
 
 
 def _letters(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """Letter codes of all texts, words and texts parted by single zeros, and each code's row."""
+    """Lower-case letters of all texts, words and texts parted by single zeros, and each one's row."""
     rows = texts.to_pylist()
     whole = "\n".join(t or "" for t in rows) + "\n"
-    points = np.frombuffer(whole.encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
-    table = _codes()
-    codes = table[np.minimum(points, len(table) - 1)]
-    for k in np.flatnonzero(points >= len(table)):
-        codes[k] = _OPEN + int(points[k]) % (_LETTERS - _OPEN) if unicodedata.category(chr(int(points[k])))[0] == "L" else 0
+    codes = _lowered()[np.frombuffer(whole.encode("utf-32-le", "surrogatepass"), dtype=np.uint32)]
     size = np.fromiter((len(t) if t else 0 for t in rows), np.int64, len(rows)) + 1
     row = np.repeat(np.arange(len(rows)), size)
     keep = codes > 0
@@ -60,46 +55,67 @@ def _letters(texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return codes[keep], row[keep]
 
 
-def _grams(codes: np.ndarray) -> list[tuple[np.ndarray, np.ndarray]]:
-    """(place, 32-bit code) of all unigrams, bigrams and trigrams; a leading word edge comes from the zero before."""
-    a = codes
-    before = np.concatenate((np.zeros(1, a.dtype), a[:-1]))[: len(a)]
-    after = np.concatenate((a[1:], np.zeros(1, a.dtype)))[: len(a)]
-    letter = np.flatnonzero(a > 0)
-    pair = np.flatnonzero((a > 0) | (before > 0))
-    return [(letter, a[letter] | np.uint32(1 << 30)), (pair, before[pair] << np.uint32(10) | a[pair] | np.uint32(2 << 30)), (letter, before[letter] << np.uint32(20) | a[letter] << np.uint32(10) | after[letter] | np.uint32(3 << 30))]
+def gram_code(first: np.ndarray, second: np.ndarray, third: np.ndarray) -> np.ndarray:
+    return (first.astype(np.int64) << 42) | (second.astype(np.int64) << 21) | third.astype(np.int64)
 
 
 def _counts(owner: np.ndarray, codes: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Owner, n-gram and count of all n-grams, in order of owner and n-gram."""
-    packed = np.concatenate([owner[at].astype(np.uint64) << np.uint64(32) | gram.astype(np.uint64) for at, gram in _grams(codes)])
-    packed.sort()
-    start = np.flatnonzero(np.concatenate(([True], packed[1:] != packed[:-1]))) if len(packed) else np.zeros(0, np.int64)
-    one = packed[start]
-    return (one >> np.uint64(32)).astype(np.int64), (one & np.uint64(0xFFFFFFFF)).astype(np.int64), np.diff(np.append(start, len(packed)))
+    """Owner, n-gram and count of all n-grams, in order of owner and n-gram.
+
+    Where a slice has few different letters they are numbered in order, so that
+    owner and n-gram sort as one number; else both are sorted as they are.
+    """
+    before = np.concatenate((np.zeros(1, codes.dtype), codes[:-1]))[: len(codes)]
+    after = np.concatenate((codes[1:], np.zeros(1, codes.dtype)))[: len(codes)]
+    one, two = np.flatnonzero(codes > 0), np.flatnonzero((codes > 0) | (before > 0))
+    seen = np.zeros(0x110000, dtype=bool)
+    seen[codes] = seen[0] = True
+    alphabet = np.flatnonzero(seen)
+    if len(alphabet) <= _SMALL:
+        number = np.zeros(0x110000, dtype=np.uint64)
+        number[alphabet] = np.arange(len(alphabet), dtype=np.uint64)
+        c, b, a = number[codes], number[before], number[after]
+        ten, twenty = np.uint64(10), np.uint64(20)
+        kinds = [(one, c[one] | np.uint64(1 << 30)), (two, b[two] << ten | c[two] | np.uint64(2 << 30)), (one, b[one] << twenty | c[one] << ten | a[one])]
+        packed = np.concatenate([owner[at].astype(np.uint64) << np.uint64(32) | gram for at, gram in kinds])
+        packed.sort()
+        start = np.flatnonzero(np.concatenate(([True], packed[1:] != packed[:-1]))) if len(packed) else np.zeros(0, np.int64)
+        found = packed[start]
+        kind = (found >> np.uint64(30) & np.uint64(3)).astype(np.int64)
+        first, second, third = (alphabet[(found >> np.uint64(s) & np.uint64(1023)).astype(np.int64)] for s in (20, 10, 0))
+        gram = gram_code(np.choose(kind, (first, _ONE, _TWO)), second, third)
+        held, n = (found >> np.uint64(32)).astype(np.int64), np.diff(np.append(start, len(packed)))
+        return held, gram, n
+    mark = lambda value, at: np.full(len(at), value, dtype=np.int64)
+    gram = np.concatenate([gram_code(mark(_ONE, one), mark(0, one), codes[one]), gram_code(mark(_TWO, two), before[two], codes[two]), gram_code(before[one], codes[one], after[one])])
+    return _summed(np.concatenate((owner[one], owner[two], owner[one])), gram, np.ones(len(gram), dtype=np.int64))
+
+
+def _summed(owner: np.ndarray, gram: np.ndarray, n: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Counts added up by owner and n-gram."""
+    order = np.lexsort((gram, owner))
+    owner, gram, n = owner[order], gram[order], n[order]
+    fresh = np.ones(len(gram), dtype=bool)
+    fresh[1:] = (gram[1:] != gram[:-1]) | (owner[1:] != owner[:-1])
+    start = np.flatnonzero(fresh)
+    return owner[start].astype(np.int64), gram[start], np.add.reduceat(n, start) if len(start) else n
 
 
 def _learn_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     """Counts of a whole task by language."""
     names: dict[str, int] = {}
-    held: list[tuple[np.ndarray, np.ndarray]] = []  # packed language and n-gram, counts
-
-    def merged() -> tuple[np.ndarray, np.ndarray]:
-        key, back = np.unique(np.concatenate([k for k, _ in held]), return_inverse=True)
-        return key, np.bincount(back, weights=np.concatenate([n for _, n in held]), minlength=len(key)).astype(np.int64)
-
+    held: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []  # language, n-gram, count
     for batch in batches:
         for lo, texts in row_slices(batch.column(1), 1 << 20):
             codes, row = _letters(texts)
             lang = np.fromiter((names.setdefault(x, len(names)) for x in batch.column(0).slice(lo, len(texts)).to_pylist()), np.int64, len(texts))
-            owner, gram, n = _counts(lang[row], codes)
-            held.append((owner << 32 | gram, n))
+            held.append(_counts(lang[row], codes))
             if len(held) >= 32:
-                held[:] = [merged()]
+                held[:] = [_summed(*map(np.concatenate, zip(*held, strict=True)))]
     if held:
-        key, n = merged()
+        owner, gram, n = _summed(*map(np.concatenate, zip(*held, strict=True)))
         by_number = list(names)
-        yield pa.RecordBatch.from_arrays([pa.array([by_number[k] for k in (key >> 32).tolist()], pa.string()), pa.array(key & 0xFFFFFFFF), pa.array(n)], names=["lang", "gram", "n"])
+        yield pa.RecordBatch.from_arrays([pa.array([by_number[k] for k in owner.tolist()], pa.string()), pa.array(gram), pa.array(n)], names=["lang", "gram", "n"])
 
 
 def held_out(id_col: str = "doc_id") -> F.Column:

@@ -308,6 +308,51 @@ def test_language(spark):
 
 
 
+def brute_grams(text):
+    """n-grams in order of falling count, then of code points (one letter after two letters after three)."""
+    from collections import Counter
+
+    line = "".join(c.lower()[0] if c.isalpha() else "\0" for c in (text or "")) + "\0"
+    line = re.sub("\0+", "\0", "\0" + line)
+    count = Counter()
+    for k, c in enumerate(line):
+        if c != "\0":
+            count[0x110001, 0, ord(c)] += 1
+            count[ord(line[k - 1]), ord(c), ord(line[k + 1])] += 1
+        if k and (c != "\0" or line[k - 1] != "\0"):
+            count[0x110002, ord(line[k - 1]), ord(c)] += 1
+    return count
+
+
+def test_rank_order_profiles_equal_brute_force(spark):
+    """Profiles and out-of-place distances on Latin, Cyrillic, Greek, Chinese and Arabic, no two n-grams sharing a code."""
+    from collections import Counter
+
+    rng = random.Random(8)
+    scripts = {"la": "abcdeé", "ru": "абвгдеж", "el": "αβγδεζη", "zh": [chr(0x4E00 + k) for k in range(1300)], "ar": "ابتثجح"}
+    texts, langs = [], []
+    for lang, letters in scripts.items():
+        for _ in range(8):
+            texts.append(" ".join("".join(rng.choice(letters) for _ in range(rng.randint(1, 6))) for _ in range(60)))
+            langs.append(lang)
+    size = 150
+    profiles = language.learn(frame(spark, texts, lang=langs), size)
+    code = lambda g: g[0] << 42 | g[1] << 21 | g[2]
+    ranked = lambda count: [code(g) for g, _ in sorted(count.items(), key=lambda x: (-x[1], code(x[0])))][:size]
+    want = {lang: ranked(sum((brute_grams(t) for t, x in zip(texts, langs) if x == lang), Counter())) for lang in scripts}
+    assert {k: v.tolist() for k, v in profiles.items()} == want
+    asked = texts + ["абв", "αβ γδ", "aé", "中", None, "1 2", "абв αβγ abc"]
+    got = {r.doc_id: (r.lang_pred, r.score) for r in language.predict(frame(spark, asked), profiles, size).collect()}
+    for k, text in enumerate(asked):
+        own = ranked(brute_grams(text))
+        if not own:
+            assert got[k] == ("und", 0.0)
+            continue
+        far = {lang: sum(abs(place - known.index(g)) if g in known else size for place, g in enumerate(own)) for lang, known in sorted(want.items())}
+        best = min(far, key=lambda x: (far[x], x))
+        assert got[k][0] == best and abs(got[k][1] - (1 - far[best] / (size * len(own)))) < 1e-9
+
+
 def base_of_pii(text):
     out = []
     for m in re.finditer(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", text):
