@@ -3,15 +3,16 @@
 A snapshot keeps one row per distinct normalised text in exact buckets, and per
 shard a static filter over the 64-bit keys of its bucket.  An incoming batch is
 first grouped by itself (new-batch duplicates), then each distinct digest is
-screened by its shard's filter; only positives meet the exact buckets, where
-length and SHA-256 of the whole normalised bytes decide.  Everything is keyed by
-digest, so a text that fills a third of all rows is reduced map-side before any
-shuffle.
+screened by its shard's filter; only positives meet the exact buckets.  Whatever
+met is then checked byte by byte: the normalised texts of every digest that more
+than one row has are compared, one copy a task, and texts that share a digest
+without being equal are parted.  Everything is keyed by digest, so a text that
+fills a third of all rows is reduced map-side before any shuffle.
 
 Defined cases: null text counts as empty; an empty text is a text like any
-other; rows that share a doc_id stand or fall together; a null doc_id ranks
-after every id; an empty table gives an empty result; only the two named
-columns are read, so further columns cannot clash.
+other, a very long one too; of equal rows with one doc_id all are kept or none;
+a null doc_id ranks after every id; an empty table gives an empty result; only
+the two named columns are read, so further columns cannot clash.
 """
 
 from __future__ import annotations
@@ -21,7 +22,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from .common import WHITE, materialise
@@ -29,6 +30,8 @@ from .textvec import mix
 
 #: Keys that one shard's filter holds on average.
 SHARD_KEYS = 1 << 20
+#: Digests whose texts are compared may be broadcast below this number (40 bytes each); beyond it the join shuffles.
+BROADCAST_KEYS = 1 << 20
 _FILTER = "shard int, seed long, segment int, segments int, prints binary"
 
 
@@ -96,12 +99,19 @@ class FuseFilter:
         return (self.prints[at[0]] ^ self.prints[at[1]] ^ self.prints[at[2]]) == marks
 
 
-def digests(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """doc_id, digest (SHA-256 of the normalised bytes), key (64 bits of it), size (normalised bytes), points (code points of the original)."""
+def sha256_of(bare: Column) -> Column:
+    return F.unhex(F.sha2(bare, 256))
+
+
+def digests(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", digest=sha256_of, *more: str) -> DataFrame:
+    """doc_id, digest (of the normalised bytes), size (normalised bytes), points (code points of the original), key (64 bits of the digest).
+
+    ``more`` may name ``bare``, the normalised bytes, and ``mark``, a hash of the original text.
+    """
     text = F.coalesce(F.col(text_col), F.lit(""))
-    return docs.select(F.col(id_col).alias("doc_id"), F.translate(text, WHITE, "").cast("binary").alias("bare"), F.length(text).alias("points")).select(
-        "doc_id", F.unhex(F.sha2("bare", 256)).alias("digest"), F.octet_length("bare").alias("size"), "points"
-    ).withColumn("key", F.xxhash64("digest"))
+    columns = [F.translate(text, WHITE, "").cast("binary").alias("bare"), F.length(text).alias("points"), F.xxhash64(text).alias("mark")]
+    rows = docs.select(F.col(id_col).alias("doc_id"), *columns)
+    return rows.select("doc_id", digest(F.col("bare")).alias("digest"), F.octet_length("bare").alias("size"), "points", *more).withColumn("key", F.xxhash64("digest"))
 
 
 def _best() -> F.Column:
@@ -160,23 +170,53 @@ def ingest(incoming: DataFrame, buckets: DataFrame, filters: DataFrame, shards:
     return met.unionByName(negatives)
 
 
-def dedup(docs: DataFrame, in_snapshot: F.Column | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def clashes(docs: DataFrame, shared: DataFrame, id_col: str, text_col: str, digest) -> DataFrame:
+    """The byte check: (key, digest) in ``shared`` that stand for different texts.
+
+    Of each digest the distinct normalised texts are gathered, reduced in every task
+    first; where there is one the digest's rows are equal byte by byte.
+    """
+    wanted = shared.select("key", "digest")
+    if wanted.count() <= BROADCAST_KEYS:
+        wanted = F.broadcast(wanted)
+    texts = digests(docs, id_col, text_col, digest, "bare").join(wanted, ["key", "digest"], "left_semi").select("key", "digest", "bare").distinct()
+    several = texts.groupBy("key", "digest").agg(F.count(F.lit(1)).alias("texts")).filter("texts > 1")
+    return materialise(several.select("key", "digest"), "clashes")
+
+
+def dedup(docs: DataFrame, in_snapshot: F.Column | None = None, id_col: str = "doc_id", text_col: str = "text", digest=sha256_of) -> DataFrame:
     """Deduplicate a table as one snapshot and one incoming batch.
 
     ``in_snapshot`` tells which rows arrived first (default: a hash of the id
-    deals the table in halves; the result does not depend on it).
+    deals the table in halves; the result does not depend on it).  ``mark`` in the
+    result is a hash of the row's original text.
     """
-    rows = digests(docs, id_col, text_col)
+    rows = digests(docs, id_col, text_col, digest, "mark")
     first = F.coalesce(in_snapshot if in_snapshot is not None else F.xxhash64("doc_id") % 2 == 0, F.lit(True))
     rows = materialise(rows.withColumn("first", first), "digests")
+    incoming = rows.filter("not first")
     buckets = materialise(group_digests(rows.filter("first")), "buckets")
-    shards = shards_for(buckets.count())
+    shards = shards_for(max(buckets.count(), incoming.select("key").distinct().count()))
     filters = materialise(build_filters(buckets, shards), "filters")
-    after = materialise(ingest(rows.filter("not first"), buckets, filters, shards), "buckets")
-    return rows.join(after.select("digest", F.col("best.id").alias("keep_id"), (-F.col("best.less")).alias("keep_points"), F.col("n").alias("group_size")), "digest").select(
+    after = materialise(ingest(incoming, buckets, filters, shards), "buckets")
+    found = after.select("digest", F.col("best.id").alias("keep_id"), (-F.col("best.less")).alias("keep_points"), F.col("n").alias("group_size"))
+    differing = clashes(docs, after.filter("n > 1"), id_col, text_col, digest)
+    met = rows.join(found, "digest")
+    if not differing.isEmpty():
+        met = _parted(docs, met, differing, id_col, text_col, digest)
+    return met.select(
         "doc_id",
         "keep_id",
         "group_size",
         (F.col("doc_id").eqNullSafe(F.col("keep_id")) & (F.col("points") == F.col("keep_points"))).alias("kept"),
         F.lower(F.hex("digest")).alias("text_sha256"),
+        "mark",
     )
+
+
+def _parted(docs: DataFrame, met: DataFrame, differing: DataFrame, id_col: str, text_col: str, digest) -> DataFrame:
+    """Rows of clashing digests grouped by their bytes instead."""
+    own = materialise(digests(docs, id_col, text_col, digest, "mark", "bare").join(differing, ["key", "digest"], "left_semi"), "parted")
+    groups = own.groupBy("bare").agg(_best(), F.count(F.lit(1)).alias("group_size")).select("bare", "group_size", F.col("best.id").alias("keep_id"), (-F.col("best.less")).alias("keep_points"))
+    columns = ["doc_id", "keep_id", "keep_points", "group_size", "points", "digest", "mark"]
+    return met.join(differing, ["key", "digest"], "left_anti").select(*columns).unionByName(own.join(groups, "bare").select(*columns))

@@ -35,7 +35,7 @@ def op5_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return exact_dedup.dedup(table(spark, sf_dir, "documents"))
+    return exact_dedup.dedup(table(spark, sf_dir, "documents")).drop("mark")
 
 
 def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

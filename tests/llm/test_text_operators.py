@@ -226,6 +226,29 @@ def test_exact_dedup(spark):
     assert exact_dedup.dedup(frame(spark, [])).count() == 0
 
 
+def test_exact_dedup_parts_texts_of_one_digest(spark):
+    """A weak digest makes different texts meet: the byte check parts them."""
+    texts = ["aa", "a a", "bb", "b  b ", "cc", None, "", "dd", "aa"] * 3
+    weak = lambda bare: F.unhex(F.substring(F.sha2(F.substring(bare.cast("string"), 1, 0).cast("binary"), 256), 1, 4))
+    for split in (None, F.lit(False), F.lit(True)):
+        strong = {r.doc_id: (r.keep_id, r.group_size, r.kept) for r in exact_dedup.dedup(frame(spark, texts), split).collect()}
+        loose = {r.doc_id: (r.keep_id, r.group_size, r.kept) for r in exact_dedup.dedup(frame(spark, texts), split, digest=weak).collect()}
+        assert loose == strong
+
+
+def test_large_batch_on_an_empty_snapshot_takes_many_shards(spark, monkeypatch):
+    monkeypatch.setattr(exact_dedup, "SHARD_KEYS", 50)
+    docs = frame(spark, [f"text {k % 900}" for k in range(1000)])
+    rows = exact_dedup.digests(docs)
+    shards = exact_dedup.shards_for(rows.select("key").distinct().count())
+    assert shards == 18
+    buckets = exact_dedup.group_digests(rows.limit(0))
+    screened = exact_dedup.screen(exact_dedup.group_digests(rows), exact_dedup.build_filters(buckets, shards), shards)
+    assert screened.filter("maybe").count() == 0 and screened.count() == 900
+    got = exact_dedup.dedup(docs, F.lit(False)).collect()
+    assert sum(r.kept for r in got) == 900 and all(r.group_size == 1 + (r.doc_id % 900 < 100) for r in got)
+
+
 @pytest.mark.parametrize("n", [0, 1, 2, 3, 10, 1000, 30_000])
 def test_fuse_filter(n):
     rng = np.random.default_rng(n)
