@@ -4,8 +4,11 @@ Each stage works on all that its predecessor kept, is written as Parquet and
 read again.  All stages but the last return the columns of ``documents``.
 
 Defined cases: null and empty texts have no language and go in the first stage;
-rows without a doc_id pass the deduplicating stages; empty input gives empty
-output with the same columns.
+rows without a doc_id are deduplicated exactly like others and pass the
+near-duplicate stage; repeated rows with one id stay or go together; ties go to
+the smaller id; very long texts are worked on whole; further columns, whatever
+their names, are carried through; empty input gives empty output with the same
+columns.
 """
 
 from __future__ import annotations
@@ -29,9 +32,10 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def drop_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Of texts that are equal but for white space the longest original stays."""
-    gone = exact_dedup.dedup(docs).filter("not kept").select("doc_id").distinct()
-    return docs.join(materialise(gone, "copies"), "doc_id", "left_anti").select(*docs.columns)
+    """Of texts that are equal but for white space the longest original stays; a row goes by its id and its text together."""
+    gone = materialise(exact_dedup.dedup(docs).filter("not kept").select(F.col("doc_id").alias("gone_id"), F.col("mark").alias("gone_mark")).distinct(), "copies")
+    same = F.col("doc_id").eqNullSafe(F.col("gone_id")) & (F.xxhash64(F.coalesce("text", F.lit(""))) == F.col("gone_mark"))
+    return docs.join(gone, same, "left_anti").select(*docs.columns)
 
 
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
