@@ -1,26 +1,31 @@
 """Best-fit packing of token sequences by bulk-synchronous sweeps.
 
 Every piece is written once with its length and its number inside its task.
-Sorted by length, equal pieces form classes; so do sequences with equal gaps.
-A sweep walks the piece classes from the longest down, finds for each the
-successor among the gap classes (the smallest gap that holds it), matches as
-many members as both have in order of rank, moves the matched sequences to
-their smaller gap, and repeats until the class is empty.  Classes number at
-most ``capacity`` whatever the corpus holds, so the sweep's tables stay small;
-the rows themselves only learn their rank (task offset plus number) and read
-their place from the resulting runs.
+Pieces and the gaps of open sequences stand in one table, run by run: equal
+pieces are one row with their number, so are sequences with equal gaps.  The
+table is packed in supersteps, one for each range of lengths from the longest
+down.  In a superstep the rows are sorted by range over the cluster; every range
+is swept from the largest size down, each piece takes its successor (the smallest
+gap that holds it), and of pieces that want the same gaps those of higher rank
+(longer, then earlier) take them.  What no gap of its range could take meets the
+gaps that the ranges have left over in a second sweep, which opens new sequences
+for the rest.  Matched sequences go on to the next superstep with what is left of
+their gaps, until no piece is unplaced.  Runs number a few for each length up to
+``capacity``, whatever the corpus holds; the rows themselves only learn their
+rank (task offset plus number) and read their place from the resulting runs.
 
 Defined cases: null and empty texts are documents of the single closing id;
-repeated rows are packed each; a null doc_id is carried; an empty table gives
-no row; only two columns are read.
+very long texts are cut whole; repeated rows are packed each; equal lengths rank
+by task and number; a null doc_id is carried; an empty table gives no row; only
+two columns are read.
 """
 
 from __future__ import annotations
 
+import heapq
 import os
 import re
 import zlib
-from collections import defaultdict
 from collections.abc import Iterator
 
 import numpy as np
@@ -167,36 +172,79 @@ def cut(docs: DataFrame, capacity: int = 2048, vocabulary: str | None = None, id
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(pieces, _PIECES)
 
 
-def sweep(counts: dict[int, int], capacity: int) -> list[tuple[int, int, int, int, int, int]]:
-    """Match piece classes to gap classes; runs of (length, first rank, pieces, pieces a sequence, first sequence, offset).
+#: A row of the packing table: a run of gaps (side 0), of unplaced pieces (1), or a match (2).
+_RUNS = "side int, size int, first long, n long, per long, sequence long, offset int"
+_GAP, _PIECE, _MATCH = 0, 1, 2
 
-    ``counts`` holds the number of pieces of each length.
+
+def sweep(rows: list[tuple], capacity: int, opened: int | None) -> list[tuple]:
+    """One range from the largest size down: every piece run takes its successors among the gaps.
+
+    A gap that is left over by a match stands in the sweep again at its new size.
+    Pieces without a successor stay unplaced, or with ``opened`` (the number of the
+    first new sequence) get sequences of their own, as many to one as it holds.
     """
-    gaps: dict[int, list[list[int]]] = defaultdict(list)  # gap -> runs of [first sequence, sequences]
-    runs, opened = [], 0
-    for length in sorted((k for k, n in counts.items() if n), reverse=True):
-        rank, left = 0, counts[length]
-        while left:
-            gap = min((g for g, held in gaps.items() if g >= length and held), default=None)
-            if gap is None:
-                each = capacity // length
-                whole, rest = divmod(left, each)
-                for sequences, per in ((whole, each), (1, rest)):
-                    if sequences and per:
-                        runs.append((length, rank, sequences * per, per, opened, 0))
-                        gaps[capacity - per * length].append([opened, sequences])
-                        rank, opened, left = rank + sequences * per, opened + sequences, left - sequences * per
-                continue
-            first, sequences = gaps[gap][-1]
-            take = min(sequences, left)
-            runs.append((length, rank, take, 1, first, capacity - gap))
-            if take == sequences:
-                gaps[gap].pop()
+    out = [r for r in rows if r[0] == _MATCH]
+    queue = [(-r[1], r[0], r[2], r[3]) for r in rows if r[0] != _MATCH]
+    heapq.heapify(queue)
+    held: list[list[int]] = []  # gaps at or above the size reached, the smallest last
+    while queue:
+        size, side, first, n = heapq.heappop(queue)
+        size = -size
+        if side == _GAP:
+            held.append([size, first, n])
+            continue
+        while n and (held or opened is not None):
+            if held:
+                gap, sequence, room = held.pop()
             else:
-                gaps[gap][-1] = [first + take, sequences - take]
-            gaps[gap - length].append([first, take])
-            rank, left = rank + take, left - take
-    return runs
+                gap, sequence, room = capacity, opened, -(-n // (capacity // size))
+                opened += room
+            each = gap // size
+            whole = min(room, n // each)
+            parts = [(whole, each)] if whole else []
+            if whole < room and n - whole * each:
+                parts.append((1, n - whole * each))
+            for sequences, per in parts:
+                out.append((_MATCH, size, first, sequences * per, per, sequence, capacity - gap))
+                left = gap - per * size
+                if left:
+                    heapq.heappush(queue, (-left, _GAP, sequence, sequences))
+                first, n, sequence, room = first + sequences * per, n - sequences * per, sequence + sequences, room - sequences
+            if room:
+                held.append([gap, sequence, room])
+        if n:
+            out.append((_PIECE, size, first, n, 0, 0, 0))
+    return out + [(_GAP, gap, sequence, room, 0, 0, 0) for gap, sequence, room in held]
+
+
+def _sweep_rows(capacity: int, opened: int | None):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rows = [tuple(r.values()) for batch in batches for r in batch.to_pylist()]
+        found = sweep(rows, capacity, opened)
+        types = (pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.int32())
+        yield pa.RecordBatch.from_arrays([pa.array([r[k] for r in found], t) for k, t in enumerate(types)], names=["side", "size", "first", "n", "per", "sequence", "offset"])
+
+    return run
+
+
+def length_ranges(capacity: int) -> list[tuple[int, int]]:
+    """Ranges of lengths (above, up to) from the longest down: halves and thirds first, then coarser ones."""
+    ends = sorted({capacity // k for k in (1, 2, 3, 4, 6, 8, 16, 64)} - {0}, reverse=True)
+    return [(lo, hi) for hi, lo in zip(ends, [*ends[1:], 0], strict=True)]
+
+
+def supersteps(lengths: DataFrame, capacity: int) -> DataFrame:
+    """Matches (size, first, n, per, sequence, offset) that place every piece of ``lengths`` (length, n)."""
+    pieces = lengths.select(F.lit(_PIECE).alias("side"), F.col("length").cast("int").alias("size"), F.lit(0).cast("long").alias("first"), "n", *[F.lit(0).cast(t).alias(c) for c, t in (("per", "long"), ("sequence", "long"), ("offset", "int"))])
+    gaps, done = pieces.limit(0), pieces.limit(0)
+    for k, (above, upto) in enumerate(length_ranges(capacity)):
+        table = gaps.unionByName(pieces.filter((F.col("size") > above) & (F.col("size") <= upto)))
+        ranged = table.repartitionByRange(F.desc("size")).mapInArrow(_sweep_rows(capacity, None), _RUNS)
+        settled = ranged.repartition(1).mapInArrow(_sweep_rows(capacity, (k + 1) << 40), _RUNS)  # runs only: their number has nothing to do with the corpus
+        after = materialise(settled, "packed")
+        gaps, done = after.filter(F.col("side") == _GAP), done.unionByName(after.filter(F.col("side") == _MATCH))
+    return done.select("size", "first", "n", "per", "sequence", "offset")
 
 
 def pack(docs: DataFrame, capacity: int = 2048, vocabulary: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -205,8 +253,8 @@ def pack(docs: DataFrame, capacity: int = 2048, vocabulary: str | None = None, i
     tasks = materialise(pieces.groupBy("task", "length").agg(F.count(F.lit(1)).alias("n")), "classes")
     before = F.sum("n").over(Window.partitionBy("length").orderBy("task").rowsBetween(Window.unboundedPreceding, -1))
     offsets = tasks.select("task", "length", F.coalesce(before, F.lit(0)).alias("before"))
-    counts = {r.length: r.n for r in tasks.groupBy("length").agg(F.sum("n").alias("n")).collect()}  # at most ``capacity`` rows
-    runs = np.array(sorted(sweep(counts, capacity)) or np.zeros((0, 6)), dtype=np.int64).reshape(-1, 6)
+    matches = supersteps(materialise(tasks.groupBy("length").agg(F.sum("n").alias("n")), "lengths"), capacity)
+    runs = np.array(sorted(tuple(r) for r in matches.collect()) or np.zeros((0, 6)), dtype=np.int64).reshape(-1, 6)  # a few rows a length
     ranked = pieces.join(offsets.hint("merge"), ["task", "length"]).select("doc_id", "piece", "start", "length", "ids_crc32", (F.col("before") + F.col("number")).alias("rank"))
 
     def place(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
