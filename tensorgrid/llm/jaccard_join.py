@@ -6,15 +6,18 @@ in at most ``bound`` shingles, so they agree on whole segments, or differ by one
 shingle in a segment that is indexed with its one-deletion neighbourhood.  With
 ``slack`` spare segments each set may leave out its ``slack`` cheapest-looking
 (smallest) segments: the order is the same for all sets, so an agreeing segment
-always stays on both sides.  How many segments get neighbourhoods and how much
+always stays on both sides.  A segment without shingles says nothing, and its key
+would be shared by all such sets: sets that would have to stay in one are indexed
+again under a further hash of the universe, both sides alike, a few times over.
+How many segments get neighbourhoods and how much
 slack a scheme has is chosen by expected cost from the sizes of all documents.
 
 Sets that share a key first meet in a star around the smallest of them; pairs
 are screened by odd sketches (the parities of the set's hash bits, whose
 distance never exceeds the true difference) and verified on whole sets.
 Keys whose sets did not end up in one class are then compared pair by pair
-across classes.  No link between different sets is lost, and a group of copies
-costs one row each.
+across classes, in pairs of blocks where a key holds many.  No link between
+different sets is lost, and a group of copies costs one row each.
 
 Defined cases: null text and text without words have an empty set and link with
 nothing; texts of fewer words than a shingle are one shingle; equal sets form
@@ -47,6 +50,10 @@ BAND = 1.4
 SHARING, PRIOR = 0.01, 0.1
 #: Cost of a screened pair in units of an indexed key.
 PAIR_COST = 0.5
+#: Hashes of the universe tried before an empty segment becomes a key.
+LEVELS = 4
+#: Nodes of one key that a task compares with each other; more are dealt into blocks, every pair of blocks a group of its own.
+BLOCK_NODES = 4096
 #: Rows of an Arrow batch: texts, sketches and whole sets are wide.
 BATCH_ROWS = 1000
 _NO_ID = (1 << 63) - 1
@@ -171,6 +178,51 @@ def _head_rows(width: int, num: int, den: int):
     return heads
 
 
+def _level_keys(h: np.ndarray, row: np.ndarray, sets: int, scheme: Scheme, band: int, level: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Keys of ``sets`` sets under one hash of the universe, the sets they belong to, and which sets need a further level.
+
+    Two sets meet in an empty key only where both would put it out (an empty
+    segment that stays, or a neighbourhood of one shingle less one): then it is held
+    back and both go on to the next level, the last of which puts it out.
+    """
+    m, last = scheme.segments, level == LEVELS - 1
+    salt = mix(np.arange(m, dtype=np.uint64) * _SALT + np.uint64(band) + np.uint64(level << 32))
+    token = mix(h + np.uint64(band) + np.uint64(level << 32))
+    segment = (((token >> np.uint64(32)) * np.uint64(m)) >> np.uint64(32)).astype(np.int64)
+    cell = row * m + segment
+    total = np.zeros(sets * m, dtype=np.uint64)
+    np.add.at(total, cell, token)
+    count = np.bincount(cell, minlength=len(total))
+    key = mix(total + np.tile(salt, sets))
+    cells = np.arange(len(total))
+    near = cells % m < scheme.near
+    keys, rows, again = [], [], np.zeros(sets, dtype=bool)
+    if scheme.exact:
+        plain = cells[~near]
+        if scheme.slack:
+            order = np.lexsort((key[plain], count[plain], plain // m))
+            rank = np.empty(len(plain), dtype=np.int64)
+            rank[order] = np.arange(len(plain)) % scheme.exact
+            plain = plain[rank >= scheme.slack]
+        if not last:
+            again[plain[count[plain] == 0] // m] = True
+            plain = plain[count[plain] > 0]
+        keys.append(key[plain])
+        rows.append(plain // m)
+    if scheme.near:
+        cells = cells[near]
+        of = segment < scheme.near
+        if not last:
+            again[cells[count[cells] <= 1] // m] = True
+            cells = cells[count[cells] > 0]
+            of &= count[cell] > 1
+        keys.append(key[cells])
+        rows.append(cells // m)
+        keys.append(mix(total[cell[of]] - token[of] + salt[segment[of]]))
+        rows.append(row[of])
+    return np.concatenate(keys), np.concatenate(rows), again
+
+
 def _keys_of(sets: Sets, schemes: dict[int, Scheme], num: int, den: int) -> tuple[np.ndarray, np.ndarray]:
     """Keys and the rows they belong to, of all rows under all their schemes."""
     keys, rows = [], []
@@ -188,33 +240,15 @@ def _keys_of(sets: Sets, schemes: dict[int, Scheme], num: int, den: int) -> tupl
             chosen[pick] = True
             of = chosen[sets.row]
             place = np.cumsum(chosen) - 1
-            h, row, m = sets.h[of], place[sets.row[of]], scheme.segments
-            salt = mix(np.arange(m, dtype=np.uint64) * _SALT + np.uint64(b))
-            token = mix(h + np.uint64(b))
-            segment = (((token >> np.uint64(32)) * np.uint64(m)) >> np.uint64(32)).astype(np.int64)
-            cell = row * m + segment
-            total = np.zeros(len(pick) * m, dtype=np.uint64)
-            np.add.at(total, cell, token)
-            count = np.bincount(cell, minlength=len(total))
-            key = mix(total + np.tile(salt, len(pick)))
-            cells = np.arange(len(total))
-            near = cells % m < scheme.near
-            if scheme.exact:
-                plain = cells[~near]
-                if scheme.slack:
-                    order = np.lexsort((key[plain], count[plain], plain // m))
-                    rank = np.empty(len(plain), dtype=np.int64)
-                    rank[order] = np.arange(len(plain)) % scheme.exact
-                    plain = plain[rank >= scheme.slack]
-                keys.append(key[plain])
-                rows.append(pick[plain // m])
-            if scheme.near:
-                cells = cells[near]
-                keys.append(key[cells])
-                rows.append(pick[cells // m])
-                of = segment < scheme.near
-                keys.append(mix(total[cell[of]] - token[of] + salt[segment[of]]))
-                rows.append(pick[row[of]])
+            h, row = sets.h[of], place[sets.row[of]]
+            for level in range(LEVELS):
+                found, at, again = _level_keys(h, row, len(pick), scheme, int(b), level)
+                keys.append(found)
+                rows.append(pick[at])
+                if not again.any():
+                    break
+                stays = again[row]
+                h, row, pick = h[stays], (np.cumsum(again) - 1)[row[stays]], pick[again]
     if not keys:
         return np.zeros(0, np.uint64), np.zeros(0, np.int64)
     return np.concatenate(keys), np.concatenate(rows)
@@ -290,9 +324,9 @@ def _screen(num: int, den: int):
 def _set_rows(width: int):
     def rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for lo, texts in row_slices(batch.column(1)):
+            for _, texts in row_slices(batch.column(0)):
                 sets = Sets(texts, width)
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(lo, len(texts)), pa.array([sets.h[a:b].tobytes() for a, b in zip(sets.first[:-1], sets.first[1:], strict=True)], pa.binary())], names=["node", "hashes"])
+                yield pa.RecordBatch.from_arrays([pa.array(sets.nodes().view(np.int64)), pa.array([sets.h[a:b].tobytes() for a, b in zip(sets.first[:-1], sets.first[1:], strict=True)], pa.binary())], names=["node", "hashes"])
 
     return rows
 
@@ -399,8 +433,12 @@ def _across(stars: DataFrame, pairs: DataFrame, classes: DataFrame, nodes: DataF
     mixed = stars.select("key", F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).join(split, ["a", "b"], "left_semi").select("key").distinct()
     inside = stars.join(mixed, "key", "left_semi")
     members = materialise(inside.select("key", F.col("a").alias("node")).unionByName(inside.select("key", F.col("b").alias("node"))).distinct(), "members")
-    crowded = members.groupBy("key").agg(F.count(F.lit(1)).alias("n")).filter("n > 2").select("key")  # a key of two was settled by its star
-    labelled = members.join(crowded, "key", "left_semi").join(classes, "node", "left").join(nodes, "node")
+    crowded = members.groupBy("key").agg(F.count(F.lit(1)).alias("n")).filter("n > 2")  # a key of two was settled by its star
+    blocks = F.ceil(F.col("n") / BLOCK_NODES).cast("int")
+    own, other = F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int"), F.col("other")
+    dealt = members.join(crowded, "key").withColumn("blocks", blocks).withColumn("own", own).withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
+    route = F.when(F.col("blocks") == 1, F.col("key")).otherwise(F.xxhash64("key", F.least("own", other), F.greatest("own", other)))
+    labelled = dealt.select(route.alias("key"), "node").join(classes, "node", "left").join(nodes, "node")
     labelled = labelled.select("key", "node", F.coalesce("comp", "node").alias("comp"), "size", "sketch")
     return labelled.repartition("key").sortWithinPartitions("key", "comp", "node").mapInArrow(_cross_pairs(num, den, forest), "a long, b long").distinct()
 
@@ -438,9 +476,10 @@ def _similar_groups(docs: DataFrame, width: int, num: int, den: int, id_col: str
         two = nodes.select(F.col("node").alias("b"), F.col("size").alias("nb"), F.col("sketch").alias("sb"))
         left = materialise(pairs.join(one, "a").join(two, "b").select("a", "b", "na", "sa", "nb", "sb").mapInArrow(_screen(num, den), "a long, b long"), "screened")
         asked = left.select(F.col("a").alias("node")).unionByName(left.select(F.col("b").alias("node"))).distinct()
-        wanted = nodes.join(asked, "node", "left_semi").select("doc", "node")
-        known = texts.join(wanted, "doc").dropDuplicates(["node"]).select("node", "text").mapInArrow(_set_rows(width), "node long, hashes binary")
-        known = materialise(known, "sets")
+        holders = nodes.join(asked, "node", "left_semi").select("doc").distinct()
+        # rows that share an id may hold other sets: each set is named anew by what it holds
+        known = texts.join(holders, "doc", "left_semi").select("text").mapInArrow(_set_rows(width), "node long, hashes binary")
+        known = materialise(known.join(asked, "node", "left_semi").dropDuplicates(["node"]), "sets")
         with_b = left.join(known.withColumnsRenamed({"node": "b", "hashes": "hb"}), "b")
         with_a = with_b.join(known.withColumnsRenamed({"node": "a", "hashes": "ha"}), "a")
         return materialise(with_a.select("a", "b", "ha", "hb").mapInArrow(_verify(num, den), "a long, b long"), "links")

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 import itertools
 import random
@@ -164,6 +165,31 @@ def test_one_deletion_neighbourhoods_find_all():
                 assert of[a] & of[b]
 
 
+def test_unrelated_small_sets_share_no_key():
+    """20,000 unrelated sets a size, under the schemes that a thousand million sets would get: no key is shared by many."""
+    from collections import Counter
+
+    rng = random.Random(7)
+    for size in (9, 14, 25):
+        texts = [" ".join(f"w{rng.randrange(10**9)}" for _ in range(size + 3)) for _ in range(20_000)]
+        sets = jaccard_join.Sets(pa.array(texts), 4)
+        schemes = {}
+        for b in range(int(jaccard_join.band_of(sets.sizes * 100 // 85).max()) + 1):
+            bound = jaccard_join.scheme_bound(jaccard_join.band_end(b), 85, 100)
+            if bound:
+                schemes[b] = jaccard_join.allocate(bound, jaccard_join.band_end(b), 10**9)
+        key, row = jaccard_join._keys_of(sets, schemes, 85, 100)
+        assert len(set(row.tolist())) == 20_000
+        assert max(Counter(key.tolist()).values()) <= 3
+
+
+def test_large_keys_are_compared_in_pairs_of_blocks(spark, monkeypatch):
+    monkeypatch.setattr(jaccard_join, "BLOCK_NODES", 2)
+    texts = near_copies(5, 80)
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard_join.similar_groups(frame(spark, texts), 2, 60, 100).collect()}
+    assert got == brute_groups(texts, 2, 60, 100)
+
+
 def test_allocation_is_valid_and_uses_cost():
     for largest in (7, 20, 60, 600):
         bound = jaccard_join.scheme_bound(largest, 85, 100)
@@ -193,6 +219,10 @@ def test_jaccard_join_empty_and_null_ids(spark):
     got = jaccard_join.similar_groups(frame(spark, ["a b c d e", "a b c d e", None], [None, None, 3])).collect()
     assert sorted((r.doc_id is None, r.component_id) for r in got if r.doc_id is not None) == [(False, 3)]
     assert [r.component_id for r in got if r.doc_id is None] == [None, None]
+    base = [f"w{k}" for k in range(30)]
+    texts = ["p q r s t u v", " ".join(base), "k l m n o p q r", " ".join([*base, "x"])]
+    got = jaccard_join.similar_groups(frame(spark, texts, [None, None, None, 4])).collect()
+    assert sorted(r.n_shingles for r in got if r.doc_id is None and r.component_id == 4) == [27]
 
 
 def test_components(spark):
@@ -286,21 +316,62 @@ def test_packing(spark):
     assert packing.pack(frame(spark, []), capacity).count() == 0
 
 
-def test_sweep_is_best_fit():
+def best_fit_decreasing(lengths, capacity):
+    """Piece by piece: the number of sequences."""
+    gaps = []
+    for k in sorted(lengths, reverse=True):
+        at = bisect.bisect_left(gaps, k)
+        bisect.insort(gaps, (gaps.pop(at) if at < len(gaps) else capacity) - k)
+    return len(gaps)
+
+
+def placed(matches, lengths, capacity):
+    """Checks that matches place every piece once and fill sequences gaplessly; the number of sequences."""
+    room, ranks = {}, {}
+    for size, first, n, per, sequence, offset in matches:
+        ranks.setdefault(size, []).append((first, n))
+        for k in range(n):
+            room.setdefault(sequence + k // per, []).append((offset + k % per * size, size))
+    for size in set(lengths):
+        at = 0
+        for first, n in sorted(ranks[size]):
+            assert first == at
+            at += n
+        assert at == lengths.count(size)
+    for parts in room.values():
+        at = 0
+        for offset, size in sorted(parts):
+            assert offset == at
+            at += size
+        assert at <= capacity
+    return len(room)
+
+
+def test_one_sweep_is_best_fit():
     rng = random.Random(0)
-    for _ in range(30):
+    for _ in range(200):
         lengths = [rng.randint(1, 50) for _ in range(rng.randint(1, 80))]
-        counts = {k: lengths.count(k) for k in set(lengths)}
-        gaps = []
-        for k in sorted(lengths, reverse=True):
-            fit = [g for g in gaps if g >= k]
-            if fit:
-                gaps.remove(min(fit))
-                gaps.append(min(fit) - k)
-            else:
-                gaps.append(50 - k)
-        used = {seq for _, _, n, per, seq0, _ in packing.sweep(counts, 50) for seq in range(seq0, seq0 + -(-n // per))}
-        assert len(used) == len(gaps)
+        rows = [(1, k, 0, lengths.count(k), 0, 0, 0) for k in set(lengths)]
+        found = packing.sweep(rows, 50, 0)
+        assert all(r[0] != 1 for r in found)
+        assert placed([r[1:] for r in found if r[0] == 2], lengths, 50) == best_fit_decreasing(lengths, 50)
+        assert all(r[0] == 1 for r in packing.sweep(rows, 50, None))
+
+
+def test_supersteps_pack_as_best_fit(spark):
+    """Supersteps over ranges, and with every size a range of its own, against piece-by-piece best fit."""
+    rng = random.Random(4)
+    keep = spark.conf.get("spark.sql.adaptive.enabled")
+    for adaptive in ("true", "false"):
+        spark.conf.set("spark.sql.adaptive.enabled", adaptive)
+        try:
+            lengths = [min(256, 1 + int(rng.expovariate(1 / 60))) for _ in range(1500)]
+            df = spark.createDataFrame([(k, lengths.count(k)) for k in set(lengths)], "length int, n long")
+            found = [tuple(r) for r in packing.supersteps(df, 256).collect()]
+            assert placed(found, lengths, 256) <= best_fit_decreasing(lengths, 256) + 1
+        finally:
+            spark.conf.set("spark.sql.adaptive.enabled", keep)
+    assert packing.supersteps(df.limit(0), 256).count() == 0
 
 
 def test_language(spark):
