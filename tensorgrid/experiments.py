@@ -25,7 +25,7 @@ def imbalance(t: SparseTensor, p: int, kinds: tuple[str, ...] = ("slab", "grid",
     return [(k, max(r.imbalance for r in measures.load_imbalance(make[k]()).collect())) for k in kinds]
 
 
-def volume(t: SparseTensor, p: int, owners: str = "min") -> list[tuple[str, float, float]]:
+def volume(t: SparseTensor, p: int, owners: str = "greedy") -> list[tuple[str, float, float]]:
     out = []
     for kind, lay in (("slab", layouts.slab_layout(t, p)), ("grid", layouts.grid_layout(t, p, owners=owners)), ("scatter", layouts.scatter_layout(t, p))):
         r = measures.comm_summary(lay).first()
@@ -34,15 +34,16 @@ def volume(t: SparseTensor, p: int, owners: str = "min") -> list[tuple[str, floa
 
 
 def scaling(t: SparseTensor, ps: tuple[int, ...], rank: int = 16, iterations: int = 2, kinds: tuple[str, ...] = ("replica", "slab", "grid", "scatter"), kernel: str = "fiber") -> list[tuple[str, int, float, float]]:
-    """(layout, cells, seconds of preparation, mean seconds an iteration)."""
-    make = {"replica": lambda p: layouts.slab_layout(t, p, storage="all"), "slab": lambda p: layouts.slab_layout(t, p), "grid": lambda p: layouts.grid_layout(t, p, owners="min"), "scatter": lambda p: layouts.scatter_layout(t, p)}
+    """(layout, cells, seconds of preparation and placement, mean seconds of the iterations after the first)."""
+    make = {"replica": lambda p: layouts.slab_layout(t, p, storage="all"), "slab": lambda p: layouts.slab_layout(t, p), "grid": lambda p: layouts.grid_layout(t, p), "scatter": lambda p: layouts.scatter_layout(t, p)}
     out = []
     for kind in kinds:
         for p in ps:
             held: list = []
-            prepared = measures.timed(lambda: held.append(make[kind](p)))
-            model = als.fit_als(t, rank, iterations, layout=held[0], kernel=kernel, update="onepass")
-            out.append((kind, p, prepared, float(np.mean([r["seconds"] for r in model.trace]))))
+            prepared = measures.timed(lambda: held.append(place(make[kind](p))))
+            model = als.fit_als(t, rank, iterations + 1, layout=held[0], kernel=kernel, update="onepass")
+            held[0].release()
+            out.append((kind, p, prepared, float(np.mean([r["seconds"] for r in model.trace[1:]]))))
     return out
 
 
@@ -67,7 +68,7 @@ def queries(encoded: Encoded) -> dict[str, Callable[[SparkSession, str], DataFra
 
     def x5_memory_outcomes(spark, sf_dir):
         t, rows = encoded(spark, sf_dir, "ucube"), []
-        for kind, lay in (("replica", layouts.slab_layout(t, 8, storage="all")), ("slab", layouts.slab_layout(t, 8)), ("grid", layouts.grid_layout(t, 8, owners="min"))):
+        for kind, lay in (("replica", layouts.slab_layout(t, 8, storage="all")), ("slab", layouts.slab_layout(t, 8)), ("grid", layouts.grid_layout(t, 8))):
             top = max((r.bytes + r.tensor_bytes, r.outcome) for r in measures.factor_bytes(lay, 16, 900_000).collect())
             rows.append((kind, int(top[0]), top[1]))
         return spark.createDataFrame(rows, "layout string, bytes long, outcome string")
@@ -94,7 +95,7 @@ def queries(encoded: Encoded) -> dict[str, Callable[[SparkSession, str], DataFra
     def x10_shapes(spark, sf_dir):
         t, rows = encoded(spark, sf_dir, "longmode"), []
         for name, fixed in (("primes", None), ("cube", (2, 2, 2)), ("search", shape.grid_shape_search(t.dims, t.df.count(), 8))):
-            lay = layouts.grid_layout(t, 8, fixed=fixed, owners="min")
+            lay = layouts.grid_layout(t, 8, fixed=fixed)
             rows.append((name, "x".join(map(str, lay.shape)), float(measures.comm_summary(lay).first().mean_rows)))
         return spark.createDataFrame(rows, "rule string, shape string, mean_rows double")
 
@@ -124,6 +125,6 @@ def queries(encoded: Encoded) -> dict[str, Callable[[SparkSession, str], DataFra
 
     def x14_whole_fit(spark, sf_dir):
         t = encoded(spark, sf_dir, "review")
-        return als.trace_rows(spark, als.fit_als(t, 16, WHOLE_FIT, layout=layouts.grid_layout(t, 8, owners="min"), kernel="fiber", update="onepass"))
+        return als.trace_rows(spark, als.fit_als(t, 16, WHOLE_FIT, layout=layouts.grid_layout(t, 8), kernel="fiber", update="onepass"))
 
     return {f.__name__: f for f in (x1_load_imbalance, x2_comm_volume, x3_scaling, x4_speedup, x5_memory_outcomes, x6_shape_pair, x7_edges, x8_permutation, x9_ownership, x10_shapes, x11_residual, x12_kernels, x13_preparation, x14_whole_fit)}

@@ -6,6 +6,8 @@ import re
 from functools import lru_cache
 
 import pandas as pd
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 from pyspark.sql.functions import pandas_udf
 from pyspark.sql.types import StringType
 
@@ -78,3 +80,11 @@ def stem(word: str) -> str:
 @pandas_udf(StringType())
 def stem_en(words: pd.Series) -> pd.Series:
     return words.map(lambda w: None if w is None else stem(w))
+
+
+def stemmed(rows: DataFrame, key: str) -> DataFrame:
+    """A tensor's rows with a mode of words stemmed and equal coordinates added; each distinct word is stemmed once."""
+    words = rows.select(key).distinct().withColumn("_stem", stem_en(key))
+    keys = [c for c in rows.columns if c != "val"]
+    joined = rows.join(words, key).select(*[F.col("_stem").alias(c) if c == key else c for c in keys], "val")
+    return joined.groupBy(*keys).agg(F.sum("val").alias("val"))

@@ -7,6 +7,7 @@ import pandas as pd
 from pyspark.sql.functions import pandas_udf, udtf
 from pyspark.sql.types import ArrayType, DoubleType
 
+from ..functions.stem import stem_en
 from .shape import grid_trace
 
 
@@ -23,3 +24,10 @@ class ShapeTrace:
     def eval(self, dims: str, p: int):
         for s in grid_trace(tuple(int(d) for d in dims.split(",")), p):
             yield s.step, s.prime, s.mode, "x".join(map(str, s.shape))
+
+
+def register(spark) -> None:
+    """Make the functions known to SQL: ``stem_en``, ``vector_sum`` and the table function ``grid_trace``."""
+    spark.udf.register("stem_en", stem_en)
+    spark.udf.register("vector_sum", vector_sum)
+    spark.udtf.register("grid_trace", ShapeTrace)

@@ -80,8 +80,10 @@ def _position(mode: int) -> str:
     return f"SELECT idx, row_number() OVER (ORDER BY md5('7:{mode}:' || idx)) - 1 AS pos FROM (SELECT unnest(range(d)) AS idx FROM dim{mode})"
 
 
-def _edges(mode: int, q: int) -> str:
-    """CTEs pos, pre and e of a mode: positions, counts below each position, greedy chunk begins."""
+def _edges(mode: int, q: int, rule: str = "fixed") -> str:
+    """CTEs pos, pre and e of a mode: positions, counts below each position, greedy chunk begins under a rule for targets."""
+    below, total = f"(SELECT c FROM pre{mode} WHERE b = lo)", f"(SELECT max(c) FROM pre{mode})"
+    goal = {"fixed": f"{below} + {total} / {float(q)}", "remaining": f"{below} + ({total} - {below}) / CAST({q} - k AS DOUBLE)", "cumulative": f"{total} * (k + 1) / {float(q)}"}[rule]
     return f"""pos{mode} AS MATERIALIZED ({_position(mode)}),
         hist{mode} AS MATERIALIZED (SELECT pos, count(val) AS cnt FROM pos{mode} LEFT JOIN x ON i{mode} = idx GROUP BY pos),
         pre{mode} AS MATERIALIZED (SELECT 0 AS b, CAST(0 AS BIGINT) AS c UNION ALL SELECT pos + 1, CAST(sum(cnt) OVER (ORDER BY pos) AS BIGINT) FROM hist{mode}),
@@ -90,7 +92,7 @@ def _edges(mode: int, q: int) -> str:
                     SELECT k + 1, least(greatest(CASE WHEN hi - 1 > lo AND abs((SELECT c FROM pre{mode} WHERE b = hi) - goal) > abs((SELECT c FROM pre{mode} WHERE b = hi - 1) - goal) THEN hi - 1 ELSE hi END, lo),
                                         (SELECT d FROM dim{mode}) - ({q} - k - 1))
                     FROM (SELECT k, lo, goal, greatest(lo + 1, (SELECT min(b) FROM pre{mode} WHERE c >= goal)) AS hi
-                          FROM (SELECT k, lo, (SELECT c FROM pre{mode} WHERE b = lo) + (SELECT max(c) FROM pre{mode}) / {float(q)} AS goal FROM e{mode} WHERE k < {q} - 1)))"""
+                          FROM (SELECT k, lo, {goal} AS goal FROM e{mode} WHERE k < {q} - 1)))"""
 
 
 def _chunk(mode: int) -> str:
@@ -105,7 +107,8 @@ _GRID = f"""WITH RECURSIVE {_encoded()}, {_DIMS}, {_edges(0, 2)}, {_edges(1, 4)}
     owned AS MATERIALIZED (SELECT mode, idx, min(cell) AS owner FROM needs GROUP BY ALL),
     moved AS (SELECT n.mode, n.idx, n.cell, owner FROM needs n JOIN owned o ON o.mode = n.mode AND o.idx = n.idx WHERE n.cell <> owner)"""
 
-_SLAB = f"""WITH RECURSIVE {_encoded()}, {_DIMS}, {_edges(0, 4)}, {_edges(1, 4)}, {_edges(2, 4)}, {_chunk(0)}, {_chunk(1)}, {_chunk(2)},
+def _slab(q: int) -> str:
+    return f"""WITH RECURSIVE {_encoded()}, {_DIMS}, {_edges(0, q)}, {_edges(1, q)}, {_edges(2, q)}, {_chunk(0)}, {_chunk(1)}, {_chunk(2)},
     s AS MATERIALIZED (SELECT i0, i1, i2, val, CAST(a.chunk AS INTEGER) AS s0, CAST(b.chunk AS INTEGER) AS s1, CAST(c.chunk AS INTEGER) AS s2 FROM x JOIN c0 a ON a.idx = i0 JOIN c1 b ON b.idx = i1 JOIN c2 c ON c.idx = i2),
     seen AS MATERIALIZED (SELECT DISTINCT * FROM (
         SELECT 0 AS view, 1 AS mode, i1 AS idx, s0 AS cell, s1 AS owner FROM s UNION ALL SELECT 0, 2, i2, s0, s2 FROM s UNION ALL
@@ -113,6 +116,9 @@ _SLAB = f"""WITH RECURSIVE {_encoded()}, {_DIMS}, {_edges(0, 4)}, {_edges(1, 4)}
         SELECT 2, 0, i0, s2, s0 FROM s UNION ALL SELECT 2, 1, i1, s2, s1 FROM s)),
     once AS (SELECT DISTINCT mode, idx, cell, owner FROM seen)"""
 
+
+_SLAB = _slab(4)
+
 _SCATTER = f"""WITH {_encoded()},
     g AS MATERIALIZED (SELECT i0, i1, i2, val, CAST(((i0 % 1048576 * 7919 + i1 % 1048576 * 104729 + i2 % 1048576 * 1299709 + 12345) // 64) % 8 AS INTEGER) AS cell FROM x),
     needs AS MATERIALIZED (SELECT DISTINCT mode, idx, cell FROM (SELECT 0 AS mode, i0 AS idx, cell FROM g UNION ALL SELECT 1, i1, cell FROM g UNION ALL SELECT 2, i2, cell FROM g)),
@@ -124,7 +130,7 @@ def _volume(rows: str, cells: int, times: int) -> str:
     return f"SELECT CAST(c AS INTEGER) AS cell, CAST({times} * ((SELECT count(*) FROM {rows} WHERE cell = c AND cell <> owner) + (SELECT count(*) FROM {rows} WHERE owner = c AND cell <> owner)) AS BIGINT) AS rows FROM (SELECT unnest(range({cells})) AS c)"
 
 
-def _als(rank: int, iterations: int) -> str:
+def _als_parts(rank: int, iterations: int) -> tuple[list[str], list[str]]:
     """Alternating least squares on the brand tensor for rank 1 or 2, the small system solved in closed form."""
     parts = [_encoded("brand"), _DIMS, *(f"a{n}_0 AS MATERIALIZED ({_factor_rows(n, rank)})" for n in range(3))]
     now = [f"a{n}_0" for n in range(3)]
@@ -145,11 +151,37 @@ def _als(rank: int, iterations: int) -> str:
             parts.append(f"l{tag} AS MATERIALIZED (SELECT " + ", ".join(f"sqrt(sum(f{k} * f{k})) AS l{k}" for k in ks) + f" FROM u{tag})")
             parts.append(f"a{tag} AS MATERIALIZED (SELECT idx, " + ", ".join(f"f{k} / l{k} AS f{k}" for k in ks) + f" FROM u{tag}, l{tag})")
             now[n] = f"a{tag}"
+    return parts, now
+
+
+def _als(rank: int, iterations: int) -> str:
+    parts, now = _als_parts(rank, iterations)
+    ks = range(rank)
     rows = [f"SELECT {n} AS mode, idx, {k} AS comp, round(f{k}, 5) + 0.0 AS val FROM {now[n]}" for n in range(3) for k in ks]
     rows += [f"SELECT -1, 0, {k}, round(l{k}, 3) FROM l2_{iterations}" for k in ks]
     return f"WITH {', '.join(parts)} " + " UNION ALL ".join(rows)
 
 
+def _fit_trace(iterations: int) -> str:
+    """Fits of the rank-one iterations: what the last solved mode explains is the square of its column's length."""
+    parts, _ = _als_parts(1, iterations)
+    fits = " UNION ALL ".join(f"SELECT {it} AS iter, 1 - sqrt(greatest(0, n - l0 * l0)) / sqrt(n) AS fit FROM l2_{it}, (SELECT sum(val * val) AS n FROM x)" for it in range(1, iterations + 1))
+    return f"WITH {', '.join(parts)}, t AS ({fits}) SELECT iter, round(fit, 6) AS fit, round(fit - lag(fit) OVER (ORDER BY iter), 6) AS delta FROM t"
+
+
+def _kcore(rounds: int, least: int = 5) -> str:
+    """The support filter on all three modes, ``rounds`` times over (more rounds than the data need change nothing)."""
+    parts = [f"c0 AS MATERIALIZED ({COO['review']})"]
+    for r in range(rounds):
+        often = " AND ".join(f"k{n} IN (SELECT k{n} FROM c{r} GROUP BY k{n} HAVING count(*) >= {least})" for n in range(3))
+        parts.append(f"c{r + 1} AS MATERIALIZED (SELECT * FROM c{r} WHERE {often})")
+    return f"WITH {', '.join(parts)} SELECT * FROM c{rounds}"
+
+
+def _edge_rows(rule: str) -> str:
+    return f"WITH RECURSIVE {_encoded()}, {_DIMS}, {_edges(0, 6, rule)} SELECT k AS chunk, lo, hi, (SELECT c FROM pre0 WHERE b = hi) - (SELECT c FROM pre0 WHERE b = lo) AS cnt FROM (SELECT k, lo, coalesce(lead(lo) OVER (ORDER BY k), (SELECT d FROM dim0)) AS hi FROM e0)"
+
+
 _DIM_LIST = [("film", (480000, 18000, 2000)), ("tag", (532000, 17000000, 3000000)), ("triple", (3000000, 2000000, 25000000)), ("review", (5000000, 18000000, 2000000)), ("ucube", (20000000, 20000000, 20000000)), ("ulong", (50000000, 5000000, 5000000))]
 _PAPER = "(VALUES " + ", ".join(f"('{k}', {n}, {d})" for k, dims in _DIM_LIST for n, d in enumerate(dims)) + ") t(tensor, mode, d)"
 _BRAND = f"WITH {_encoded('brand')}"
@@ -164,7 +196,14 @@ ORACLES |= {
     "fiber_counts": f"WITH {_encoded()} SELECT i0, i1, count(*) AS length FROM x GROUP BY ALL",
     "slice_select": f"WITH {_encoded()} SELECT i0, i1, val FROM x WHERE i2 = 3",
     "compact_modes": f"WITH {_encoded('tag')}, y AS (SELECT * FROM x WHERE i0 % 3 = 0) SELECT dense_rank() OVER (ORDER BY i0) - 1 AS i0, dense_rank() OVER (ORDER BY i1) - 1 AS i1, dense_rank() OVER (ORDER BY i2) - 1 AS i2, val FROM y",
-    "kcore_once": f"WITH coo AS ({COO['review']}) SELECT * FROM coo WHERE k1 IN (SELECT k1 FROM coo GROUP BY k1 HAVING count(*) >= 5) AND k2 IN (SELECT k2 FROM coo GROUP BY k2 HAVING count(*) >= 5)",
+    "kcore_once": _kcore(1),
+    "kcore_fixpoint": _kcore(24),
+    "delta_fit_lag": _fit_trace(3),
+    "chunk_edges_greedy": _edge_rows("fixed"),
+    "chunk_edges_remaining": _edge_rows("remaining"),
+    "chunk_edges_cumulative": _edge_rows("cumulative"),
+    "sql_stem": "SELECT * FROM (VALUES ('caresses', 'caress'), ('relational', 'relat'), ('hopping', 'hop'), ('sky', 'sky'), ('happily', 'happili')) t(word, stem)",
+    "slice_percentiles_approx": f"WITH {_encoded()}, h AS (SELECT count(*) AS cnt FROM x GROUP BY i0) SELECT " + ", ".join(f"quantile_disc(cnt, {q / 100}) AS p{q}" for q in (25, 50, 75, 99)) + " FROM h",
     "permute_positions": f"WITH {_encoded()}, {_DIMS} {_position(1)}",
     "norm_sq": f"WITH {_encoded()} SELECT sum(val * val) AS norm_sq FROM x",
     "hadamard": "SELECT idx, " + ", ".join(f"({_entry(0, 'idx', k)}) * ({_entry(1, 'idx', k)}) AS f{k}" for k in range(3)) + " FROM (SELECT unnest(range(500)) AS idx)",
@@ -194,7 +233,6 @@ ORACLES |= {
     "als_rank2_iter2": _als(2, 2),
     "grid_shape_paper_dims": "WITH RECURSIVE t AS (SELECT tensor, list(d ORDER BY mode) AS d FROM " + _PAPER + " GROUP BY tensor), s AS (SELECT tensor, p, d, 1 AS q0, 1 AS q1, 1 AS q2, p AS left_over FROM t, (VALUES (16), (128)) v(p) UNION ALL SELECT tensor, p, d, CASE WHEN d[1] / q0 >= d[2] / q1 AND d[1] / q0 >= d[3] / q2 THEN q0 * 2 ELSE q0 END, CASE WHEN d[2] / q1 > d[1] / q0 AND d[2] / q1 >= d[3] / q2 THEN q1 * 2 ELSE q1 END, CASE WHEN d[3] / q2 > d[1] / q0 AND d[3] / q2 > d[2] / q1 THEN q2 * 2 ELSE q2 END, left_over // 2 FROM s WHERE left_over > 1) SELECT tensor, p, q0 || 'x' || q1 || 'x' || q2 AS shape FROM s WHERE left_over = 1",
     "grid_shape_trace": f"WITH RECURSIVE {_encoded()}, {_DIMS}, dd AS MATERIALIZED (SELECT dim0.d AS d0, dim1.d AS d1, dim2.d AS d2 FROM dim0, dim1, dim2), s AS (SELECT 0 AS step, -1 AS mode, 1 AS q0, 1 AS q1, 1 AS q2 UNION ALL SELECT step + 1, m, CASE WHEN m = 0 THEN q0 * 2 ELSE q0 END, CASE WHEN m = 1 THEN q1 * 2 ELSE q1 END, CASE WHEN m = 2 THEN q2 * 2 ELSE q2 END FROM (SELECT step, q0, q1, q2, CASE WHEN d0 / q0 >= d1 / q1 AND d0 / q0 >= d2 / q2 THEN 0 WHEN d1 / q1 >= d2 / q2 THEN 1 ELSE 2 END AS m FROM s, dd WHERE step < 4)) SELECT step, 2 AS prime, mode, q0 || 'x' || q1 || 'x' || q2 AS shape FROM s WHERE step > 0",
-    "chunk_edges_greedy": f"WITH RECURSIVE {_encoded()}, {_DIMS}, {_edges(0, 6)} SELECT k AS chunk, lo, hi, (SELECT c FROM pre0 WHERE b = hi) - (SELECT c FROM pre0 WHERE b = lo) AS cnt FROM (SELECT k, lo, coalesce(lead(lo) OVER (ORDER BY k), (SELECT d FROM dim0)) AS hi FROM e0)",
     "chunk_edges_uniform": f"WITH {_encoded()}, {_DIMS}, pos0 AS ({_position(0)}), hist AS (SELECT pos, count(val) AS cnt FROM pos0 LEFT JOIN x ON i0 = idx GROUP BY pos), e AS (SELECT k, k * d // 6 AS lo, (k + 1) * d // 6 AS hi FROM dim0, (SELECT CAST(unnest(range(6)) AS INTEGER) AS k)) SELECT k AS chunk, lo, hi, CAST((SELECT sum(cnt) FROM hist WHERE pos >= lo AND pos < hi) AS BIGINT) AS cnt FROM e",
     "grid_cells": f"{_GRID} SELECT * FROM g",
     "row_needs": f"{_GRID} SELECT * FROM needs",
@@ -249,6 +287,12 @@ ORACLES |= {
     "stream_dedup": "SELECT DISTINCT event_id, user_id FROM events",
 }
 ORACLES["inner_reuse"] = ORACLES["inner_direct"]
+ORACLES["sql_grid_trace"] = ORACLES["grid_shape_trace"]
+#: The means of both layouts over eight cells; the grid's mean does not depend on which of its touchers owns a row.
+ORACLES["volume_reduction"] = (
+    f"SELECT round(100 * (1 - g / s), 6) AS per_cent FROM ({_GRID} SELECT 2 * 2 * count(*) / 8.0 AS g FROM moved), "
+    f"({_slab(8)} SELECT 2 * count(*) / 8.0 AS s FROM once WHERE cell <> owner)"
+)
 for _n in range(3):
     ORACLES[f"slice_counts_m{_n}"] = f"WITH {_encoded()} SELECT i{_n} AS idx, count(*) AS cnt FROM x GROUP BY ALL"
     ORACLES[f"mttkrp_join_m{_n}"] = _mttkrp("purchase", _n, 4)

@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 
 from . import experiments
 from .functions import lattice
-from .functions.stem import stem_en
+from .functions.stem import stemmed
 from .model import SparseTensor, factor_names
 from .operators import algebra, als, balance, indexing, kernels, layouts, ownership, shape, udfs, usage
 from .operators.placement import Placed, place
@@ -100,12 +100,13 @@ def compact_modes(spark, sf_dir):
 
 @query
 def kcore_once(spark, sf_dir):
-    return indexing.min_count_filter(TENSORS["review"](spark, sf_dir), ["k1", "k2"], 5)
+    """Users, items and words with five nonzeros or more, counted once."""
+    return indexing.min_count_filter(TENSORS["review"](spark, sf_dir), ["k0", "k1", "k2"], 5)
 
 
 @query
 def kcore_fixpoint(spark, sf_dir):
-    return indexing.min_count_filter(TENSORS["review"](spark, sf_dir), ["k1", "k2"], 5, fixpoint=True)
+    return indexing.min_count_filter(TENSORS["review"](spark, sf_dir), ["k0", "k1", "k2"], 5, fixpoint=True)
 
 
 @query
@@ -120,8 +121,13 @@ def relabel_rows(spark, sf_dir):
 
 @query
 def stemmed_review(spark, sf_dir):
-    rows = TENSORS["review"](spark, sf_dir).withColumn("k2", stem_en("k2"))
-    return rows.groupBy("k0", "k1", "k2").agg(F.sum("val").alias("val"))
+    return stemmed(TENSORS["review"](spark, sf_dir), "k2")
+
+
+@query
+def prepared_review(spark, sf_dir):
+    """As the published tensor was made: words stemmed, then users, items and words of fewer than five nonzeros dropped until none is left."""
+    return indexing.min_count_filter(materialise(stemmed(TENSORS["review"](spark, sf_dir), "k2"), "stemmed"), ["k0", "k1", "k2"], 5, fixpoint=True)
 
 
 # -- algebra
@@ -619,6 +625,27 @@ def slice_percentiles(spark, sf_dir):
     return counts.agg(*[F.percentile("cnt", F.lit(q)).alias(f"p{int(q * 100)}") for q in (0.25, 0.5, 0.75, 0.99)])
 
 
+@query
+def slice_percentiles_approx(spark, sf_dir):
+    counts = indexing.slice_counts(encoded(spark, sf_dir), 0)
+    return counts.agg(*[F.percentile_approx("cnt", q, 100_000).cast("long").alias(f"p{int(q * 100)}") for q in (0.25, 0.5, 0.75, 0.99)])
+
+
+@query
+def sql_grid_trace(spark, sf_dir):
+    """The shape trace as a table function of SQL."""
+    udfs.register(spark)
+    dims = ",".join(str(d) for d in encoded(spark, sf_dir).dims)
+    return spark.sql(f"SELECT * FROM grid_trace('{dims}', 16)")
+
+
+@query
+def sql_stem(spark, sf_dir):
+    """The stemmer from SQL."""
+    udfs.register(spark)
+    return spark.sql("SELECT word, stem_en(word) AS stem FROM VALUES ('caresses'), ('relational'), ('hopping'), ('sky'), ('happily') AS t(word)")
+
+
 @query
 def pivot_view(spark, sf_dir):
     rows = TENSORS["brand"](spark, sf_dir)

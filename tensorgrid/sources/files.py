@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..model import KruskalModel, SparseTensor, coo_schema, index_names
+from ..operators.layouts import Layout, ModeSplit
 
 
 def read_coordinates(spark: SparkSession, path: str, modes: int, base: int = 1) -> SparseTensor:
@@ -55,6 +56,30 @@ def write_cells_bucketed(cells: DataFrame, name: str, buckets: int) -> None:
     cells.write.bucketBy(buckets, "cell").sortBy("cell").mode("overwrite").saveAsTable(name)
 
 
+def write_layout(layout: Layout, path: str) -> None:
+    """A layout with all that placing it again needs: nonzeros by cell (one copy a view), owners, and what it is."""
+    if layout.kind == "slab":
+        for n, view in layout.views.items():
+            write_cells(view, f"{path}/view={n}")
+    else:
+        write_cells(layout.cells, f"{path}/view=0")
+    layout.owners.write.parquet(f"{path}/owners")
+    about = {"kind": layout.kind, "p": layout.p, "dims": list(layout.tensor.dims), "shape": list(layout.shape), "storage": layout.storage, "borders": [s.borders for s in layout.splits], "edges": [[int(e) for e in s.edges] for s in layout.splits]}
+    spark = layout.owners.sparkSession
+    spark.createDataFrame([(json.dumps(about),)], "value string").coalesce(1).write.text(f"{path}/about")
+
+
+def read_layout(spark: SparkSession, path: str) -> Layout:
+    """A written layout; chunk borders and edges come back without the positions of single slices."""
+    about = json.loads(spark.read.text(f"{path}/about").first().value)
+    dims = tuple(about["dims"])
+    names = index_names(len(dims))
+    views = {n: spark.read.parquet(f"{path}/view={n}").select(*names, "val", F.col("cell").cast("int").alias("cell")) for n in (range(len(dims)) if about["kind"] == "slab" else (0,))}
+    tensor = SparseTensor(views[0].drop("cell"), dims)
+    splits = [ModeSplit(None, e, b, []) for e, b in zip(about["edges"], about["borders"], strict=True)]
+    return Layout(about["kind"], about["p"], tensor, views[0], spark.read.parquet(f"{path}/owners"), tuple(about["shape"]), splits, views if about["kind"] == "slab" else {}, about["storage"])
+
+
 def run_noop(df: DataFrame) -> None:
     """Compute everything, keep nothing: for timing."""
     df.write.format("noop").mode("overwrite").save()

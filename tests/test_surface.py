@@ -9,6 +9,7 @@ import numpy as np
 import pytest
 
 from tensorgrid.functions.stem import stem
+from tensorgrid.model import SparseTensor
 from tensorgrid.operators import als, indexing, usage
 from tensorgrid.sources import files
 from tensorgrid.sources.tensors import TENSORS, planted
@@ -171,3 +172,18 @@ def test_experiments_run_the_settings_of_the_survey(spark, monkeypatch):
     assert {(x[1], x[4]) for x in of("x8_permutation")} == {(t, s) for t in six for s in (7, None)}
     assert of("x14_whole_fit") == {("fit", "review", 16, 50)}
     assert set(queries.QUERIES) >= set(run)
+
+
+def test_written_layouts_come_back(spark, tmp_path):
+    from tensorgrid.operators import als, kernels, layouts
+    from tensorgrid.operators.placement import place
+    from tensorgrid.sources import files
+
+    t = SparseTensor(spark.range(60).selectExpr("id % 7 AS i0", "id % 5 AS i1", "id % 12 AS i2", "CAST(id AS DOUBLE) AS val"), (7, 5, 12)).merged()
+    factors = als.init_factors(t, 2)
+    want = {r.idx: (r.f0, r.f1) for r in kernels.mttkrp_join(t, factors, 1).collect()}
+    for k, lay in enumerate((layouts.grid_layout(t, 4), layouts.slab_layout(t, 3))):
+        files.write_layout(lay, f"{tmp_path}/{k}")
+        back = files.read_layout(spark, f"{tmp_path}/{k}")
+        assert (back.kind, back.p, back.shape, back.tensor.dims) == (lay.kind, lay.p, lay.shape, lay.tensor.dims)
+        assert {r.idx: (r.f0, r.f1) for r in kernels.mttkrp_fiber(place(back), factors, 1).collect()} == pytest.approx(want)
