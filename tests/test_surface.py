@@ -186,4 +186,5 @@ def test_written_layouts_come_back(spark, tmp_path):
         files.write_layout(lay, f"{tmp_path}/{k}")
         back = files.read_layout(spark, f"{tmp_path}/{k}")
         assert (back.kind, back.p, back.shape, back.tensor.dims) == (lay.kind, lay.p, lay.shape, lay.tensor.dims)
-        assert {r.idx: (r.f0, r.f1) for r in kernels.mttkrp_fiber(place(back), factors, 1).collect()} == pytest.approx(want)
+        got = {r.idx: (r.f0, r.f1) for r in kernels.mttkrp_fiber(place(back), factors, 1).collect()}
+        assert got.keys() == want.keys() and all(np.allclose(got[i], want[i]) for i in want)
