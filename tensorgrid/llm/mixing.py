@@ -9,7 +9,12 @@ zero, starting from the natural rate of one.  A document's rate depends on its
 posterior and the history of residuals alone, so an iteration is one aggregate
 over the feature table and sends one number a domain to the driver.
 
-Defined cases: null text counts as empty (no tokens, any rate meets the targets);
+Steps end when all totals are within ``close`` of the targets; where they end
+before (the targets cannot be met with rates of at least zero, or take more than
+``rounds`` steps) a warning tells the gap that is left.
+
+Defined cases: ties of words are broken by the word; very long texts are read
+whole; null text counts as empty (no tokens, any rate meets the targets);
 labels of absent documents and null labels are left out; without labels all
 posteriors are equal; a null id is scored like any other; repeated rows count as
 often as they occur; an empty table gives an empty result; only the named
@@ -20,6 +25,7 @@ from __future__ import annotations
 
 import json
 import math
+import warnings
 from functools import reduce
 
 import numpy as np
@@ -161,10 +167,13 @@ def solve(rows: DataFrame, targets: list[float], rounds: int = 40, close: float
     history: list[list[float]] = []
     goal = np.array(targets, dtype=float)
     now = natural
-    for _ in range(rounds):
+    for k in range(rounds + 1):
         gap = now - goal
         if np.abs(gap).max() <= close * goal.sum():
             break
+        if k == rounds:
+            warnings.warn(f"after {rounds} steps the totals miss their targets by {np.abs(gap).max() / goal.sum():.2e} of the whole", stacklevel=2)
+            break
         history.append([float(x) for x in step * weight * gap])
         now = np.array(totals(rows, d, rate(history, F.col("posterior"))))
     return history

@@ -4,7 +4,7 @@ Short windows are hashed only where a document's word index modulo a period lies
 in a difference cover: any two equal passages of ``window`` words then share an
 anchor at the same inner offset, whatever their places are.  Only documents that
 hold an anchor of another document go on; around each such anchor all full
-windows are hashed (128-bit class keys), and a window is repeated if a document
+windows are hashed (96-bit class keys), and a window is repeated if a document
 with a smaller id holds it too.  A slice of a few megabytes settles what it can
 prove by itself and sends one row per class on, so that a passage that a third
 of all documents share costs one row a slice, not one a document.

@@ -157,6 +157,20 @@ def test_gradient_equals_numpy(spark):
     assert gaps[1] < 0.05 * gaps[0]
 
 
+def test_targets_that_are_missed_are_told(spark):
+    rows = spark.createDataFrame([(10, [1.0, 0.0]), (10, [0.5, 0.5])], "tokens long, posterior array<double>")
+    with pytest.warns(UserWarning, match="miss their targets"):
+        mixing.solve(rows, [0.0, 100.0], rounds=3)
+
+
+def test_mixing_of_ties_and_repeated_rows(spark):
+    """Equal rows get equal posteriors and rates, however often and in whatever order they come."""
+    docs = spark.createDataFrame([(k % 4, f"good plain words {k % 4 // 2}") for k in range(24)], "doc_id long, text string")
+    labels = spark.createDataFrame([(0, 1, 0), (0, 1, 0), (2, 0, 0)], "doc_id long, quality int, toxic int")
+    got = mixing.mix(docs, mixing.domain_of(labels), {"good": 1.5}).collect()
+    assert len(got) == 24 and len({(r.doc_id // 2, round(r.rate, 9), round(r.p_good, 9)) for r in got}) == 2
+
+
 def test_resample_keeps_clean_rows_and_columns(spark):
     docs, labels = labelled(spark)
     out = mixing.resample(docs, mixing.domain_of(labels), {"good": 1.25, "low": 1.25, "toxic": 0.0})
