@@ -21,8 +21,8 @@ from tensorgrid.llm.common import materialise, table
 
 #: Least language score of a document that stays.
 LEAST_SCORE = 0.2
-#: Targets as multiples of the natural totals: toxic text goes, all clean text is seen a quarter more often.
-SHARES = {"good": 1.25, "low": 1.25, "toxic": 0.0}
+#: Targets as multiples of the natural totals: toxic text goes, good text is seen half as often again, no clean text less often.
+SHARES = {"good": 1.5, "low": 1.1, "toxic": 0.0}
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
