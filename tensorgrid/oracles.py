@@ -226,7 +226,7 @@ ORACLES |= {
     "inner_direct": f"WITH {_encoded()} SELECT sum(val * (" + " + ".join(" * ".join(f"({_entry(n, f'i{n}', k, 7)})" for n in range(3)) for k in range(4)) + ")) AS inner_xz FROM x",
     "model_norm_sq": f"WITH {_encoded()}, {_DIMS}, {_factors(4)} SELECT round(sum(p.val * q.val * s.val), 2) AS norm_z_sq FROM ({_gram(0, 4)}) p JOIN ({_gram(1, 4)}) q ON p.r = q.r AND p.c = q.c JOIN ({_gram(2, 4)}) s ON p.r = s.r AND p.c = s.c",
     "residual_init": f"WITH {_encoded()}, {_DIMS}, {_factors(4)} SELECT round(sqrt((SELECT sum(val * val) FROM x) + (SELECT sum(p.val * q.val * s.val) FROM ({_gram(0, 4)}) p JOIN ({_gram(1, 4)}) q ON p.r = q.r AND p.c = q.c JOIN ({_gram(2, 4)}) s ON p.r = s.r AND p.c = s.c) - 2 * (SELECT sum(val * (" + " + ".join(" * ".join(f"({_entry(n, f'i{n}', k)})" for n in range(3)) for k in range(4)) + ")) FROM x)), 3) AS residual",
-    "reconstruct_entries": f"WITH {_encoded()} SELECT i0, i1, i2, " + " + ".join(" * ".join(f"({_entry(n, f'i{n}', k)})" for n in range(3)) for k in range(4)) + " AS est FROM x WHERE i0 < 50",
+    "reconstruct_entries": f"WITH {_encoded()} SELECT i0, i1, i2, " + " + ".join(" * ".join(f"({_entry(n, f'i{n}', k)})" for n in range(3)) for k in range(4)) + " AS est FROM x",
     "normalize_columns": f"WITH {_encoded()}, {_DIMS}, {_factors(4)} SELECT idx, " + ", ".join(f"round(f{k} / (SELECT sqrt(sum(f{k} * f{k})) FROM a0), 8) AS f{k}" for k in range(4)) + " FROM a0",
     "als_rank1_iter1": _als(1, 1),
     "als_rank1_iter3": _als(1, 3),
@@ -259,8 +259,8 @@ ORACLES |= {
     "factor_memory": f"{_GRID}, held AS (SELECT cell, count(*) AS rows FROM needs GROUP BY cell), t AS (SELECT cell, count(*) * 32 AS tensor_bytes FROM g GROUP BY cell) SELECT cell, rows, rows * 128 AS bytes, tensor_bytes, 'ok' AS outcome FROM held JOIN t USING (cell)",
     "flop_model": f"WITH {_encoded()}, {_DIMS}, n AS (SELECT count(*) AS n FROM x) SELECT 'mttkrp' AS measure, 16 * n / 8.0 AS value FROM n UNION ALL SELECT 'factorise', 4096.0 UNION ALL SELECT 'solve', d * 256 / 8.0 FROM dim0 UNION ALL SELECT 'residual_direct', CAST(64 * n AS DOUBLE) FROM n UNION ALL SELECT 'residual_reuse', CAST(32 * d AS DOUBLE) FROM dim2",
     "top_labels": f"{_ACT} SELECT mode, idx, comp, val, place FROM (SELECT *, CAST(row_number() OVER (PARTITION BY mode, comp ORDER BY abs(val) DESC, idx) AS INTEGER) AS place FROM f) WHERE place <= 3",
-    "nearest_rows": f"{_ACT}, u AS (SELECT idx, comp, val / sqrt(sum(val * val) OVER (PARTITION BY idx)) AS u FROM f WHERE mode = 0) SELECT a.idx AS q, b.idx, round(sum(a.u * b.u), 6) AS cosine FROM u a JOIN u b ON a.comp = b.comp AND a.idx <> b.idx WHERE a.idx < 5 GROUP BY ALL",
-    "recommend_topk": f"WITH {_encoded('brand')}, {_DIMS}, f AS ({_long(3)}), s AS (SELECT a.idx AS user, b.idx AS item, sum(a.val * b.val) AS score FROM f a JOIN f b ON a.comp = b.comp WHERE a.mode = 0 AND b.mode = 1 AND a.idx < 40 AND NOT EXISTS (SELECT 1 FROM x WHERE i0 = a.idx AND i1 = b.idx) GROUP BY ALL) SELECT * FROM (SELECT *, CAST(row_number() OVER (PARTITION BY user ORDER BY score DESC, item) AS INTEGER) AS place FROM s) WHERE place <= 3",
+    "nearest_rows": f"{_ACT}, u AS (SELECT idx, comp, val / sqrt(sum(val * val) OVER (PARTITION BY idx)) AS u FROM f WHERE mode = 0) SELECT a.idx AS q, b.idx, round(sum(a.u * b.u), 6) AS cosine FROM u a JOIN u b ON a.comp = b.comp AND a.idx <> b.idx WHERE a.idx % 50 = 0 GROUP BY ALL",
+    "recommend_topk": f"WITH {_encoded('brand')}, {_DIMS}, f AS ({_long(3)}), s AS (SELECT a.idx AS user, b.idx AS item, sum(a.val * b.val) AS score FROM f a JOIN f b ON a.comp = b.comp WHERE a.mode = 0 AND b.mode = 1 AND NOT EXISTS (SELECT 1 FROM x WHERE i0 = a.idx AND i1 = b.idx) GROUP BY ALL) SELECT * FROM (SELECT *, CAST(row_number() OVER (PARTITION BY user ORDER BY score DESC, item) AS INTEGER) AS place FROM s) WHERE place <= 3",
     "holdout_split": f"WITH {_encoded()} SELECT * FROM x WHERE {_SPLIT}",
     "heldout_anti_join": f"WITH {_encoded()} SELECT * FROM x WHERE {_SPLIT}",
     "marginals_cube": f"WITH coo AS ({COO['brand']}) SELECT k1, k2, sum(val) AS total, count(*) AS n FROM coo GROUP BY CUBE (k1, k2)",

@@ -267,13 +267,6 @@ def residual_init(spark, sf_dir):
 
 @query
 def reconstruct_entries(spark, sf_dir):
-    """The rows that SQL checks; ``reconstruct_all_entries`` has all."""
-    t = encoded(spark, sf_dir)
-    return algebra.reconstruct(t.df.filter("i0 < 50").select("i0", "i1", "i2"), _lattice(spark, t, 4), np.ones(4))
-
-
-@query
-def reconstruct_all_entries(spark, sf_dir):
     t = encoded(spark, sf_dir)
     return algebra.reconstruct(t.df.select("i0", "i1", "i2"), _lattice(spark, t, 4), np.ones(4))
 
@@ -513,40 +506,22 @@ def top_labels(spark, sf_dir):
     return usage.top_labels(_long(spark, encoded(spark, sf_dir, "activity"), 3), 3)
 
 
-def _nearest(spark, sf_dir, asked: str) -> DataFrame:
-    f = _long(spark, encoded(spark, sf_dir, "activity"), 3).filter("mode = 0").select("idx", "comp", "val")
-    near = usage.nearest_rows(f, None, f.filter(asked).select("idx").distinct())
-    return near.select("q", "idx", F.round("cosine", 6).alias("cosine"))
-
-
 @query
 def nearest_rows(spark, sf_dir):
-    """The queries that SQL checks; ``nearest_rows_every_50th`` has them from the whole mode."""
-    return _nearest(spark, sf_dir, "idx < 5")
+    """All neighbours of every row whose number is divisible by 50."""
+    f = _long(spark, encoded(spark, sf_dir, "activity"), 3).filter("mode = 0").select("idx", "comp", "val")
+    near = usage.nearest_rows(f, None, f.filter("idx % 50 = 0").select("idx").distinct())
+    return near.select("q", "idx", F.round("cosine", 6).alias("cosine"))
 
 
 @query
-def nearest_rows_every_50th(spark, sf_dir):
-    return _nearest(spark, sf_dir, "idx % 50 = 0")
-
-
-def _recommend(spark, sf_dir, asked: str) -> DataFrame:
+def recommend_topk(spark, sf_dir):
+    """The three best unseen items of every user."""
     t = encoded(spark, sf_dir, "brand")
     f = _long(spark, t, 3)
     part = lambda n: f.filter(F.col("mode") == n).select("idx", "comp", "val")
     seen = t.df.select(F.col("i0").alias("user"), F.col("i1").alias("item")).distinct()
-    return usage.recommend(part(0), part(1), seen, part(0).filter(asked).select("idx").distinct(), 3).select("user", "item", "score", "place")
-
-
-@query
-def recommend_topk(spark, sf_dir):
-    """The users that SQL checks; ``recommend_topk_all_users`` has all."""
-    return _recommend(spark, sf_dir, "idx < 40")
-
-
-@query
-def recommend_topk_all_users(spark, sf_dir):
-    return _recommend(spark, sf_dir, "true")
+    return usage.recommend(part(0), part(1), seen, part(0).select("idx").distinct(), 3).select("user", "item", "score", "place")
 
 
 @query

@@ -96,7 +96,7 @@ def test_uses_of_a_model_cover_all_rows(spark):
     run = lambda name: queries.QUERIES[name](spark, SF)
     t = queries.encoded(spark, SF)
     dense = [np.array([r[1:] for r in sorted(map(tuple, a.select("idx", "f0", "f1", "f2", "f3").collect()))]) for a in queries._lattice(spark, t, 4)]
-    got = {(r.i0, r.i1, r.i2): r.est for r in run("reconstruct_all_entries").collect()}
+    got = {(r.i0, r.i1, r.i2): r.est for r in run("reconstruct_entries").collect()}
     assert got.keys() == {(r.i0, r.i1, r.i2) for r in t.df.collect()} and max(k[0] for k in got) >= 50
     assert all(e == pytest.approx((dense[0][i] * dense[1][j] * dense[2][k]).sum(), abs=1e-9) for (i, j, k), e in got.items())
 
@@ -109,7 +109,7 @@ def test_uses_of_a_model_cover_all_rows(spark):
     t = queries.encoded(spark, SF, "activity")
     u = parts(t)[0]
     u = u / np.linalg.norm(u, axis=1, keepdims=True)
-    near = {(r.q, r.idx): r.cosine for r in run("nearest_rows_every_50th").collect()}
+    near = {(r.q, r.idx): r.cosine for r in run("nearest_rows").collect()}
     asked = range(0, t.dims[0], 50)
     assert near.keys() == {(q, k) for q in asked for k in range(t.dims[0]) if k != q} and {q for q, _ in near} == set(asked)
     assert all(c == pytest.approx(u[q] @ u[k], abs=2e-6) for (q, k), c in near.items())
@@ -118,7 +118,7 @@ def test_uses_of_a_model_cover_all_rows(spark):
     a, b = parts(t)[:2]
     seen = {(r.i0, r.i1) for r in t.df.collect()}
     best = {}
-    for r in run("recommend_topk_all_users").collect():
+    for r in run("recommend_topk").collect():
         best.setdefault(r.user, {})[r.place] = (r.item, r.score)
     for user in range(t.dims[0]):
         open_items = [k for k in range(t.dims[1]) if (user, k) not in seen]
