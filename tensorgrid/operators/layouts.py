@@ -45,10 +45,17 @@ class ModeSplit:
         return F.size(F.filter(F.array(*[F.lit(e).cast("long") for e in inner]), lambda e: e <= pos))
 
 
+def _histogram(tensor: SparseTensor, mode: int, seed: int | None) -> tuple[DataFrame, balance.Prefix]:
+    """A mode's permuted histogram and its prefix sums: written once for a tensor, whatever the layouts and chunk counts made of it."""
+    if (mode, seed) not in tensor.histograms:
+        hist = permute(tensor, mode, seed).join(slice_counts(tensor, mode), "idx", "left").select("idx", "pos", "okey", F.coalesce("cnt", F.lit(0)).alias("cnt"))
+        hist = materialise(hist, "positions")
+        tensor.histograms[mode, seed] = hist, balance.Prefix(hist, tensor.dims[mode])
+    return tensor.histograms[mode, seed]
+
+
 def split_mode(tensor: SparseTensor, mode: int, chunks: int, seed: int | None = 7, method: str = "greedy") -> ModeSplit:
-    hist = permute(tensor, mode, seed).join(slice_counts(tensor, mode), "idx", "left").select("idx", "pos", "okey", F.coalesce("cnt", F.lit(0)).alias("cnt"))
-    hist = materialise(hist, "positions")
-    prefix = balance.Prefix(hist, tensor.dims[mode])
+    hist, prefix = _histogram(tensor, mode, seed)
     edges = balance.METHODS[method](prefix, chunks)
     at = {r.pos: r.okey for r in hist.filter(F.col("pos").isin([int(e) for e in set(edges[:-1])])).select("pos", "okey").collect()}  # a row a chunk
     return ModeSplit(hist, edges, [at.get(e) for e in edges[:-1]], balance.chunk_loads(prefix, edges))
@@ -105,11 +112,13 @@ def _layer_column(shape: tuple[int, ...], mode: int) -> Column:
     return F.element_at(lists, F.col("chunk") + 1)
 
 
-def grid_layout(tensor: SparseTensor, p: int, seed: int | None = 7, fixed: tuple[int, ...] | None = None, edges: str = "greedy", owners: str = "greedy", salt: int = 1) -> Layout:
-    """Shape, chunk edges, cells, needs, owners."""
+def grid_layout(tensor: SparseTensor, p: int, seed: int | None = 7, fixed: tuple[int, ...] | None = None, edges: str = "greedy", owners: str | None = "greedy", salt: int = 1) -> Layout:
+    """Shape, chunk edges, cells, needs, owners; without an ownership rule the layout has none and can only be counted."""
     shape = shapes.grid_shape(tensor.dims, p, fixed)
     splits = [split_mode(tensor, n, q, seed, edges) for n, q in enumerate(shape)]
     out = Layout("grid", p, tensor, tensor.df.withColumn("cell", _cell(splits, shape, seed)), None, shape, splits)
+    if owners is None:
+        return out
     needs = out.row_needs()
     known = [s.positions.select(F.lit(n).alias("mode"), "idx", "pos", s.chunk_at(F.col("pos")).cast("int").alias("chunk")) for n, s in enumerate(splits)]
     layered = known[0].withColumn("layer", _layer_column(shape, 0))
