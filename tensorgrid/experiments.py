@@ -27,7 +27,7 @@ def imbalance(t: SparseTensor, p: int, kinds: tuple[str, ...] = ("slab", "grid",
 
 def volume(t: SparseTensor, p: int, owners: str = "greedy") -> list[tuple[str, float, float]]:
     out = []
-    for kind, lay in (("slab", layouts.slab_layout(t, p)), ("grid", layouts.grid_layout(t, p, owners=owners)), ("scatter", layouts.scatter_layout(t, p))):
+    for kind, lay in (("slab", layouts.slab_layout(t, p)), ("grid", layouts.grid_layout(t, p, owners=owners)), ("scatter", layouts.scatter_layout(t, p, owners="hash"))):
         r = measures.comm_summary(lay).first()
         out.append((kind, float(r.max_rows), float(r.mean_rows)))
     return [*out, ("bound", measures.comm_bound(t.dims, p), measures.comm_bound(t.dims, p))]

@@ -147,7 +147,7 @@ def slab_layout(tensor: SparseTensor, p: int, seed: int | None = 7, storage: str
     return Layout("slab", p, tensor, views[0], found, (), splits, views, storage)
 
 
-def scatter_layout(tensor: SparseTensor, p: int, method: str = "random", cap: float = 1.10, most: int = 300_000) -> Layout:
+def scatter_layout(tensor: SparseTensor, p: int, method: str = "random", cap: float = 1.10, most: int = 300_000, owners: str = "min") -> Layout:
     """Every nonzero placed by itself: at random, or greedily where most of its rows are already (small tensors)."""
     if method == "random":
         mixed = sum((F.col(c) % 1048576 * F.lit(m).cast("long") for c, m in zip(tensor.names, (7919, 104729, 1299709, 15485863, 32452843), strict=False)), F.lit(12345).cast("long"))
@@ -177,7 +177,7 @@ def scatter_layout(tensor: SparseTensor, p: int, method: str = "random", cap: fl
         cells = materialise(tensor.df.withColumn("all", F.lit(0)).groupBy("all").applyInPandas(place, schema), "scatter")
     out = Layout("scatter", p, tensor, cells)
     needs = out.row_needs().withColumn("chunk", F.lit(0))
-    out.owners = ownership.assign_rows_min(needs)
+    out.owners = ownership.assign_rows_min(needs) if owners == "min" else ownership.assign_rows_hash(needs)
     return out
 
 
