@@ -106,17 +106,17 @@ def queries(encoded: Encoded) -> dict[str, Callable[[SparkSession, str], DataFra
         return spark.createDataFrame([(model.trace[-1]["inner_xz"], direct, abs(model.trace[-1]["inner_xz"] / direct - 1) < 1e-9)], "reused double, direct double, equal boolean")
 
     def x12_kernels(spark, sf_dir):
-        """Warm: each kernel once unmeasured, then the mean of three runs; rows are sent as in a fit, placement is not counted."""
+        """Warm: each kernel once unmeasured for its exchanges, then the mean of three runs; rows are sent as in a fit, placement is not counted."""
         t, rows = encoded(spark, sf_dir, "purchase"), []
         factors = [materialise(a, "factor") for a in als.init_factors(t, 16)]
         grid = place(layouts.grid_layout(t, 8))
         sides = [materialise(grid.expand(a, n), "rows") for n, a in enumerate(factors)]
         for name, run in {"join": lambda: kernels.mttkrp_join(t, factors, 0, hint="merge"), "broadcast": lambda: kernels.mttkrp_join(t, factors, 0, broadcast=True), "cell": lambda: kernels.mttkrp_cell(grid, sides, 0), "fiber": lambda: kernels.mttkrp_fiber(grid, sides, 0)}.items():
             go = lambda run=run: run().write.format("noop").mode("overwrite").save()
-            go()
-            rows.append((name, measures.timed(go, 3)))
+            moved = measures.counters(spark, go)
+            rows.append((name, measures.timed(go, 3), moved["shuffle_rows"], moved["shuffle_bytes"], moved["spilled_bytes"]))
         grid.release()
-        return spark.createDataFrame(rows, "kernel string, seconds double")
+        return spark.createDataFrame(rows, "kernel string, seconds double, shuffle_rows long, shuffle_bytes long, spilled_bytes long")
 
     def x13_preparation(spark, sf_dir):
         t = encoded(spark, sf_dir, "activity")

@@ -285,6 +285,8 @@ ORACLES |= {
     "stream_sliding": "SELECT w AS begin, event_type, count(*) AS n FROM (SELECT time_bucket(INTERVAL 6 HOUR, ts) - INTERVAL 6 HOUR * k AS w, event_type FROM events, (SELECT unnest(range(4)) AS k)) GROUP BY ALL",
     "stream_session": "SELECT min(ts) AS begin, user_id, count(*) AS n FROM (SELECT user_id, ts, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts) AS s FROM (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM events)) GROUP BY user_id, s",
     "stream_dedup": "SELECT DISTINCT event_id, user_id FROM events",
+    "stream_dictionary": "SELECT count(*) AS n, count(*) AS keys, count(*) AS numbers, CAST(0 AS BIGINT) AS first, count(*) - 1 AS last, CAST(sum(user_id) AS BIGINT) AS key_sum FROM (SELECT DISTINCT user_id FROM events WHERE user_id IS NOT NULL)",
+    "stream_refresh": "SELECT count(*) AS nnz, count(DISTINCT user_id) AS users, count(DISTINCT event_type) AS types, CAST(sum(n * n) AS DOUBLE) AS norm_sq, true AS fitted FROM (SELECT user_id, event_type, count(*) AS n FROM events WHERE user_id IS NOT NULL AND event_type IS NOT NULL GROUP BY ALL)",
 }
 ORACLES["inner_reuse"] = ORACLES["inner_direct"]
 ORACLES["sql_grid_trace"] = ORACLES["grid_shape_trace"]

@@ -127,6 +127,23 @@ def plan_report(df: DataFrame) -> dict[str, int]:
     return {k: sum(w.endswith(k) if k in ("InPandas", "InArrow") else w == k for w in words) for k in kinds}
 
 
+def counters(spark: SparkSession, action) -> dict[str, int]:
+    """What Spark's status store counts for the stages that an action runs; other actions must not run meanwhile."""
+    scala = spark.sparkContext._jsc.sc()
+    gateway = spark.sparkContext._gateway
+
+    def stages() -> list:
+        scala.listenerBus().waitUntilEmpty()
+        found = scala.statusStore().stageList(gateway.jvm.java.util.ArrayList(), False, False, gateway.new_array(gateway.jvm.double, 0), gateway.jvm.java.util.ArrayList())
+        return [found.apply(k) for k in range(found.size())]
+
+    last = max((s.stageId() for s in stages()), default=-1)
+    action()
+    ran = [s for s in stages() if s.stageId() > last]
+    names = {"read_rows": "inputRecords", "shuffle_rows": "shuffleWriteRecords", "shuffle_bytes": "shuffleWriteBytes", "spilled_bytes": "diskBytesSpilled", "tasks": "numCompleteTasks"}
+    return {k: sum(int(getattr(s, v)()) for s in ran) for k, v in names.items()}
+
+
 def rows_of(spark: SparkSession, found: dict[str, float]) -> DataFrame:
     return spark.createDataFrame([(k, float(v)) for k, v in found.items()], "measure string, value double")
 

@@ -724,6 +724,22 @@ def stream_dedup(spark, sf_dir):
     return events.run_to_table(events.distinct_rows(events.event_stream(spark, sf_dir, delay=None), "event_id", "user_id"))
 
 
+@query
+def stream_dictionary(spark, sf_dir):
+    """Users numbered by the running stream; the summary does not depend on files or their order."""
+    keys = events.event_stream(spark, sf_dir, delay=None).select(F.col("user_id").alias("key"))
+    return events.number_stream(keys).agg(F.count(F.lit(1)).alias("n"), F.countDistinct("key").alias("keys"), F.countDistinct("idx").alias("numbers"), F.min("idx").alias("first"), F.max("idx").alias("last"), F.sum("key").alias("key_sum"))
+
+
+@query
+def stream_refresh(spark, sf_dir):
+    """User x type counts kept up by the running stream, with a model of rank 2: the tensor's size and norm, and whether the last fit is one."""
+    rows = events.event_stream(spark, sf_dir, delay=None).select(F.col("user_id").alias("k0"), F.col("event_type").alias("k1"), F.lit(1.0).alias("val"))
+    t, model = events.follow(rows, 2)
+    fit = model.trace[-1]["fit"] if model else 0.0
+    return t.df.agg(F.count(F.lit(1)).alias("nnz"), F.sum(F.col("val") * F.col("val")).alias("norm_sq")).select("nnz", F.lit(t.dims[0]).cast("long").alias("users"), F.lit(t.dims[1]).cast("long").alias("types"), "norm_sq", F.lit(bool(0 < fit <= 1)).alias("fitted"))
+
+
 QUERIES |= experiments.queries(encoded)
 
 

@@ -6,11 +6,13 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
-from ..model import KruskalModel, SparseTensor
+from ..model import KruskalModel, SparseTensor, coo_schema, index_names
 from ..operators.als import fit_als
 from ..operators.algebra import reconstruct
-from ..session import shared_dir, table
+from ..operators.indexing import rank_by
+from ..session import discard, materialise, shared_dir, table
 
 
 def event_stream(spark: SparkSession, sf_dir: str, delay: str | None = "1 hour", files_a_batch: int = 1) -> DataFrame:
@@ -66,13 +68,88 @@ def run_to_table(rows: DataFrame, mode: str = "append") -> DataFrame:
     return spark.read.schema(rows.schema).parquet(f"{base}/out")
 
 
-def extend_dictionary(known: DataFrame, batch: DataFrame) -> DataFrame:
-    """Number unseen keys after the known ones, in key order (for use in foreachBatch)."""
-    from ..operators.indexing import rank_by
-
+def new_keys(known: DataFrame, batch: DataFrame) -> DataFrame:
+    """(key, idx) of the batch's unseen keys, numbered after the known ones in key order; null keys have no number."""
     fresh = batch.select("key").dropna().distinct().join(known.select("key"), "key", "left_anti")
     top = known.agg(F.coalesce(F.max("idx"), F.lit(-1))).first()[0]
-    return known.unionByName(rank_by(fresh, "key", "at").select("key", (F.col("at") + top + 1).alias("idx")))
+    return rank_by(fresh, "key", "at").select("key", (F.col("at") + top + 1).alias("idx"))
+
+
+def extend_dictionary(known: DataFrame, batch: DataFrame) -> DataFrame:
+    """The known keys and the batch's unseen ones."""
+    return known.unionByName(new_keys(known, batch))
+
+
+def _before(spark: SparkSession, path: str, schema: T.StructType, batch: int) -> DataFrame:
+    """What batches before ``batch`` wrote in their folders ``batch=..``."""
+    if batch == 0:
+        return spark.createDataFrame([], schema)
+    parted = T.StructType([*schema.fields, T.StructField("batch", T.LongType())])
+    return spark.read.schema(parted).parquet(path).filter(F.col("batch") < batch).drop("batch")
+
+
+def _each_batch(rows: DataFrame, work) -> int:
+    """Run ``work(spark, rows, number)`` on all batches that are there; their number."""
+    base = f"{shared_dir(rows.sparkSession)}/stream-{uuid.uuid4().hex}"
+    done = [0]
+
+    def one(batch: DataFrame, number: int) -> None:
+        work(batch.sparkSession, batch, number)
+        done[0] = number + 1
+
+    rows.writeStream.option("checkpointLocation", base).trigger(availableNow=True).foreachBatch(one).start().awaitTermination()
+    return done[0]
+
+
+def number_stream(keys: DataFrame) -> DataFrame:
+    """(key, idx) of all keys of a stream: batch by batch the unseen ones are numbered after the known ones.
+
+    A batch writes only its new keys, in a folder of its own that a repeated batch
+    overwrites: numbers never change, and after a failure none is given twice.  No
+    numbers are left out; which key has which depends on the order of files.
+    """
+    spark = keys.sparkSession
+    schema = T.StructType([T.StructField("key", keys.schema["key"].dataType), T.StructField("idx", T.LongType())])
+    path = f"{shared_dir(spark)}/keys-{uuid.uuid4().hex}"
+    done = _each_batch(keys.select("key"), lambda s, rows, b: new_keys(_before(s, path, schema, b), rows).write.mode("overwrite").parquet(f"{path}/batch={b}"))
+    return _before(spark, path, schema, done)
+
+
+def follow(coo: DataFrame, rank: int, iterations: int = 1) -> tuple[SparseTensor, KruskalModel | None]:
+    """The tensor and the model of a stream of labelled nonzeros (k0 .., val), kept up batch by batch.
+
+    A batch numbers its unseen labels, is appended to the tensor (equal coordinates
+    are summed) and refreshes the model from the last one.  All it writes is in
+    folders of its number, which a repeated batch overwrites.  Rows with a null label go;
+    while there are no nonzeros there is no model.
+    """
+    spark = coo.sparkSession
+    names = [c for c in coo.columns if c != "val"]
+    path = f"{shared_dir(spark)}/follow-{uuid.uuid4().hex}"
+    words = [T.StructType([T.StructField("key", coo.schema[k].dataType), T.StructField("idx", T.LongType())]) for k in names]
+    latest: list = [None, None]
+
+    def upto(s: SparkSession, b: int) -> SparseTensor:
+        known = [_before(s, f"{path}/mode{n}", w, b) for n, w in enumerate(words)]
+        dims = tuple(k.agg(F.coalesce(F.max("idx"), F.lit(-1))).first()[0] + 1 for k in known)
+        return SparseTensor(_before(s, f"{path}/cells", coo_schema(len(names)), b), dims, known).merged("sum")
+
+    def work(s: SparkSession, batch: DataFrame, b: int) -> None:
+        batch = materialise(batch.dropna(subset=names), "batch")
+        rows = batch
+        for n, (k, w) in enumerate(zip(names, words, strict=True)):
+            new_keys(_before(s, f"{path}/mode{n}", w, b), batch.select(F.col(k).alias("key"))).write.mode("overwrite").parquet(f"{path}/mode{n}/batch={b}")
+            rows = rows.join(_before(s, f"{path}/mode{n}", w, b + 1).withColumnsRenamed({"key": k, "idx": f"i{n}"}), k)
+        rows.select(*index_names(len(names)), F.col("val").cast("double").alias("val")).write.mode("overwrite").parquet(f"{path}/cells/batch={b}")
+        discard(batch)
+        tensor = upto(s, b + 1)
+        if tensor.df.isEmpty():
+            return
+        model = fit_als(tensor, rank, iterations) if latest[1] is None else refresh(tensor, latest[1], iterations)
+        latest[:] = [tensor, model]
+
+    done = _each_batch(coo, work)
+    return upto(spark, done), latest[1]
 
 
 def refresh(tensor: SparseTensor, model: KruskalModel, iterations: int = 1) -> KruskalModel:

@@ -188,3 +188,84 @@ def test_written_layouts_come_back(spark, tmp_path):
         assert (back.kind, back.p, back.shape, back.tensor.dims) == (lay.kind, lay.p, lay.shape, lay.tensor.dims)
         got = {r.idx: (r.f0, r.f1) for r in kernels.mttkrp_fiber(place(back), factors, 1).collect()}
         assert got.keys() == want.keys() and all(np.allclose(got[i], want[i]) for i in want)
+
+
+def _event_files(spark, folder, rows):
+    """Files of two events each, in the given order."""
+    from datetime import datetime
+
+    schema = spark.read.parquet(f"{SF}/events.parquet").schema
+    for k in range(0, len(rows), 2):
+        make = [{"event_id": k + n, "user_id": u, "event_type": e, "ts": datetime(2024, 1, 1)} for n, (u, e) in enumerate(rows[k : k + 2])]
+        spark.createDataFrame([tuple(r.get(f.name) for f in schema.fields) for r in make], schema).coalesce(1).write.mode("append").parquet(f"{folder}/events.parquet")
+
+
+def test_running_stream_numbers_keys_over_many_files(spark, tmp_path):
+    from tensorgrid.streaming import events
+
+    _event_files(spark, tmp_path, [(9, "a"), (3, "b"), (3, "a"), (None, "c"), (5, None), (9, "a"), (1, "a"), (7, "b")])
+    got = {r.key: r.idx for r in events.number_stream(events.event_stream(spark, str(tmp_path), delay=None).selectExpr("user_id AS key")).collect()}
+    assert sorted(got) == [1, 3, 5, 7, 9] and sorted(got.values()) == [0, 1, 2, 3, 4]
+
+
+def test_running_stream_keeps_a_tensor_and_its_model(spark, tmp_path):
+    from tensorgrid import queries
+    from tensorgrid.streaming import events
+
+    rows = [(9, "a"), (3, "b"), (3, "a"), (None, "c"), (5, None), (9, "a"), (1, "a"), (7, "b")]
+    _event_files(spark, tmp_path, rows)
+    stream = events.event_stream(spark, str(tmp_path), delay=None).selectExpr("user_id AS k0", "event_type AS k1", "1.0D AS val")
+    t, model = events.follow(stream, 2)
+    words = [{r.idx: r.key for r in d.collect()} for d in t.dictionaries]
+    got = {(words[0][r.i0], words[1][r.i1]): r.val for r in t.df.collect()}
+    want = {}
+    for u, e in rows:
+        if u is not None and e is not None:
+            want[u, e] = want.get((u, e), 0) + 1.0
+    assert got == want and t.dims == (len({u for u, _ in want}), len({e for _, e in want}))
+    assert [a.count() for a in model.factors] == list(t.dims) and 0 < model.trace[-1]["fit"] <= 1
+    r = queries.QUERIES["stream_refresh"](spark, str(tmp_path)).first()
+    assert (r.nnz, r.users, r.types, r.norm_sq) == (len(want), *t.dims, sum(v * v for v in want.values()))
+
+
+def test_stream_without_rows_has_no_model(spark, tmp_path):
+    from tensorgrid.streaming import events
+
+    spark.read.parquet(f"{SF}/events.parquet").limit(0).write.parquet(f"{tmp_path}/events.parquet")
+    stream = events.event_stream(spark, str(tmp_path), delay=None).selectExpr("user_id AS k0", "event_type AS k1", "1.0D AS val")
+    t, model = events.follow(stream, 2)
+    assert model is None and t.dims == (0, 0) and t.df.count() == 0
+    assert events.number_stream(stream.selectExpr("k0 AS key")).count() == 0
+
+
+def test_counters_show_that_placed_nonzeros_stay(spark):
+    from tensorgrid.operators import als, kernels, layouts
+    from tensorgrid.operators.placement import place
+    from tensorgrid.plans import measures
+    from tensorgrid.session import materialise
+
+    t = SparseTensor(spark.range(6000).selectExpr("id % 70 AS i0", "id % 13 AS i1", "id % 11 AS i2", "1.0D AS val"), (70, 13, 11)).merged()
+    factors = als.init_factors(t, 2)
+    grid = place(layouts.grid_layout(t, 4))
+    sides = [materialise(grid.expand(a, n), "rows") for n, a in enumerate(factors)]
+    run = lambda df: lambda: df.write.format("noop").mode("overwrite").save()
+    stay = measures.counters(spark, run(kernels.mttkrp_cell(grid, sides, 0)))
+    move = measures.counters(spark, run(kernels.mttkrp_join(t, factors, 0, hint="merge")))
+    grid.release()
+    assert stay["shuffle_rows"] < t.df.count() < move["shuffle_rows"] and stay["spilled_bytes"] == 0
+
+
+def test_histograms_are_made_once_for_all_layouts(spark):
+    from tensorgrid.operators import layouts
+    from tensorgrid.plans import measures
+
+    t = SparseTensor(spark.range(600).selectExpr("id % 70 AS i0", "id % 13 AS i1", "id % 11 AS i2", "1.0D AS val"), (70, 13, 11)).merged()
+    first = layouts.grid_layout(t, 4, owners=None)
+    made = dict(t.histograms)
+    again = layouts.grid_layout(t, 8, owners=None)
+    layouts.slab_layout(t, 3)
+    assert all(t.histograms[k] is made[k] for k in made) and first.owners is None
+    assert set(t.histograms) == {(n, 7) for n in range(3)}
+    assert measures.load_imbalance(again).first().mean_nnz * 8 == t.df.count()
+    layouts.grid_layout(t, 4, seed=None, owners=None)
+    assert set(t.histograms) == {(n, s) for n in range(3) for s in (7, None)}
