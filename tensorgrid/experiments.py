@@ -67,11 +67,15 @@ def queries(encoded: Encoded) -> dict[str, Callable[[SparkSession, str], DataFra
         return spark.createDataFrame([(p, s, float(p)) for p, s in measures.speedup({p: t for _, p, _, t in rows}).items()], "p int, speedup double, ideal double")
 
     def x5_memory_outcomes(spark, sf_dir):
-        t, rows = encoded(spark, sf_dir, "ucube"), []
-        for kind, lay in (("replica", layouts.slab_layout(t, 8, storage="all")), ("slab", layouts.slab_layout(t, 8)), ("grid", layouts.grid_layout(t, 8))):
-            top = max((r.bytes + r.tensor_bytes, r.outcome) for r in measures.factor_bytes(lay, 16, 900_000).collect())
-            rows.append((kind, int(top[0]), top[1]))
-        return spark.createDataFrame(rows, "layout string, bytes long, outcome string")
+        """A cell may hold half of what a replica of all factors and its share of the nonzeros take."""
+        rows = []
+        for name in WORKLOADS:
+            t = encoded(spark, sf_dir, name)
+            budget = (sum(t.dims) * 16 * 8 + measures.coo_bytes(t.df.count(), t.modes) // 8) // 2
+            for kind, lay in (("replica", layouts.slab_layout(t, 8, storage="all")), ("slab", layouts.slab_layout(t, 8)), ("grid", layouts.grid_layout(t, 8))):
+                top = max((r.bytes + r.tensor_bytes, r.outcome) for r in measures.factor_bytes(lay, 16, budget).collect())
+                rows.append((name, kind, int(top[0]), budget, top[1]))
+        return spark.createDataFrame(rows, "tensor string, layout string, bytes long, budget long, outcome string")
 
     def x6_shape_pair(spark, sf_dir):
         rows = [(name, *v) for name in ("ucube", "ulong") for v in volume(encoded(spark, sf_dir, name), 16)]
@@ -102,8 +106,12 @@ def queries(encoded: Encoded) -> dict[str, Callable[[SparkSession, str], DataFra
     def x11_residual(spark, sf_dir):
         t = encoded(spark, sf_dir, "purchase")
         model = als.fit_als(t, 4, 1)
+        last = t.modes - 1
+        product = materialise(kernels.mttkrp_join(t, model.factors, last), "product")  # there already in a fit
         direct = algebra.inner_direct(t, model.factors, model.weights)
-        return spark.createDataFrame([(model.trace[-1]["inner_xz"], direct, abs(model.trace[-1]["inner_xz"] / direct - 1) < 1e-9)], "reused double, direct double, equal boolean")
+        reused = algebra.inner_reuse(product, model.factors[last], model.weights)
+        seconds = [measures.timed(f, 3) for f in (lambda: algebra.inner_reuse(product, model.factors[last], model.weights), lambda: algebra.inner_direct(t, model.factors, model.weights))]
+        return spark.createDataFrame([(model.trace[-1]["inner_xz"], direct, abs(reused / direct - 1) < 1e-9 and abs(model.trace[-1]["inner_xz"] / direct - 1) < 1e-9, *seconds)], "reused double, direct double, equal boolean, reused_s double, direct_s double")
 
     def x12_kernels(spark, sf_dir):
         """Warm: each kernel once unmeasured for its exchanges, then the mean of three runs; rows are sent as in a fit, placement is not counted."""

@@ -19,23 +19,33 @@ def top_labels(long_factors: DataFrame, k: int) -> DataFrame:
     return long_factors.withColumn("place", place).filter(F.col("place") <= k)
 
 
-def nearest_rows(long_factor: DataFrame, k: int | None, queries: DataFrame) -> DataFrame:
+#: Parts that the searched side of each component is dealt into; asked rows are sent to all of them.
+PARTS = 16
+
+
+def _dealt(asked: DataFrame, searched: DataFrame, parts: int) -> DataFrame:
+    """Asked and searched rows that share a component, in ``parts`` tasks a component, so that no task is as large as a mode."""
+    sent = asked.withColumn("_part", F.explode(F.sequence(F.lit(0), F.lit(parts - 1))))
+    return sent.join(searched.withColumn("_part", F.pmod(F.xxhash64(searched.columns[0]), F.lit(parts)).cast("int")), ["comp", "_part"]).drop("_part")
+
+
+def nearest_rows(long_factor: DataFrame, k: int | None, queries: DataFrame, parts: int = PARTS) -> DataFrame:
     """For each asked row (idx) its ``k`` nearest by cosine, over components they share; all others where ``k`` is None."""
     norms = long_factor.groupBy("idx").agg(F.sqrt(F.sum(F.col("val") * F.col("val"))).alias("len"))
     unit = long_factor.join(norms, "idx").select("idx", "comp", (F.col("val") / F.col("len")).alias("u"))
     asked = unit.join(queries, "idx", "left_semi").select(F.col("idx").alias("q"), "comp", F.col("u").alias("w"))
-    near = asked.join(unit, "comp").filter("q <> idx").groupBy("q", "idx").agg(F.sum(F.col("u") * F.col("w")).alias("cosine"))
+    near = _dealt(asked, unit, parts).filter("q <> idx").groupBy("q", "idx").agg(F.sum(F.col("u") * F.col("w")).alias("cosine"))
     if k is None:
         return near
     place = F.row_number().over(Window.partitionBy("q").orderBy(F.desc("cosine"), "idx"))
     return near.withColumn("place", place).filter(F.col("place") <= k)
 
 
-def recommend(user_factor: DataFrame, item_factor: DataFrame, seen: DataFrame, users: DataFrame, k: int) -> DataFrame:
+def recommend(user_factor: DataFrame, item_factor: DataFrame, seen: DataFrame, users: DataFrame, k: int, parts: int = PARTS) -> DataFrame:
     """Best unseen items of each asked user by the inner product of long factors (idx, comp, val)."""
     u = user_factor.join(users, "idx", "left_semi").select(F.col("idx").alias("user"), "comp", F.col("val").alias("u"))
     v = item_factor.select(F.col("idx").alias("item"), "comp", F.col("val").alias("v"))
-    score = u.join(v, "comp").groupBy("user", "item").agg(F.sum(F.col("u") * F.col("v")).alias("score"))
+    score = _dealt(u, v, parts).groupBy("user", "item").agg(F.sum(F.col("u") * F.col("v")).alias("score"))
     fresh = score.join(seen, ["user", "item"], "left_anti")
     place = F.row_number().over(Window.partitionBy("user").orderBy(F.desc("score"), "item"))
     return fresh.withColumn("place", place).filter(F.col("place") <= k)
