@@ -105,8 +105,8 @@ def number_stream(keys: DataFrame) -> DataFrame:
     """(key, idx) of all keys of a stream: batch by batch the unseen ones are numbered after the known ones.
 
     A batch writes only its new keys, in a folder of its own that a repeated batch
-    overwrites: numbers never change, and after a failure none is given twice.  No
-    numbers are left out; which key has which depends on the order of files.
+    overwrites, so no number is given twice.  No numbers are left out; which key has
+    which depends on the order of files.  Every call has folders and a checkpoint of its own and starts anew.
     """
     spark = keys.sparkSession
     schema = T.StructType([T.StructField("key", keys.schema["key"].dataType), T.StructField("idx", T.LongType())])
@@ -121,7 +121,8 @@ def follow(coo: DataFrame, rank: int, iterations: int = 1) -> tuple[SparseTensor
     A batch numbers its unseen labels, is appended to the tensor (equal coordinates
     are summed) and refreshes the model from the last one.  All it writes is in
     folders of its number, which a repeated batch overwrites.  Rows with a null label go;
-    while there are no nonzeros there is no model.
+    while there are no nonzeros there is no model.  Every call starts anew; the last
+    model is known to the driver that runs the stream, so a new driver begins again.
     """
     spark = coo.sparkSession
     names = [c for c in coo.columns if c != "val"]
