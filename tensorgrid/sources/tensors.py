@@ -92,9 +92,9 @@ UNIFORM = ((1664525, 1013904223, 2147483629), (22695477, 12345, 2147483587), (69
 
 
 def uniform(spark: SparkSession, nnz: int, dims: tuple[int, ...]) -> DataFrame:
-    """Coordinates from an integer hash of the row number; equal ones are merged and counted."""
-    low, high = F.col("id") % 1048576, F.floor(F.col("id") / 1048576).cast("long")
-    keys = [((low * a + high * b + b) % p) % d for (a, b, p), d in zip(UNIFORM, dims, strict=True)]
+    """Coordinates from an integer hash of the row number, reduced before it is multiplied; equal ones are merged and counted."""
+    low, high = F.col("id") % 1048576, F.shiftright("id", 20)
+    keys = [((low * a + high * a + b) % p) % d for (a, b, p), d in zip(UNIFORM, dims, strict=True)]
     return _named(spark.range(nnz), keys, F.count(F.lit(1)))
 
 
