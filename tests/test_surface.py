@@ -30,7 +30,7 @@ def test_tensors_have_unique_coordinates(spark, name):
     assert coo.count() == coo.select(*keys).distinct().count() > 0
 
 
-@pytest.mark.parametrize("name", ["ulong"])
+@pytest.mark.parametrize("name", ["ucube", "ulong"])
 def test_uniform_tensors_equal_their_sql_beyond_a_million_rows(spark, tmp_path, name):
     import duckdb
 
