@@ -110,6 +110,35 @@ def test_scatter_respects_its_cap(spark, tensor):
         layouts.scatter_layout(tensor, 4, "greedy", most=10)
 
 
+def _placed_plainly(rows: list[tuple], p: int, cap: float) -> list[int]:
+    """Greedy placement word for word."""
+    room, load, seen, out = cap * len(rows) / p, [0] * p, {}, []
+    for row in rows:
+        votes: dict[int, int] = {}
+        for key in enumerate(row):
+            for c in seen.get(key, ()):
+                votes[c] = votes.get(c, 0) + 1
+        free = [c for c in votes if load[c] + 1 <= room]
+        cell = max(free, key=lambda c: (votes[c], -load[c], -c)) if free else min(range(p), key=lambda c: (load[c], c))
+        load[cell] += 1
+        for key in enumerate(row):
+            seen.setdefault(key, set()).add(cell)
+        out.append(cell)
+    return out
+
+
+@pytest.mark.parametrize("p,cap", [(1, 1.1), (4, 1.1), (7, 1.0), (64, 1.5), (1200, 1.1)])
+def test_greedy_placement_equals_plain_votes(spark, tensor, p, cap):
+    got = sorted(tuple(r) for r in layouts.scatter_layout(tensor, p, "greedy", cap).cells.drop("val").collect())
+    assert [r[-1] for r in got] == _placed_plainly([r[:-1] for r in got], p, cap)
+
+
+def test_greedy_placement_takes_any_number_of_nonzeros(spark):
+    rows = spark.range(300_001).selectExpr("id AS i0", "id % 1000 AS i1", "id % 7 AS i2", "1.0D AS val")
+    lay = layouts.scatter_layout(SparseTensor(rows, (300_001, 1000, 7)), 8, "greedy")
+    assert lay.cells.count() == 300_001 and measures.load_imbalance(lay).first().imbalance <= 1.11
+
+
 def test_closed_forms():
     assert measures.comm_model_grid(1000, 1, 8, 3) == pytest.approx(375) and measures.comm_model_slab(1000, 1, 8) == 875
     assert measures.coo_bytes(100_000_000, 3) / 2**30 == pytest.approx(2.98, abs=0.01)
