@@ -391,12 +391,12 @@ def slab_cells(spark, sf_dir):
 
 @query
 def scatter_random_cells(spark, sf_dir):
-    return layouts.scatter_layout(encoded(spark, sf_dir), P).cells
+    return layouts.scatter_layout(encoded(spark, sf_dir), P, owners=None).cells
 
 
 @query
 def scatter_greedy_cells(spark, sf_dir):
-    return layouts.scatter_layout(encoded(spark, sf_dir, "activity"), P, "greedy").cells
+    return layouts.scatter_layout(encoded(spark, sf_dir, "activity"), P, "greedy", owners=None).cells
 
 
 @query
@@ -428,7 +428,7 @@ def load_imbalance_slab(spark, sf_dir):
 
 @query
 def load_imbalance_scatter(spark, sf_dir):
-    return measures.load_imbalance(layouts.scatter_layout(encoded(spark, sf_dir), P)).drop("mode")
+    return measures.load_imbalance(layouts.scatter_layout(encoded(spark, sf_dir), P, owners=None)).drop("mode")
 
 
 @query

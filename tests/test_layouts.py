@@ -6,6 +6,7 @@ import itertools
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from tensorgrid.model import SparseTensor
 from tensorgrid.operators import als, balance, kernels, layouts, ownership, shape
@@ -139,6 +140,33 @@ def test_greedy_placement_takes_any_number_of_nonzeros(spark):
     assert lay.cells.count() == 300_001 and measures.load_imbalance(lay).first().imbalance <= 1.11
 
 
+def test_chunks_hash_a_nonzero_once_a_mode(spark, tensor):
+    """Not once a border, as inside a function over the borders."""
+    for lay, modes in ((layouts.grid_layout(tensor, 30, owners=None, fixed=(5, 6, 1)), 2), (layouts.slab_layout(tensor, 4), 3)):
+        rows = lay.chunks if lay.kind == "slab" else lay.cells
+        text = rows._jdf.queryExecution().optimizedPlan().toString()
+        assert text.count("md5(") == modes and "lambdafunction" not in text
+
+
+def test_halved_borders_count_as_listed_ones(spark):
+    for borders in ([], [3], [1, 1, 4], [0, 2, 2, 2, 9], list(range(0, 40, 3))):
+        got = spark.range(45).select("id", layouts._at_or_below(borders, F.col("id")).alias("n")).collect()
+        assert all(r.n == sum(b <= r.id for b in borders) for r in got)
+
+
+def test_rows_touched_by_one_cell_or_none_take_no_turn(spark):
+    needs = spark.createDataFrame([(0, 0, None, 0), (0, 1, 2, 0), (0, 5, None, 0), (0, 7, 0, 0), (0, 7, 2, 0), (0, 8, 0, 0), (0, 8, 2, 0), (1, 4, 1, 0)], "mode int, idx long, cell int, chunk int")
+    found = {(r.mode, r.idx): r.owner for r in ownership.assign_rows_greedy(needs, {(0, 0): [0, 2], (1, 0): [0, 1, 2]}).collect()}
+    shared = ownership.greedy_owners({7: [0, 2], 8: [0, 2]}, [0, 2])
+    assert found == {(0, 0): 0, (0, 1): 2, (0, 5): 2, (0, 7): shared[7], (0, 8): shared[8], (1, 4): 1}
+
+
+def test_slab_imbalance_from_chunk_loads_equals_the_counted_one(spark, tensor):
+    for p in (3, 50):
+        slab = layouts.slab_layout(tensor, p)
+        assert measures.chunk_imbalance(slab) == max(r.imbalance for r in measures.load_imbalance(slab).collect())
+
+
 def test_closed_forms():
     assert measures.comm_model_grid(1000, 1, 8, 3) == pytest.approx(375) and measures.comm_model_slab(1000, 1, 8) == 875
     assert measures.coo_bytes(100_000_000, 3) / 2**30 == pytest.approx(2.98, abs=0.01)
