@@ -228,3 +228,20 @@ def test_owners_expand_without_moving_first(spark, tensor):
 def test_slabs_count_each_view(spark, tensor):
     slab = layouts.slab_layout(tensor, 3)
     assert sum(r.tensor_bytes for r in measures.factor_bytes(slab, 4).collect()) == 3 * 32 * tensor.df.count()
+
+
+@pytest.mark.parametrize("kind", ["grid", "slab", "replica", "scatter"])
+def test_resident_fit(spark, tensor, kind):
+    """All layouts and both updates fit as the plain join does, and no iteration shuffles anything."""
+    made = {"grid": lambda: layouts.grid_layout(tensor, 4), "slab": lambda: layouts.slab_layout(tensor, 3), "replica": lambda: layouts.slab_layout(tensor, 3, storage="all"), "scatter": lambda: layouts.scatter_layout(tensor, 4)}[kind]()
+    plain = als.fit_als(tensor, 3, 2)
+    for update in ("onepass", "stable"):
+        fit = als.fit_als(tensor, 3, 2, layout=made, kernel="resident", update=update)
+        assert np.allclose([r["fit"] for r in fit.trace], [r["fit"] for r in plain.trace], rtol=0, atol=1e-9)
+        assert np.allclose(fit.weights, plain.weights, rtol=1e-9)
+        for a, b in zip(fit.factors, plain.factors, strict=True):
+            assert np.allclose(np.array(a.orderBy("idx").collect(), dtype=float), np.array(b.orderBy("idx").collect(), dtype=float), rtol=1e-8, atol=1e-10)
+    if kind != "grid":
+        return
+    moved = [measures.counters(spark, lambda n=n: als.fit_als(tensor, 3, n, layout=made, kernel="resident", update="onepass"))["shuffle_rows"] for n in (1, 3)]
+    assert moved[0] == moved[1] > 0
