@@ -35,11 +35,13 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialise
+from .common import materialise, rows_a_batch
 from .textvec import Words, row_slices
 
 #: Words whose ids a task remembers; the table starts anew when full.
 WORD_MEMORY = 500_000
+#: Bytes of text that a task encodes at once (one longer text stands alone), and rows that it is sent at once.
+SLICE, ROWS = 1 << 18, 500
 _PIECES = "doc_id long, piece int, start long, length int, ids_crc32 long, task int, number long"
 
 
@@ -66,12 +68,11 @@ class WordIds:
         from tokenizers import Tokenizer, normalizers, pre_tokenizers
 
         self.whole = Tokenizer.from_file(vocabulary)
-        self.letters = Tokenizer.from_file(vocabulary)
+        self.letters = Tokenizer(self.whole.model)  # one vocabulary in memory for both
         self.letters.normalizer = normalizers.Sequence([normalizers.NFC(), normalizers.Lowercase()])
         self.letters.pre_tokenizer = pre_tokenizers.Sequence([pre_tokenizers.WhitespaceSplit(), pre_tokenizers.ByteLevel(add_prefix_space=False, use_regex=False)])
-        self.last = np.zeros(self.whole.get_vocab_size(), dtype=bool)  # tokens that end a word
-        for token, k in self.whole.get_vocab().items():
-            self.last[k] = token.endswith("</w>")
+        size = self.whole.get_vocab_size()
+        self.last = np.fromiter(((self.whole.id_to_token(k) or "").endswith("</w>") for k in range(size)), bool, size)  # tokens that end a word
         self.forget()
 
     def forget(self) -> None:
@@ -151,15 +152,12 @@ class WordIds:
         return np.concatenate(parts), np.concatenate(([0], np.cumsum([len(x) for x in parts])))
 
 
-def cut(docs: DataFrame, capacity: int = 2048, vocabulary: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """One row per piece: place in its document, length, checksum, and its number among the task's pieces of that length."""
-    vocabulary = vocabulary or default_vocabulary()
-
+def _pieces(capacity: int, vocabulary: str):
     def pieces(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         os.environ.setdefault("TOKENIZERS_PARALLELISM", "false")
         encode = WordIds(vocabulary)  # lives as long as the task: a worker that goes on to other stages keeps nothing
         task, seen = TaskContext.get().partitionId(), np.zeros(capacity + 1, dtype=np.int64)
-        for batch, lo, texts in ((b, lo, t) for b in batches for lo, t in row_slices(b.column(1))):
+        for batch, lo, texts in ((b, lo, t) for b in batches for lo, t in row_slices(b.column(1), SLICE)):
             rows: list[tuple] = []
             ids, first = encode(texts)
             for doc_id, begin, end in zip(batch.column(0).slice(lo, len(texts)).to_pylist(), first[:-1].tolist(), first[1:].tolist(), strict=True):
@@ -169,7 +167,12 @@ def cut(docs: DataFrame, capacity: int = 2048, vocabulary: str | None = None, id
                     seen[length] += 1
             yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*rows, strict=True), (pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int64(), pa.int32(), pa.int64()), strict=True)], names=["doc_id", "piece", "start", "length", "ids_crc32", "task", "number"]) if rows else pa.RecordBatch.from_pylist([], schema=pa.schema([("doc_id", pa.int64()), ("piece", pa.int32()), ("start", pa.int64()), ("length", pa.int32()), ("ids_crc32", pa.int64()), ("task", pa.int32()), ("number", pa.int64())]))
 
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(pieces, _PIECES)
+    return pieces
+
+
+def cut(docs: DataFrame, capacity: int = 2048, vocabulary: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row per piece: place in its document, length, checksum, and its number among the task's pieces of that length."""
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(_pieces(capacity, vocabulary or default_vocabulary()), _PIECES)
 
 
 #: A row of the packing table: a run of gaps (side 0), of unplaced pieces (1), or a match (2).
@@ -249,7 +252,8 @@ def supersteps(lengths: DataFrame, capacity: int) -> DataFrame:
 
 def pack(docs: DataFrame, capacity: int = 2048, vocabulary: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """Place every piece of every document; no sequence exceeds ``capacity``."""
-    pieces = materialise(cut(docs, capacity, vocabulary, id_col, text_col), "pieces")
+    with rows_a_batch(docs.sparkSession, ROWS):
+        pieces = materialise(cut(docs, capacity, vocabulary, id_col, text_col), "pieces")
     tasks = materialise(pieces.groupBy("task", "length").agg(F.count(F.lit(1)).alias("n")), "classes")
     before = F.sum("n").over(Window.partitionBy("length").orderBy("task").rowsBetween(Window.unboundedPreceding, -1))
     offsets = tasks.select("task", "length", F.coalesce(before, F.lit(0)).alias("before"))

@@ -643,3 +643,21 @@ def test_license_scan(spark):
         assert got[k].license == name and abs(got[k].dice - d) < 1e-12, t
     assert got[4].spans.startswith("Apache-2.0-header:0:")
     assert licenses.scan(frame(spark, [])).count() == 0
+
+
+def test_packing_task_memory(monkeypatch):
+    """A task that is sent 16 MB of text at once encodes it a slice at a time."""
+    from types import SimpleNamespace
+    import tracemalloc
+
+    monkeypatch.setattr(packing, "TaskContext", SimpleNamespace(get=lambda: SimpleNamespace(partitionId=lambda: 0)))
+    texts = pa.array(["some words that come again and again " * 55] * 8000)
+    batch = pa.RecordBatch.from_arrays([pa.array(range(8000), pa.int64()), texts], names=["doc_id", "text"])
+    run = packing._pieces(2048, packing.default_vocabulary())
+    tracemalloc.start()
+    try:
+        rows = sum(len(b) for b in run([batch]))
+        assert rows == 8000 and tracemalloc.get_traced_memory()[1] < 32 << 20
+    finally:
+        tracemalloc.stop()
+    assert np.array_equal(packing.WordIds(packing.default_vocabulary())(pa.array(["Ab, <x> c9"]))[0][:-1], packing.WordIds(packing.default_vocabulary()).whole.encode("Ab, <x> c9", add_special_tokens=False).ids)
