@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from contextlib import contextmanager
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -52,6 +54,27 @@ def rows_a_batch(spark: SparkSession, rows: int) -> Iterator[None]:
         spark.conf.unset(name) if before is None else spark.conf.set(name, before)
 
 
+def give_back() -> None:
+    """Free memory of this process goes back to the system (glibc keeps it otherwise, for as long as a worker lives)."""
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (OSError, AttributeError):  # another C library
+        pass
+
+
+def frugal(run: Callable) -> Callable:
+    """``run`` over the batches of a task, whose worker keeps no free memory when it goes on to other tasks."""
+
+    def task(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        try:
+            yield from run(batches)
+        finally:
+            give_back()
+
+    return task
+
+
 def once(rows: DataFrame, keep: list[str], **columns: Column) -> DataFrame:
     """``keep`` and the given columns, each computed once a row: the generator keeps later uses from repeating it."""
     found = F.explode(F.array(F.struct(*[c.alias(k) for k, c in columns.items()]))).alias("_once")

@@ -38,7 +38,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import materialise, rows_a_batch
+from .common import frugal, materialise, rows_a_batch
 from .graph import components
 from .textvec import Words, mix, rolling, row_slices
 
@@ -440,7 +440,7 @@ def _across(stars: DataFrame, pairs: DataFrame, classes: DataFrame, nodes: DataF
     route = F.when(F.col("blocks") == 1, F.col("key")).otherwise(F.xxhash64("key", F.least("own", other), F.greatest("own", other)))
     labelled = dealt.select(route.alias("key"), "node").join(classes, "node", "left").join(nodes, "node")
     labelled = labelled.select("key", "node", F.coalesce("comp", "node").alias("comp"), "size", "sketch")
-    return labelled.repartition("key").sortWithinPartitions("key", "comp", "node").mapInArrow(_cross_pairs(num, den, forest), "a long, b long").distinct()
+    return labelled.repartition("key").sortWithinPartitions("key", "comp", "node").mapInArrow(frugal(_cross_pairs(num, den, forest)), "a long, b long").distinct()
 
 
 def _merged(classes: DataFrame, links: DataFrame) -> DataFrame:
@@ -456,7 +456,7 @@ def similar_groups(docs: DataFrame, width: int = 4, num: int = 85, den: int = 10
 
 def _similar_groups(docs: DataFrame, width: int, num: int, den: int, id_col: str, text_col: str) -> DataFrame:
     texts = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(_NO_ID)).alias("doc"), F.col(text_col).alias("text"))
-    heads = materialise(texts.mapInArrow(_head_rows(width, num, den), "doc long, size long, node long, sketch binary"), "heads")
+    heads = materialise(texts.mapInArrow(frugal(_head_rows(width, num, den)), "doc long, size long, node long, sketch binary"), "heads")
     size = F.col("size")
     counts = {r.size: r.n for r in heads.filter("size > 0").groupBy(F.ceil(F.log(size.cast("double")) / math.log(BAND) - 1e-9).cast("long").alias("size")).agg(F.count(F.lit(1)).alias("n")).collect()}  # a row a band
     schemes = {}
@@ -466,7 +466,7 @@ def _similar_groups(docs: DataFrame, width: int, num: int, den: int, id_col: str
         bound = scheme_bound(largest, num, den)
         if bound:  # sets so small that only equal ones link are nodes of their own already
             schemes[band] = allocate(bound, largest, sets + lower)
-    keyed = texts.select("text").mapInArrow(_key_rows(width, schemes, num, den), "route long, key long, a long, b long")
+    keyed = texts.select("text").mapInArrow(frugal(_key_rows(width, schemes, num, den)), "route long, key long, a long, b long")
     stars = materialise(keyed.repartition("route").sortWithinPartitions("route", "a").mapInArrow(_stars, "key long, a long, b long"), "stars")
     nodes = materialise(heads.filter("size > 0").groupBy("node").agg(F.min("doc").alias("doc"), F.first("size").alias("size"), F.first("sketch").alias("sketch")), "nodes")
 
@@ -478,7 +478,7 @@ def _similar_groups(docs: DataFrame, width: int, num: int, den: int, id_col: str
         asked = left.select(F.col("a").alias("node")).unionByName(left.select(F.col("b").alias("node"))).distinct()
         holders = nodes.join(asked, "node", "left_semi").select("doc").distinct()
         # rows that share an id may hold other sets: each set is named anew by what it holds
-        known = texts.join(holders, "doc", "left_semi").select("text").mapInArrow(_set_rows(width), "node long, hashes binary")
+        known = texts.join(holders, "doc", "left_semi").select("text").mapInArrow(frugal(_set_rows(width)), "node long, hashes binary")
         known = materialise(known.join(asked, "node", "left_semi").dropDuplicates(["node"]), "sets")
         with_b = left.join(known.withColumnsRenamed({"node": "b", "hashes": "hb"}), "b")
         with_a = with_b.join(known.withColumnsRenamed({"node": "a", "hashes": "ha"}), "a")

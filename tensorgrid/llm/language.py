@@ -23,12 +23,15 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import frugal, rows_a_batch
 from .textvec import row_slices
 
 #: n-grams that a profile keeps.
 PROFILE = 400
 #: Marks in the place of the first letter that tell one- and two-letter n-grams from longer ones; no code points.
 _ONE, _TWO = 0x110001, 0x110002
+#: Bytes of text that a task takes at once (one longer text stands alone), and rows that it is sent or puts out at once.
+SLICE, ROWS = 1 << 18, 500
 #: Letters of a slice up to which an n-gram is sorted as three small numbers.
 _SMALL = 1024
 
@@ -106,7 +109,7 @@ def _learn_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     names: dict[str, int] = {}
     held: list[tuple[np.ndarray, np.ndarray, np.ndarray]] = []  # language, n-gram, count
     for batch in batches:
-        for lo, texts in row_slices(batch.column(1), 1 << 20):
+        for lo, texts in row_slices(batch.column(1), SLICE):
             codes, row = _letters(texts)
             lang = np.fromiter((names.setdefault(x, len(names)) for x in batch.column(0).slice(lo, len(texts)).to_pylist()), np.int64, len(texts))
             held.append(_counts(lang[row], codes))
@@ -125,9 +128,10 @@ def held_out(id_col: str = "doc_id") -> F.Column:
 def learn(docs: DataFrame, size: int = PROFILE, lang_col: str = "lang", text_col: str = "text") -> dict[str, np.ndarray]:
     """The profile of each language: its most frequent n-grams in order, from all given rows."""
     rows = docs.filter(F.col(lang_col).isNotNull() & F.col(text_col).isNotNull()).select(F.col(lang_col).cast("string").alias("lang"), F.col(text_col).alias("text"))
-    total = rows.mapInArrow(_learn_rows, "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
+    total = rows.mapInArrow(frugal(_learn_rows), "lang string, gram long, n long").groupBy("lang", "gram").agg(F.sum("n").alias("n"))
     place = F.row_number().over(Window.partitionBy("lang").orderBy(F.desc("n"), "gram"))
-    best = total.withColumn("place", place).filter(F.col("place") <= size).collect()  # ``size`` rows a language
+    with rows_a_batch(docs.sparkSession, ROWS):
+        best = total.withColumn("place", place).filter(F.col("place") <= size).collect()  # ``size`` rows a language
     profiles: dict[str, list[tuple[int, int]]] = {}
     for r in best:
         profiles.setdefault(r.lang, []).append((r.place, r.gram))
@@ -144,7 +148,7 @@ def _predict_rows(profiles: dict[str, np.ndarray], size: int):
     def predict(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             guess, score = [], []
-            for _, texts in row_slices(batch.column(1), 1 << 20):
+            for _, texts in row_slices(batch.column(1), SLICE):
                 codes, row = _letters(texts)
                 owner, gram, n = _counts(row, codes)
                 order = np.lexsort((gram, -n, owner))
@@ -174,20 +178,23 @@ def _predict_rows(profiles: dict[str, np.ndarray], size: int):
 
 def predict(docs: DataFrame, profiles: dict[str, np.ndarray], size: int = PROFILE, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """doc_id, lang_pred and score of every row; score is 1 less the out-of-place distance in units of the greatest possible one."""
-    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(_predict_rows(profiles, size), "doc_id long, lang_pred string, score double")
+    return docs.select(F.col(id_col).alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(frugal(_predict_rows(profiles, size)), "doc_id long, lang_pred string, score double")
 
 
-def keep_languages(docs: DataFrame, profiles: dict[str, np.ndarray], least: float = 0.0, size: int = PROFILE, text_col: str = "text") -> DataFrame:
-    """The rows, all columns, whose language is known with a score of at least ``least``."""
-    names = docs.columns
+def _keep_rows(names: list[str], text_col: str, profiles: dict[str, np.ndarray], least: float, size: int):
     inner = _predict_rows(profiles, size)
 
     def keep(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
+        for batch in (whole.slice(lo, ROWS) for whole in batches for lo in range(0, len(whole), ROWS)):
             text = batch.column(names.index(text_col))
             ids = pa.array(np.arange(len(batch)))
             for said in inner(iter([pa.RecordBatch.from_arrays([ids, text], names=["doc_id", "text"])])):
                 good = np.array([x != "und" for x in said.column(1).to_pylist()], dtype=bool) & (said.column(2).to_numpy() >= least)
                 yield batch.filter(pa.array(good))
 
-    return docs.mapInArrow(keep, docs.schema)
+    return keep
+
+
+def keep_languages(docs: DataFrame, profiles: dict[str, np.ndarray], least: float = 0.0, size: int = PROFILE, text_col: str = "text") -> DataFrame:
+    """The rows, all columns, whose language is known with a score of at least ``least``."""
+    return docs.mapInArrow(frugal(_keep_rows(docs.columns, text_col, profiles, least, size)), docs.schema)

@@ -35,7 +35,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import materialise, rows_a_batch
+from .common import frugal, materialise, rows_a_batch
 from .textvec import Words, row_slices
 
 #: Words whose ids a task remembers; the table starts anew when full.
@@ -172,7 +172,7 @@ def _pieces(capacity: int, vocabulary: str):
 
 def cut(docs: DataFrame, capacity: int = 2048, vocabulary: str | None = None, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row per piece: place in its document, length, checksum, and its number among the task's pieces of that length."""
-    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(_pieces(capacity, vocabulary or default_vocabulary()), _PIECES)
+    return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("text")).mapInArrow(frugal(_pieces(capacity, vocabulary or default_vocabulary())), _PIECES)
 
 
 #: A row of the packing table: a run of gaps (side 0), of unplaced pieces (1), or a match (2).

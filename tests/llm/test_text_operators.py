@@ -661,3 +661,24 @@ def test_packing_task_memory(monkeypatch):
     finally:
         tracemalloc.stop()
     assert np.array_equal(packing.WordIds(packing.default_vocabulary())(pa.array(["Ab, <x> c9"]))[0][:-1], packing.WordIds(packing.default_vocabulary()).whole.encode("Ab, <x> c9", add_special_tokens=False).ids)
+
+
+def test_language_task_memory():
+    """A task that is sent 16 MB of text at once takes it a slice at a time."""
+    import tracemalloc
+
+    texts = pa.array(["some words that come again and again " * 55] * 8000)
+    batch = pa.RecordBatch.from_arrays([pa.array(range(8000), pa.int64()), texts], names=["doc_id", "text"])
+    profile = np.unique(language._counts(*reversed(language._letters(texts.slice(0, 1))))[1])
+    run = language._keep_rows(["doc_id", "text"], "text", {"xa": profile}, 0.0, language.PROFILE)
+    learned = pa.RecordBatch.from_arrays([pa.array(["xa"] * 8000), texts], names=["lang", "text"])
+    language._lowered()
+    tracemalloc.start()
+    try:
+        assert sum(len(b) for b in run([batch])) == 8000
+        kept = tracemalloc.get_traced_memory()[1]
+        tracemalloc.reset_peak()
+        assert sum(sum(b.column(2).to_pylist()) for b in language._learn_rows(iter([learned]))) == 8000 * sum(language._counts(*reversed(language._letters(texts.slice(0, 1))))[2].tolist())
+        assert max(kept, tracemalloc.get_traced_memory()[1]) < 64 << 20
+    finally:
+        tracemalloc.stop()
