@@ -284,3 +284,24 @@ def test_histograms_are_made_once_for_all_layouts(spark):
     assert measures.load_imbalance(again).first().mean_nnz * 8 == t.df.count()
     layouts.grid_layout(t, 4, seed=None, owners=None)
     assert set(t.histograms) == {(n, s) for n in range(3) for s in (7, None)}
+
+
+def test_tensors_made_side_by_side_count_as_one_by_one(spark):
+    """Ranks, histograms and imbalances of concurrent settings are those of single ones; a histogram is made once."""
+    from tensorgrid import experiments
+    from tensorgrid.operators import layouts
+    from tensorgrid.plans import measures
+    from tensorgrid.session import at_once
+
+    make = lambda name: indexing.encode_modes(TENSORS[name](spark, SF))
+    got = experiments.each(("activity", "purchase"), make, (4, 8), experiments.imbalance)
+    assert [(name, p) for name, p, _ in got] == [(name, p) for name in ("activity", "purchase") for p in (4, 8)]
+    for name, p, found in got:
+        t = make(name)
+        most = lambda lay: max(r.imbalance for r in measures.load_imbalance(lay).collect())
+        assert found == [("slab", most(layouts.slab_layout(t, p))), ("grid", most(layouts.grid_layout(t, p, owners=None))), ("scatter", most(layouts.scatter_layout(t, p, owners=None)))]
+        assert [d.agg({"idx": "max"}).first()[0] + 1 for d in t.dictionaries] == list(t.dims)
+    both = at_once([lambda: layouts._histogram(t, 0, 3)] * 4)
+    assert all(x is both[0] for x in both)
+    with pytest.raises(ZeroDivisionError):
+        at_once([lambda: 1, lambda: 1 // 0])
