@@ -305,3 +305,26 @@ def test_tensors_made_side_by_side_count_as_one_by_one(spark):
     assert all(x is both[0] for x in both)
     with pytest.raises(ZeroDivisionError):
         at_once([lambda: 1, lambda: 1 // 0])
+
+
+@pytest.mark.parametrize("name", ["x1_load_imbalance", "x5_memory_outcomes"])
+def test_experiments_make_tensors_side_by_side(spark, monkeypatch, name):
+    import threading
+    from types import SimpleNamespace
+
+    from tensorgrid import experiments
+
+    first, met = threading.Semaphore(experiments.TOGETHER), threading.Barrier(experiments.TOGETHER, timeout=20)
+    tensor = SimpleNamespace(dims=(1,), modes=1, df=SimpleNamespace(count=lambda: 1))
+    monkeypatch.setattr(experiments, "imbalance", lambda *_, **__: [("grid", 1.0)])
+    monkeypatch.setattr(experiments, "volume", lambda *_: [("grid", 1.0, 1.0)])
+    monkeypatch.setattr(experiments.layouts, "grid_layout", lambda *_, **__: None)
+    monkeypatch.setattr(experiments.layouts, "slab_layout", lambda *_, **__: None)
+    monkeypatch.setattr(experiments.measures, "factor_bytes", lambda *_: SimpleNamespace(collect=lambda: [SimpleNamespace(bytes=1, tensor_bytes=1, outcome="ok")]))
+
+    def make(spark, sf_dir, name):
+        if first.acquire(blocking=False):
+            met.wait()  # broken when tensors are made one after the other
+        return tensor
+
+    assert experiments.queries(make)[name](spark, SF).count() > 0
