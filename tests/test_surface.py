@@ -307,7 +307,7 @@ def test_tensors_made_side_by_side_count_as_one_by_one(spark):
         at_once([lambda: 1, lambda: 1 // 0])
 
 
-@pytest.mark.parametrize("name", ["x1_load_imbalance", "x5_memory_outcomes", "x7_edges", "x8_permutation"])
+@pytest.mark.parametrize("name", ["x1_load_imbalance", "x5_memory_outcomes", "x7_edges", "x8_permutation", "x2_comm_volume"])
 def test_experiments_make_tensors_side_by_side(spark, monkeypatch, name):
     import threading
     from types import SimpleNamespace
